@@ -6,12 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from cubeforge.llm import lines
+from cubeforge.llm import lines, mixing
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op10_line_dedup": lines.op10_line_dedup}
+    return {"op3_mixing": mixing.op3_mixing, "op10_line_dedup": lines.op10_line_dedup}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_line_dedup": lines.OP10_SQL}
+    return {"op3_mixing": mixing.OP3_SQL, "op10_line_dedup": lines.OP10_SQL}
