@@ -6,12 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from cubeforge.llm import lines, mixing
+from cubeforge.llm import lines, mixing, simhash
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op3_mixing": mixing.op3_mixing, "op10_line_dedup": lines.op10_line_dedup}
+    return {"op2_simhash": simhash.op2_simhash, "op3_mixing": mixing.op3_mixing, "op10_line_dedup": lines.op10_line_dedup}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_mixing": mixing.OP3_SQL, "op10_line_dedup": lines.OP10_SQL}
+    return {"op2_simhash": simhash.op2_simhash, "op3_mixing": mixing.OP3_SQL, "op10_line_dedup": lines.OP10_SQL}
