@@ -6,11 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from cubeforge.llm import bpe, lines, mixing, simhash
+from cubeforge.llm import bpe, lines, mixing, simhash, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op2_simhash": simhash.op2_simhash, "op3_mixing": mixing.op3_mixing, "op7_bpe": bpe.op7_bpe, "op10_line_dedup": lines.op10_line_dedup}
+    return {"op2_simhash": simhash.op2_simhash, "op3_mixing": mixing.op3_mixing, "op7_bpe": bpe.op7_bpe, "op8_toxicity": toxicity.op8_toxicity, "op10_line_dedup": lines.op10_line_dedup}
 
 
 def oracle_sql() -> dict[str, str]:
