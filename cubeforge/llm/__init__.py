@@ -6,12 +6,20 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from cubeforge.llm import bpe, lines, mixing, simhash, toxicity
+from cubeforge.llm import bpe, chat, lines, mixing, quality_rules, simhash, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op2_simhash": simhash.op2_simhash, "op3_mixing": mixing.op3_mixing, "op7_bpe": bpe.op7_bpe, "op8_toxicity": toxicity.op8_toxicity, "op10_line_dedup": lines.op10_line_dedup}
+    return {
+        "op1_chat_format": chat.op1_chat_format,
+        "op2_simhash": simhash.op2_simhash,
+        "op3_mixing": mixing.op3_mixing,
+        "op5_quality_rules": quality_rules.op5_quality_rules,
+        "op7_bpe": bpe.op7_bpe,
+        "op8_toxicity": toxicity.op8_toxicity,
+        "op10_line_dedup": lines.op10_line_dedup,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_simhash": simhash.op2_simhash, "op3_mixing": mixing.OP3_SQL, "op10_line_dedup": lines.OP10_SQL}
+    return {"op1_chat_format": chat.OP1_SQL, "op3_mixing": mixing.OP3_SQL, "op10_line_dedup": lines.OP10_SQL}
