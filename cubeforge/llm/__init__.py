@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from cubeforge.llm import bpe, chat, lines, mixing, quality_rules, simhash, toxicity
+from cubeforge.llm import bpe, chat, lines, mixing, quality_rules, rule_ensemble, simhash, tiff, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,7 +14,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_chat_format": chat.op1_chat_format,
         "op2_simhash": simhash.op2_simhash,
         "op3_mixing": mixing.op3_mixing,
+        "op4_tiff": tiff.op4_tiff,
         "op5_quality_rules": quality_rules.op5_quality_rules,
+        "op6_quality_classifier": rule_ensemble.op6_quality_classifier,
         "op7_bpe": bpe.op7_bpe,
         "op8_toxicity": toxicity.op8_toxicity,
         "op10_line_dedup": lines.op10_line_dedup,
