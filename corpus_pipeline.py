@@ -1,6 +1,69 @@
-STAGES = []
+"""A training corpus from raw documents: quality rules, line dedup, near-dedup, mixing, token ids.
+
+Each stage takes (spark, docs, sf_dir) and works on every row that the stage before it kept. Between stages the rows are
+written as Parquet to the shared folder and read again, so that an executor lost later repeats one stage at most.
+"""
+
+from __future__ import annotations
+
+import hashlib
+from collections.abc import Iterator
+
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from cubeforge.llm import bpe, lines, mixing, quality_rules, simhash
+from cubeforge.llm.shared import stored
+
+COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows that fail the base limits or the classifier go."""
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet").select("doc_id", "quality")
+    docs = docs.select(*COLUMNS)
+    return quality_rules.judged(docs, quality_rules.fit(docs, labels)).where("kept").select(*COLUMNS)
+
+
+def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """A line that several documents share stays in the first one; n_chars follows the text."""
+    kept = lines.drop_repeated_lines(docs.select(*COLUMNS)).withColumn("n_chars", F.length("text").cast("long"))
+    return kept.select(*COLUMNS)
+
+
+def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near copies stays, the one of the smallest doc_id."""
+    return simhash.one_of_each(docs.select(*COLUMNS))
+
+
+def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Each document as often as its source's target asks for: 0 to 3 times."""
+    return mixing.mix(docs.select(*COLUMNS))
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """doc_id, n_tokens, ids (little-endian unsigned 32-bit integers) and the digests of ids and of the decoded text."""
+    path = bpe.default_path()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        c = bpe.coder(path)
+        for b in batches:
+            ids = b.column(1).to_pylist()
+            out = [[len(x) // 4 for x in ids], [hashlib.sha256(x).hexdigest() for x in ids], [hashlib.sha256(c.decode(x).encode()).hexdigest() for x in ids]]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(out[0], pa.int64()), pa.array(out[1], pa.string()), pa.array(out[2], pa.string())], ["doc_id", "ids", "n_tokens", "ids_sha256", "decoded_sha256"])
+
+    return bpe.encoded(docs, path).mapInArrow(run, "doc_id long, ids binary, n_tokens long, ids_sha256 string, decoded_sha256 string")
+
+
+STAGES = [("quality rules", quality), ("line dedup", line_dedup), ("simhash near-dedup", near_dedup), ("mixing", mix), ("bpe", encode)]
+
+#: Fingerprints, a trained model and token ids are beyond SQL; tests hold the stages against brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for name, stage in STAGES[:-1]:
+        rows = stored(stage(spark, rows, sf_dir), name.replace(" ", "-"))
+    return STAGES[-1][1](spark, rows, sf_dir)
