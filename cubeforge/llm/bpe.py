@@ -27,7 +27,8 @@ from cubeforge.llm.shared import as_bytes
 
 # The pattern of byte-level pre-tokenizers.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-KEEP = 400_000  # words whose ids a worker remembers
+KEEP = 150_000  # words whose ids a worker remembers
+PAIRS = 400_000  # pairs of tokens that it remembers as fitting or not
 
 
 def _byte_of_char() -> dict[str, int]:
@@ -92,6 +93,8 @@ class Vocabulary:
                 limit, a = ra, pa_[2]
             else:
                 limit, b = rb + 1, pb[1]
+        if len(self._fits) >= PAIRS:
+            self._fits.clear()
         self._fits[key] = ok
         return ok
 
@@ -224,19 +227,21 @@ def decoded(rows: DataFrame, path: str) -> DataFrame:
     return rows.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")
 
 
-def round_trip(docs: DataFrame, path: str) -> DataFrame:
-    """docs (doc_id, text) -> (doc_id, n_tokens, ids_sha256, decoded_sha256), texts never leaving their task."""
+def round_trip(docs: DataFrame, path: str, with_ids: bool = False) -> DataFrame:
+    """docs (doc_id, text) -> (doc_id, n_tokens, ids_sha256, decoded_sha256[, ids]), all in one pass of one worker a task."""
+    names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", *["ids"] * with_ids]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = coder(path)
         for b in batches:
-            for lo in range(0, b.num_rows, 500):
-                part = b.slice(lo, 500)
+            for lo in range(0, b.num_rows, 250):
+                part = b.slice(lo, 250)
                 ids = c.encode(_texts(part.column(1)))
                 back = [hashlib.sha256(c.decode(x).encode()).hexdigest() for x in ids]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([hashlib.sha256(x).hexdigest() for x in ids]), pa.array(back)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+                arrays = [part.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([hashlib.sha256(x).hexdigest() for x in ids], pa.string()), pa.array(back, pa.string())]
+                yield pa.RecordBatch.from_arrays([*arrays, *[pa.array(ids, pa.binary())] * with_ids], names)
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids binary" * with_ids)
 
 
 def default_path() -> str:
