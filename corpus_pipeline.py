@@ -6,10 +6,6 @@ written as Parquet to the shared folder and read again, so that an executor lost
 
 from __future__ import annotations
 
-import hashlib
-from collections.abc import Iterator
-
-import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -44,16 +40,7 @@ def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """doc_id, n_tokens, ids (little-endian unsigned 32-bit integers) and the digests of ids and of the decoded text."""
-    path = bpe.default_path()
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        c = bpe.coder(path)
-        for b in batches:
-            ids = b.column(1).to_pylist()
-            out = [[len(x) // 4 for x in ids], [hashlib.sha256(x).hexdigest() for x in ids], [hashlib.sha256(c.decode(x).encode()).hexdigest() for x in ids]]
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(out[0], pa.int64()), pa.array(out[1], pa.string()), pa.array(out[2], pa.string())], ["doc_id", "ids", "n_tokens", "ids_sha256", "decoded_sha256"])
-
-    return bpe.encoded(docs, path).mapInArrow(run, "doc_id long, ids binary, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return bpe.round_trip(docs, bpe.default_path(), with_ids=True)
 
 
 STAGES = [("quality rules", quality), ("line dedup", line_dedup), ("simhash near-dedup", near_dedup), ("mixing", mix), ("bpe", encode)]
