@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from cubeforge.llm import bpe, chat, lines, mixing, quality_rules, rule_ensemble, simhash, tiff, toxicity
+from cubeforge.llm import bpe, chat, lines, mixing, paragraphs, quality_rules, rule_ensemble, simhash, tiff, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -19,6 +19,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op6_quality_classifier": rule_ensemble.op6_quality_classifier,
         "op7_bpe": bpe.op7_bpe,
         "op8_toxicity": toxicity.op8_toxicity,
+        "op9_paragraph_minhash": paragraphs.op9_paragraph_minhash,
         "op10_line_dedup": lines.op10_line_dedup,
     }
 
