@@ -78,7 +78,7 @@ def matched_sort_cube(df: DataFrame, spec: CubeSpec, stats: Stats | None = None,
         for gid in path.nodes:
             rows = _cuboid(spec, rows, gid)
             done[gid] = rows = kept(rows, "path") if gid in roots else rows
-    return spec.finished(_union([spec.with_gid(done[g], g) for g in sorted(done)]))
+    return spec.finished(_union([spec.with_gid(done[g], g, dict(base.dtypes)) for g in sorted(done)]))
 
 
 def staged_prefix_cube(df: DataFrame, spec: CubeSpec, mem_rows: int = 1_000_000, page_rows: int = 1000, stats: Stats | None = None) -> DataFrame:
@@ -96,7 +96,7 @@ def staged_prefix_cube(df: DataFrame, spec: CubeSpec, mem_rows: int = 1_000_000,
             source = done[tree[gid]]
             rows = _cuboid(spec, source, gid)
             done[gid] = kept(rows, "runs") if state == "run" else rows
-    return spec.finished(_union([spec.with_gid(done[g], g) for g in sorted(done)]))
+    return spec.finished(_union([spec.with_gid(done[g], g, dict(base.dtypes)) for g in sorted(done)]))
 
 
 class OverBudget(ValueError):

@@ -147,10 +147,14 @@ def _divide(states, spec, schema, names, pinned, wanted, rows, stats, budget, sc
     if last in wanted:
         keys = list(pinned)
         done = spec.merged(states.withColumn("gid", F.lit(last).cast("long")), [*keys, "gid"])
-        out.append(spec.with_gid(done, last))
+        out.append(spec.with_gid(done, last, _types(schema)))
     return out
 
 
+def _types(schema) -> dict[str, str]:
+    return {f.name: f.dataType.simpleString() for f in schema.fields}
+
+
 def _subsets(level: list[str]) -> list[list[str]]:
     """Non-empty subsets, the whole set first."""
     n = len(level)
@@ -167,7 +171,7 @@ def _phase(states, spec, schema, names, pinned, inner, gids, rows, stats, budget
     trace.phases.append(phase)
     if len(names) == len(inner):  # nothing else to group by: one row per value, merged map-side
         whole = spec.merged(states.withColumn("gid", F.lit(spec.gid(keys)).cast("long")), [*keys, "gid"])
-        return [spec.with_gid(whole, spec.gid(keys))], phase
+        return [spec.with_gid(whole, spec.gid(keys), _types(schema))], phase
     out = []
     if skew and len(inner) == 1 and len(names) > 1 and (heavy := heavy_values(states, keys, budget)) is not None:
         phase.heavy = heavy.count()

@@ -169,8 +169,7 @@ class CubeSpec:
         """(dims, gid, states) -> (dims, gid, results)."""
         return rows.select(*self.dims, F.col("gid").cast("long").alias("gid"), *[a.final() for a in self.aggs])
 
-    def with_gid(self, cuboid: DataFrame, gid: int) -> DataFrame:
-        """A cuboid's rows in the layout of the cube: dims (null where ALL), gid, states."""
+    def with_gid(self, cuboid: DataFrame, gid: int, types: dict[str, str]) -> DataFrame:
+        """A cuboid's rows in the layout of the cube: dims (null where ALL) of these types, gid, states."""
         kept = set(self.present(gid))
-        types = dict(cuboid.dtypes)
-        return cuboid.select(*[F.col(d) if d in kept else F.lit(None).cast(types.get(d, "string")).alias(d) for d in self.dims], F.lit(gid).cast("long").alias("gid"), *[n for n, _ in self.states()])
+        return cuboid.select(*[F.col(d) if d in kept else F.lit(None).cast(types[d]).alias(d) for d in self.dims], F.lit(gid).cast("long").alias("gid"), *[n for n, _ in self.states()])
