@@ -205,7 +205,7 @@ def _colliding(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _fetched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(text, places) -> (content, shingles) of each wanted line."""
-    for b in batches:
+    for b in (big.slice(lo, 200) for big in batches for lo in range(0, big.num_rows, 200)):
         contents, sets = [], []
         for text, places in zip(as_bytes(b.column(0)).to_pylist(), b.column(1).to_pylist(), strict=True):
             for p in places:
@@ -216,44 +216,57 @@ def _fetched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 for i in range(SHINGLE):
                     s = mixed(s * _ODD + h[i : i + m])
                 contents.append(p["content"])
-                sets.append(_signed(np.unique(s)))
-        yield pa.RecordBatch.from_arrays([pa.array(contents, pa.int64()), pa.array([x.tolist() for x in sets], pa.list_(pa.int64()))], ["content", "shingles"])
+                sets.append(np.unique(_signed(s)))
+        ends = np.concatenate([[0], np.cumsum([len(x) for x in sets])]).astype(np.int32)
+        flat = np.concatenate(sets) if sets else np.zeros(0, np.int64)
+        yield pa.RecordBatch.from_arrays([pa.array(contents, pa.int64()), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], ["content", "shingles"])
+
+
+def _common(a: np.ndarray, b: np.ndarray) -> int:
+    """Size of the intersection of two sorted sets."""
+    at = np.searchsorted(b, a)
+    return int((b[np.minimum(at, len(b) - 1)] == a).sum())
+
+
+def _linked(group: list[tuple[int, np.ndarray]], similarity: float) -> list[tuple[int, int]]:
+    """Links that join what is similar; two lines of clusters that are already one are not compared."""
+    clusters: list[list[tuple[int, np.ndarray]]] = []
+    out = []
+    for content, own in group:
+        joined = []
+        for c in clusters:
+            for other, there in reversed(c):
+                if min(len(own), len(there)) < similarity * max(len(own), len(there)):
+                    continue
+                common = _common(own, there)
+                if common >= similarity * (len(own) + len(there) - common):
+                    out.append((content, other))
+                    joined.append(c)
+                    break
+        merged = [(content, own)]
+        for c in sorted(joined, key=len):
+            merged = c + merged
+            clusters = [x for x in clusters if x is not c]
+        clusters.append(merged)
+    return out
 
 
 def _alike(similarity: float):
-    def links(group: list[tuple[int, frozenset]]) -> list[tuple[int, int]]:
-        clusters: list[list[tuple[int, frozenset]]] = []
-        out = []
-        for content, own in group:
-            joined = []
-            for c in clusters:
-                for other, there in reversed(c):
-                    common = len(own & there)
-                    if common >= similarity * (len(own) + len(there) - common):
-                        out.append((content, other))
-                        joined.append(c)
-                        break
-            merged = [(content, own)]
-            for c in joined:
-                merged = c + merged
-                clusters.remove(c)
-            clusters.append(merged)
-        return out
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, group = None, {}
 
         def done() -> pa.RecordBatch:
-            found = links(list(group.items()))
+            found = _linked(list(group.items()), similarity)
             return pa.RecordBatch.from_arrays([pa.array([a for a, _ in found], pa.int64()), pa.array([b for _, b in found], pa.int64())], ["a", "b"])
 
         for b in batches:
-            for bucket, tiles, content, shingles in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                if (bucket, tiles) != at:
+            shingles = b.column(3)
+            for i, key in enumerate(zip(*(b.column(j).to_pylist() for j in (0, 1, 2)), strict=True)):
+                if key[:2] != at:
                     if len(group) > 1:
                         yield done()
-                    at, group = (bucket, tiles), {}
-                group[content] = frozenset(shingles)
+                    at, group = key[:2], {}
+                group[key[2]] = shingles[i].values.to_numpy().copy()
         if len(group) > 1:
             yield done()
 
