@@ -159,6 +159,7 @@ def drop_repeated_lines(docs: DataFrame, bits: int = BITS, min_chars: int = MIN_
     slim = docs.select("doc_id", "text")
     found = stored(suspects(slim, twice_filter(slim, bits, min_chars), min_chars), "suspects")
     first = found.groupBy("key").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")).where("first < last").select("key", "first")
+    first = stored(first, "repeats")  # so that a very common line's rows can be split when they meet it
     pairs = found.join(first, "key").where("doc_id > first").select("doc_id", "key")
     drops = pairs.mapInArrow(_digests, "drop_id long, digest binary").groupBy("drop_id").agg(F.collect_set("digest").alias(_DROPS))
     both = docs.join(drops, docs["doc_id"] == drops["drop_id"], "left").drop("drop_id")
