@@ -76,8 +76,9 @@ def thresholds(base: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int =
         joined = state.join(first, state["source"].eqNullSafe(first["s"]), "left")
         beyond = (F.col("cut") + 1) * (1 << BITS)  # the rest exceeds what is there: all are under the cut
         state = stored(joined.select("source", "source_size", "target", "copies", "rest", F.coalesce("b.bucket", beyond).alias("cut"), F.coalesce(F.col("b.below"), F.col("below")).alias("below"), F.coalesce("b.words", F.lit(0)).alias("own")), "cuts")
+    some = F.col("rest") > 0  # otherwise whole copies are all, also of documents without words
     nearer = F.col("below") + F.col("own") - F.col("rest") < F.col("rest") - F.col("below")
-    return state.select("source", "source_size", "target", "copies", "cut", nearer.alias("at_cut"))
+    return state.select("source", "source_size", "target", "copies", F.when(some, F.col("cut")).otherwise(F.lit(0)).alias("cut"), (some & nearer).alias("at_cut"))
 
 
 def times_taken(rows: DataFrame, cuts: DataFrame) -> DataFrame:
