@@ -1,7 +1,7 @@
 """Substring dedup by MinHash banding of paragraphs.
 
 A paragraph is a line, and also each stretch of a line between two anchors. An anchor is a position whose 5-word shingle has
-the least hash of some window of ``WINDOW`` shingles; it depends on the words around it alone, so a passage that stands in several
+the least hash of some window of ``WINDOW`` shingles (of equal ones in a row, the first); it depends on the words around it alone, so a passage that stands in several
 documents, in the middle of other text, is cut alike in all of them: 51 words always hold two anchors and so a stretch.
 
 Stretches and lines with equal words share a key: rows are dealt out by key, sorted by document and scanned once. Lines that
@@ -111,7 +111,11 @@ def cut(raw: np.ndarray, offsets: np.ndarray, bands: int, rows: int) -> tuple[di
         for lo in range(0, len(begin), 1 << 16):
             part = begin[lo : lo + (1 << 16)]
             anchor[part + views[part].argmin(axis=1)] = True
-    a = at[anchor]
+    a, print_ = at[anchor], shingle[anchor]
+    if len(a):  # where words repeat with a period, only the first of equal anchors cuts
+        fresh = np.ones(len(a), bool)
+        fresh[1:] = (print_[1:] != print_[:-1]) | (row[a[1:]] != row[a[:-1]])
+        a = a[fresh]
     same = row[a[1:]] == row[a[:-1]] if len(a) else np.zeros(0, bool)
     s, e = a[:-1][same], a[1:][same] + SHINGLE
     long = last - first >= LEAST
