@@ -153,30 +153,31 @@ def _asof(s, d):
 
 
 def _windows(r) -> None:
-    w = Window.partitionBy("gid").orderBy(F.desc("sum_m"), F.asc_nulls_first("supp"), F.asc_nulls_first("month"))
+    # columns are made inside the queries: there may be no session when queries are registered
+    w = lambda: Window.partitionBy("gid").orderBy(F.desc("sum_m"), F.asc_nulls_first("supp"), F.asc_nulls_first("month"))
     sql_w = "over (partition by gid order by sum_m desc, supp nulls first, month nulls first)"
-    simple = {"wd_row_number": (F.row_number(), "row_number()"), "wd_rank_cells": (F.rank(), "rank()"), "wd_dense_rank": (F.dense_rank(), "dense_rank()"), "wd_ntile": (F.ntile(4), "ntile(4)")}
+    simple = {"wd_row_number": (F.row_number, "row_number()"), "wd_rank_cells": (F.rank, "rank()"), "wd_dense_rank": (F.dense_rank, "dense_rank()"), "wd_ntile": (lambda: F.ntile(4), "ntile(4)")}
     for name, (f, text) in simple.items():
-        r.add(name, lambda s, d, f=f: _small(s, d).withColumn("v", f.over(w).cast("long")), f"select *, cast({text} {sql_w} as bigint) as v from ({SMALL_SQL})")
+        r.add(name, lambda s, d, f=f: _small(s, d).withColumn("v", f().over(w()).cast("long")), f"select *, cast({text} {sql_w} as bigint) as v from ({SMALL_SQL})")
     for name, f, text in (("wd_percent_rank", F.percent_rank, "percent_rank()"), ("wd_cume_dist", F.cume_dist, "cume_dist()")):
-        r.add(name, lambda s, d, f=f: _small(s, d).withColumn("v", F.round(f().over(w), 8)), f"select *, round({text} {sql_w}, 8) as v from ({SMALL_SQL})")
+        r.add(name, lambda s, d, f=f: _small(s, d).withColumn("v", F.round(f().over(w()), 8)), f"select *, round({text} {sql_w}, 8) as v from ({SMALL_SQL})")
     r.add("wd_topk_per_cuboid", lambda s, d: top_cells(_small(s, d), "sum_m", 3, ["supp", "month"]), f"select * from (select *, cast(row_number() {sql_w} as int) as place from ({SMALL_SQL})) where place <= 3")
-    by = Window.partitionBy("supp").orderBy("month")
+    by = lambda: Window.partitionBy("supp").orderBy("month")
     m = lambda s, d: SALES(s, d).groupBy("supp", "month").agg(F.sum("m").alias("sum_m"))
     msql = f"select supp, month, {SUM_SQL} from ({SALES.sql}) group by supp, month"
     over = "over (partition by supp order by month"
-    full = by.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    full = lambda: by().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     more = {
-        "wd_lag_month": (F.lag("sum_m").over(by), f"lag(sum_m) {over})"),
-        "wd_lead_month": (F.lead("sum_m").over(by), f"lead(sum_m) {over})"),
-        "wd_first_last": (F.last_value("sum_m").over(full) - F.first_value("sum_m").over(full), f"last_value(sum_m) {over} rows between unbounded preceding and unbounded following) - first_value(sum_m) {over} rows between unbounded preceding and unbounded following)"),
-        "wd_nth": (F.nth_value("sum_m", 2).over(full), f"nth_value(sum_m, 2) {over} rows between unbounded preceding and unbounded following)"),
-        "wd_running": (F.sum("sum_m").over(by.rowsBetween(Window.unboundedPreceding, 0)), f"cast(sum(sum_m) {over} rows unbounded preceding) as bigint)"),
-        "wd_moving3_rows": (F.sum("sum_m").over(by.rowsBetween(-2, 0)), f"cast(sum(sum_m) {over} rows between 2 preceding and current row) as bigint)"),
-        "wd_range_months": (F.count("*").over(by.rangeBetween(-1, 1)), f"count(*) {over} range between 1 preceding and 1 following)"),
+        "wd_lag_month": (lambda: F.lag("sum_m").over(by()), f"lag(sum_m) {over})"),
+        "wd_lead_month": (lambda: F.lead("sum_m").over(by()), f"lead(sum_m) {over})"),
+        "wd_first_last": (lambda: F.last_value("sum_m").over(full()) - F.first_value("sum_m").over(full()), f"last_value(sum_m) {over} rows between unbounded preceding and unbounded following) - first_value(sum_m) {over} rows between unbounded preceding and unbounded following)"),
+        "wd_nth": (lambda: F.nth_value("sum_m", 2).over(full()), f"nth_value(sum_m, 2) {over} rows between unbounded preceding and unbounded following)"),
+        "wd_running": (lambda: F.sum("sum_m").over(by().rowsBetween(Window.unboundedPreceding, 0)), f"cast(sum(sum_m) {over} rows unbounded preceding) as bigint)"),
+        "wd_moving3_rows": (lambda: F.sum("sum_m").over(by().rowsBetween(-2, 0)), f"cast(sum(sum_m) {over} rows between 2 preceding and current row) as bigint)"),
+        "wd_range_months": (lambda: F.count("*").over(by().rangeBetween(-1, 1)), f"count(*) {over} range between 1 preceding and 1 following)"),
     }
     for name, (f, text) in more.items():
-        r.add(name, lambda s, d, f=f: m(s, d).withColumn("v", f), f"select *, {text} as v from ({msql})")
+        r.add(name, lambda s, d, f=f: m(s, d).withColumn("v", f()), f"select *, {text} as v from ({msql})")
     r.add("so_topk", lambda s, d: _small(s, d).orderBy(F.desc("sum_m"), F.asc_nulls_first("supp"), F.asc_nulls_first("month")).limit(10), f"select * from ({SMALL_SQL}) order by sum_m desc, supp nulls first, month nulls first limit 10")
     r.add("so_limit_offset", lambda s, d: _small(s, d).orderBy("gid", F.asc_nulls_first("supp"), F.asc_nulls_first("month")).offset(5).limit(7), f"select * from ({SMALL_SQL}) order by gid, supp nulls first, month nulls first limit 7 offset 5")
     r.add("so_nulls_last", lambda s, d: _small(s, d).orderBy(F.asc_nulls_last("supp"), F.asc_nulls_last("month")).limit(20), f"select * from ({SMALL_SQL}) order by supp nulls last, month nulls last limit 20")
@@ -203,13 +204,13 @@ def _methods_differ(s, d):
 
 def _functions(r) -> None:
     li = lambda s, d: table(s, d, "lineitem")
-    ship = F.col("l_shipdate")
-    r.add("fn_dates", lambda s, d: li(s, d).select(F.year(ship).alias("y"), F.quarter(ship).alias("q"), F.month(ship).alias("m"), F.dayofmonth(ship).alias("dd"), F.to_date(F.date_trunc("month", ship)).alias("first"), F.last_day(ship).alias("last"), F.datediff(F.last_day(ship), F.to_date(ship)).alias("left_days"), F.date_add(F.to_date(ship), 10).alias("later")).groupBy("y", "q", "m", "dd", "first", "last", "left_days", "later").agg(F.count("*").alias("n")), "select cast(year(l_shipdate) as int) as y, cast(quarter(l_shipdate) as int) as q, cast(month(l_shipdate) as int) as m, cast(day(l_shipdate) as int) as dd, cast(date_trunc('month', l_shipdate) as date) as first, last_day(l_shipdate) as last, cast(last_day(l_shipdate) - cast(l_shipdate as date) as int) as left_days, cast(l_shipdate as date) + 10 as later, count(*) as n from lineitem group by all")
+    ship = lambda: F.col("l_shipdate")
+    r.add("fn_dates", lambda s, d: li(s, d).select(F.year(ship()).alias("y"), F.quarter(ship()).alias("q"), F.month(ship()).alias("m"), F.dayofmonth(ship()).alias("dd"), F.to_date(F.date_trunc("month", ship())).alias("first"), F.last_day(ship()).alias("last"), F.datediff(F.last_day(ship()), F.to_date(ship())).alias("left_days"), F.date_add(F.to_date(ship()), 10).alias("later")).groupBy("y", "q", "m", "dd", "first", "last", "left_days", "later").agg(F.count("*").alias("n")), "select cast(year(l_shipdate) as int) as y, cast(quarter(l_shipdate) as int) as q, cast(month(l_shipdate) as int) as m, cast(day(l_shipdate) as int) as dd, cast(date_trunc('month', l_shipdate) as date) as first, last_day(l_shipdate) as last, cast(last_day(l_shipdate) - cast(l_shipdate as date) as int) as left_days, cast(l_shipdate as date) + 10 as later, count(*) as n from lineitem group by all")
     r.add("fn_math", lambda s, d: FOUR(s, d).select(F.pmod("m", F.lit(7)).alias("a"), F.floor(F.col("m") / 1000).alias("b"), F.ceil(F.col("m") / 1000).alias("c"), F.abs(F.col("q") - 25).alias("e"), F.round(F.log10(F.col("m")), 6).alias("f"), F.pow("q", F.lit(2)).cast("long").alias("g")).groupBy("a", "e", "g").agg(F.sum("b").alias("sb"), F.sum("c").alias("sc"), F.round(F.sum("f"), 2).alias("sf")), f"select m % 7 as a, abs(q - 25) as e, cast(pow(q, 2) as bigint) as g, cast(sum(floor(m / 1000.0)) as bigint) as sb, cast(sum(ceil(m / 1000.0)) as bigint) as sc, round(sum(round(log10(m), 6)), 2) as sf from ({FOUR.sql}) group by all")
     r.add("fn_strings", lambda s, d: table(s, d, "part").select("p_partkey", F.upper("p_type").alias("u"), F.lower("p_brand").alias("l"), F.length("p_type").alias("n"), F.substring("p_brand", 1, 3).alias("s3"), F.concat_ws("-", "p_brand", "p_type").alias("c"), F.lpad(F.col("p_size").cast("string"), 4, "0").alias("pad"), F.col("p_type").like("%A%").alias("has_a"), F.regexp_extract("p_brand", "([0-9]+)", 1).alias("digits"), F.size(F.split("p_type", " ")).alias("parts")), "select p_partkey, upper(p_type) as u, lower(p_brand) as l, cast(length(p_type) as int) as n, substring(p_brand, 1, 3) as s3, p_brand || '-' || p_type as c, lpad(cast(p_size as varchar), 4, '0') as pad, p_type like '%A%' as has_a, regexp_extract(p_brand, '([0-9]+)', 1) as digits, cast(len(string_split(p_type, ' ')) as int) as parts from part")
     r.add("fn_json_props", lambda s, d: table(s, d, "events").select(F.get_json_object("props", "$.k").cast("int").alias("k"), F.from_json("props", "k int")["k"].alias("k2")).groupBy("k").agg(F.count("*").alias("n"), F.sum("k2").alias("total")), "select cast(json_extract_string(props, '$.k') as int) as k, count(*) as n, cast(sum(cast(json_extract_string(props, '$.k') as int)) as bigint) as total from events group by 1")
-    a = F.sequence(F.lit(1), F.col("line").cast("int"))
-    r.add("fn_arrays", lambda s, d: FOUR(s, d).select("line", F.aggregate(F.transform(a, lambda x: x * x), F.lit(0), lambda acc, x: acc + x).alias("squares"), F.size(F.filter(a, lambda x: x % 2 == 1)).alias("odd"), F.array_contains(a, 3).alias("has3"), F.element_at(a, -1).alias("final")).distinct(), f"select distinct line, cast(list_sum(list_transform(range(1, line + 1), lambda x: x * x)) as int) as squares, cast(len(list_filter(range(1, line + 1), lambda x: x % 2 = 1)) as int) as odd, list_contains(range(1, line + 1), 3) as has3, cast(line as int) as final from ({FOUR.sql})")
+    a = lambda: F.sequence(F.lit(1), F.col("line").cast("int"))
+    r.add("fn_arrays", lambda s, d: FOUR(s, d).select("line", F.aggregate(F.transform(a(), lambda x: x * x), F.lit(0), lambda acc, x: acc + x).alias("squares"), F.size(F.filter(a(), lambda x: x % 2 == 1)).alias("odd"), F.array_contains(a(), 3).alias("has3"), F.element_at(a(), -1).alias("final")).distinct(), f"select distinct line, cast(list_sum(list_transform(range(1, line + 1), lambda x: x * x)) as int) as squares, cast(len(list_filter(range(1, line + 1), lambda x: x % 2 = 1)) as int) as odd, list_contains(range(1, line + 1), 3) as has3, cast(line as int) as final from ({FOUR.sql})")
     r.add("fn_maps", lambda s, d: FOUR(s, d).groupBy("flag").agg(F.map_from_entries(F.array_sort(F.collect_set(F.struct("line", (F.col("line") * 2).alias("twice"))))).alias("m")).select("flag", F.size(F.map_keys("m")).alias("keys"), F.element_at("m", F.lit(3).cast("long")).alias("at3")) if dict(FOUR(s, d).dtypes)["line"] == "bigint" else FOUR(s, d).groupBy("flag").agg(F.map_from_entries(F.array_sort(F.collect_set(F.struct("line", (F.col("line") * 2).alias("twice"))))).alias("m")).select("flag", F.size(F.map_keys("m")).alias("keys"), F.element_at("m", 3).alias("at3")), f"select flag, cast(count(distinct line) as int) as keys, 6 as at3 from ({FOUR.sql}) group by flag")
     r.add("fn_cond", lambda s, d: NULLED(s, d).select(F.coalesce("line", F.lit(0)).alias("a"), F.when(F.col("flag").isNull(), "none").otherwise(F.col("flag")).alias("b"), F.nullif(F.col("part"), F.lit(1)).alias("c")).groupBy("a", "b", "c").count().withColumnRenamed("count", "n"), f"select coalesce(line, 0) as a, coalesce(flag, 'none') as b, nullif(part, 1) as c, count(*) as n from ({NULLED.sql}) group by all")
     r.add("fn_bits", lambda s, d: FOUR(s, d).select(F.col("q").bitwiseAND(F.lit(6)).alias("a"), F.col("q").bitwiseOR(F.lit(1)).alias("b"), F.col("q").bitwiseXOR(F.lit(5)).alias("c"), F.shiftright("q", 1).alias("e"), F.bit_count("q").alias("f")).distinct(), f"select distinct q & 6 as a, q | 1 as b, xor(q, 5) as c, q >> 1 as e, cast(bit_count(q) as int) as f from ({FOUR.sql})")

@@ -26,6 +26,16 @@ def test_names_agree():
     assert set(found.sql) <= set(found.queries) and set(found.queries) <= set(entry.queries()) and set(entry.oracle_sql()) <= set(entry.queries())
 
 
+def test_names_need_no_session():
+    """The driver lists queries and SQL before it starts Spark."""
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    code = "import __spark_entry__ as e; assert e.queries() and e.oracle_sql()"
+    subprocess.run([sys.executable, "-c", code], cwd=Path(__file__).resolve().parent.parent, check=True)
+
+
 def test_entry(spark):
     rows = entry.entry(spark)
     assert rows.columns == ["supp", "part", "month", "gid", "sum_m"] and rows.count() > 0
