@@ -1,8 +1,9 @@
 """Substring dedup by MinHash banding of paragraphs.
 
 A paragraph is a line, and also each stretch of a line between two anchors. An anchor is a position whose 5-word shingle has
-the least hash of some window of ``WINDOW`` shingles (of equal ones in a row, the first); it depends on the words around it alone, so a passage that stands in several
+the least hash of some window of ``WINDOW`` shingles; it depends on the words around it alone, so a passage that stands in several
 documents, in the middle of other text, is cut alike in all of them: 51 words always hold two anchors and so a stretch.
+Where words repeat with a period, equal stretches follow one another; such a run is one row with one stretch's key and the run's range.
 
 Stretches and lines with equal words share a key: rows are dealt out by key, sorted by document and scanned once. Lines that
 differ get MinHash signatures in bands, tuned so that a pair of Jaccard similarity ``SIMILARITY`` collides with probability
@@ -111,11 +112,7 @@ def cut(raw: np.ndarray, offsets: np.ndarray, bands: int, rows: int) -> tuple[di
         for lo in range(0, len(begin), 1 << 16):
             part = begin[lo : lo + (1 << 16)]
             anchor[part + views[part].argmin(axis=1)] = True
-    a, print_ = at[anchor], shingle[anchor]
-    if len(a):  # where words repeat with a period, only the first of equal anchors cuts
-        fresh = np.ones(len(a), bool)
-        fresh[1:] = (print_[1:] != print_[:-1]) | (row[a[1:]] != row[a[:-1]])
-        a = a[fresh]
+    a = at[anchor]
     same = row[a[1:]] == row[a[:-1]] if len(a) else np.zeros(0, bool)
     s, e = a[:-1][same], a[1:][same] + SHINGLE
     long = last - first >= LEAST
@@ -123,7 +120,13 @@ def cut(raw: np.ndarray, offsets: np.ndarray, bands: int, rows: int) -> tuple[di
     base = offsets[text]
 
     def ranges(s: np.ndarray, e: np.ndarray) -> dict[str, np.ndarray]:
-        return {"text": text[s], "start": w.start[s] - base[s], "end": w.end[e - 1] - base[s], "key": _signed(_range_hash(*sums[0], s, e)), "check": _signed(_range_hash(*sums[1], s, e)), "n": e - s}
+        key, check = (_signed(_range_hash(*x, s, e)) for x in sums)
+        if len(s):  # a run of equal stretches, each from the anchor where the one before ends
+            new = np.ones(len(s), bool)
+            new[1:] = (s[1:] != e[:-1] - SHINGLE) | (text[s[1:]] != text[s[:-1]]) | (key[1:] != key[:-1]) | (check[1:] != check[:-1])
+            begin = np.flatnonzero(new)
+            s, e, key, check = s[begin], e[np.append(begin[1:], len(s)) - 1], key[begin], check[begin]
+        return {"text": text[s], "start": w.start[s] - base[s], "end": w.end[e - 1] - base[s], "key": key, "check": check, "n": e - s}
 
     lines = ranges(first[long], last[long])
     if long.any():

@@ -290,3 +290,19 @@ def test_repeated_passages(spark):
     cut = dict(paragraphs.without_repeats(docs).collect())
     assert sum(len(cut[i]) < len(texts[i]) for i in cut) == len({r["doc_id"] for r in rows})
     assert paragraphs.tuned() == (6, 2) and 1 - (1 - 0.8**2) ** 6 >= paragraphs.RECALL
+
+
+def test_periodic_passages(spark):
+    """Words that repeat with a period, in the middle of two different texts."""
+    rng = random.Random(5)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(rng.randint(4, 9)))
+    texts = []
+    for period in (3, 8, 12, 16):
+        for _ in range(10):
+            unit = [word() for _ in range(period)]
+            texts += [" ".join([word() for _ in range(rng.randint(60, 120))] + (unit * 20)[:60] + [word() for _ in range(rng.randint(60, 120))]) for _ in range(2)]
+    rows = paragraphs.repeated_passages(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
+    assert {(r["doc_id"], r["kept_doc_id"]) for r in rows} == {(i + 1, i) for i in range(0, len(texts), 2)}
+    raw = ("one two three " * 300).encode()
+    stretches, _ = paragraphs.cut(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]), 6, 2)
+    assert len(stretches["key"]) == 2  # the line, and one run of equal stretches
