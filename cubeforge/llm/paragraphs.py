@@ -1,15 +1,16 @@
 """Substring dedup by MinHash banding of paragraphs.
 
-A paragraph is a line, and also each stretch of a line between two anchors. An anchor is a position whose 5-word shingle has
+A paragraph is a line, a whole text, and also each stretch of a text between two anchors, whatever line ends lie in it. An anchor is a position whose 5-word shingle has
 the least hash of some window of ``WINDOW`` shingles; it depends on the words around it alone, so a passage that stands in several
 documents, in the middle of other text, is cut alike in all of them: 51 words always hold two anchors and so a stretch.
 Where words repeat with a period, equal stretches follow one another; such a run is one row with one stretch's key and the run's range.
 
-Stretches and lines with equal words share a key: rows are dealt out by key, sorted by document and scanned once. Lines that
+Paragraphs with equal words share a key: rows are dealt out by key, sorted by document and scanned once. Lines of a shingle or more that
 differ get MinHash signatures in bands, tuned so that a pair of Jaccard similarity ``SIMILARITY`` collides with probability
 ``RECALL`` or more. Lines whose bands collide are fetched, compared by the exact Jaccard similarity of their 5-word
 shingles, and clustered by connected components. Of a cluster the first line (least doc_id, then place) stays; the others,
-and repeated stretches outside their first document, are removals. Adjacent removals merge; those of ``LEAST`` words or more count.
+and repeated paragraphs outside their first document, are removals. Removals with no word between them merge; those of ``LEAST`` words
+or more count. Lines under a shingle are in merged removals, but their words do not count: a list of common words is no passage.
 
 In a bucket, lines are compared only across clusters that are not yet joined. A bucket of more than ``TILE`` different lines is
 split into tiles; every pair of tiles is a group of its own, so groups are bounded and no pair is lost.
@@ -75,12 +76,12 @@ _ODD = np.uint64(0x5851F42D4C957F2D)
 
 
 def cut(raw: np.ndarray, offsets: np.ndarray, bands: int, rows: int) -> tuple[dict[str, np.ndarray], dict[str, np.ndarray]]:
-    """Stretches (text, start, end, key, check) and lines of ``LEAST`` words or more (with band keys b0..)."""
+    """Paragraphs (text, start, end, key, check, span) and lines of a shingle or more (with band keys b0..); span: first word << 32 | last word + 1."""
     low = LOWER[raw]
     w = words(low, offsets)
     h = word_hashes(low, w)
     n = len(h)
-    empty = {k: np.zeros(0, np.int64) for k in ("text", "start", "end", "key", "check", "n")}
+    empty = {k: np.zeros(0, np.int64) for k in ("text", "start", "end", "key", "check", "span")}
     if not n:
         return dict(empty), dict(empty) | {f"b{i}": np.zeros(0, np.int64) for i in range(bands)}
     text = np.repeat(np.arange(len(w.first) - 1), w.per_text)
@@ -97,26 +98,27 @@ def cut(raw: np.ndarray, offsets: np.ndarray, bands: int, rows: int) -> tuple[di
         prefix = np.zeros(n + 1, np.uint64)
         prefix[1:] = np.cumsum(mixed(h + np.uint64(k)) * power[:n], dtype=np.uint64)
         sums.append((prefix, unpower))
-    # shingles inside one line
+    # shingles inside one text
     row = np.cumsum(new) - 1
     at = np.arange(max(0, n - SHINGLE + 1))
-    at = at[row[at] == row[at + SHINGLE - 1]] if len(at) else at
+    at = at[text[at] == text[at + SHINGLE - 1]] if len(at) else at
     shingle = _range_hash(*sums[0], at, at + SHINGLE)
     order = mixed(shingle + _ODD)
-    # anchors: least of a window of shingles of one line
+    # anchors: least of a window of shingles of one text
     anchor = np.zeros(len(at), bool)
     if len(at) >= WINDOW:
         views = np.lib.stride_tricks.sliding_window_view(order, WINDOW)
-        whole = row[at[: len(views)]] == row[at[WINDOW - 1 :]]
+        whole = text[at[: len(views)]] == text[at[WINDOW - 1 :]]
         begin = np.flatnonzero(whole)
         for lo in range(0, len(begin), 1 << 16):
             part = begin[lo : lo + (1 << 16)]
             anchor[part + views[part].argmin(axis=1)] = True
     a = at[anchor]
-    same = row[a[1:]] == row[a[:-1]] if len(a) else np.zeros(0, bool)
+    same = text[a[1:]] == text[a[:-1]] if len(a) else np.zeros(0, bool)
     s, e = a[:-1][same], a[1:][same] + SHINGLE
-    long = last - first >= LEAST
-    s, e = np.concatenate([s, first[long]]), np.concatenate([e, last[long]])
+    filled = np.flatnonzero(w.per_text >= LEAST)
+    filled = filled[row[w.first[filled]] != row[w.first[filled + 1] - 1]]  # a text of one line is that line
+    s, e = np.concatenate([s, first, w.first[filled]]), np.concatenate([e, last, w.first[filled + 1]])
     base = offsets[text]
 
     def ranges(s: np.ndarray, e: np.ndarray) -> dict[str, np.ndarray]:
@@ -126,12 +128,13 @@ def cut(raw: np.ndarray, offsets: np.ndarray, bands: int, rows: int) -> tuple[di
             new[1:] = (s[1:] != e[:-1] - SHINGLE) | (text[s[1:]] != text[s[:-1]]) | (key[1:] != key[:-1]) | (check[1:] != check[:-1])
             begin = np.flatnonzero(new)
             s, e, key, check = s[begin], e[np.append(begin[1:], len(s)) - 1], key[begin], check[begin]
-        return {"text": text[s], "start": w.start[s] - base[s], "end": w.end[e - 1] - base[s], "key": key, "check": check, "n": e - s}
+        return {"text": text[s], "start": w.start[s] - base[s], "end": w.end[e - 1] - base[s], "key": key, "check": check, "span": s - w.first[text[s]] << 32 | e - w.first[text[s]]}
 
+    long = last - first >= SHINGLE
     lines = ranges(first[long], last[long])
     if long.any():
-        counts = np.bincount(row[at], minlength=len(first))[long]
-        inside = long[row[at]]
+        inside = row[at] == row[at + SHINGLE - 1]
+        counts = np.bincount(row[at[inside]], minlength=len(first))[long]
         mins = _minhashes(shingle[inside], np.cumsum(counts) - counts, bands * rows)
         for i in range(bands):
             k = np.full(len(mins), i + 1, np.uint64)
@@ -144,7 +147,7 @@ def cut(raw: np.ndarray, offsets: np.ndarray, bands: int, rows: int) -> tuple[di
 
 
 def _cutter(kind: str, bands: int, rows: int):
-    fields = ["key", "check", "doc_id", "at", "n"] if kind == "stretches" else ["key", "doc_id", "at", "n", *[f"b{i}" for i in range(bands)]]
+    fields = ["key", "check", "doc_id", "at", "span"] if kind == "stretches" else ["key", "doc_id", "at", "span", *[f"b{i}" for i in range(bands)]]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -160,12 +163,12 @@ def _cutter(kind: str, bands: int, rows: int):
 
 
 def _repeats(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Sorted (key, check, doc_id, at, n): occurrences outside the first document that holds the words, with that document."""
+    """Sorted (key, check, doc_id, at, span): occurrences outside the first document that holds the words, with that document."""
     before: tuple | None = None  # key, check, first doc_id
     for b in batches:
         if not b.num_rows:
             continue
-        key, check, doc, at, n = (c.to_numpy() for c in b.columns)
+        key, check, doc, at, span = (c.to_numpy() for c in b.columns)
         new = np.ones(len(key), bool)
         new[1:] = (key[1:] != key[:-1]) | (check[1:] != check[:-1])
         if before is not None and (key[0], check[0]) == before[:2]:
@@ -178,7 +181,7 @@ def _repeats(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             first[begin[0] :] = np.repeat(doc[begin], np.diff(np.append(begin, len(key))))
         before = (key[-1], check[-1], first[-1])
         out = np.flatnonzero(doc != first)
-        yield pa.RecordBatch.from_arrays([pa.array(x[out]) for x in (doc, at, n, first)], ["doc_id", "at", "n", "kept_doc_id"])
+        yield pa.RecordBatch.from_arrays([pa.array(x[out]) for x in (doc, at, span, first)], ["doc_id", "at", "span", "kept_doc_id"])
 
 
 def _colliding(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -337,30 +340,28 @@ def _held(docs: DataFrame, ids: DataFrame):
 
 
 def _merged(least: int):
-    """Sorted (doc_id, at, n, kept_doc_id) -> removals: overlapping or touching ranges of a document as one."""
+    """Sorted (doc_id, at, span, kept_doc_id) -> removals: ranges of a document with no word between them as one."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now: list | None = None  # doc_id, start, end, words, kept
+        now: list | None = None  # doc_id, start, end, words, kept; first word, words that count and where they end
 
         def rows(done: list[list]) -> pa.RecordBatch:
             return pa.RecordBatch.from_arrays([pa.array([d[i] for d in done], pa.int64()) for i in range(5)], ["doc_id", "start", "end", "n_words", "kept_doc_id"])
 
         for b in batches:
             done = []
-            for doc, at, n, kept in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                start, end = at >> 32, at & 0xFFFFFFFF
-                if now and now[0] == doc and start <= now[2] + 1:
-                    if end > now[2]:
-                        now[3] += max(1, n - SHINGLE) if start < now[2] else n
-                        now[2] = end
-                    now[4] = min(now[4], kept)
-                else:
-                    if now and now[3] >= least:
+            for doc, at, span, kept in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                start, end, a, z = at >> 32, at & 0xFFFFFFFF, span >> 32, span & 0xFFFFFFFF
+                if not (now and now[0] == doc and a <= now[5] + now[3]):
+                    if now and now[6] >= least:
                         done.append(now)
-                    now = [doc, start, end, n, kept]
+                    now = [doc, start, end, z - a, kept, a, 0, a]
+                now[2], now[3], now[4] = max(now[2], end), max(now[3], z - now[5]), min(now[4], kept)
+                if z - a >= SHINGLE and z > now[7]:
+                    now[6], now[7] = now[6] + z - max(a, now[7]), z
             if done:
                 yield rows(done)
-        if now and now[3] >= least:
+        if now and now[6] >= least:
             yield rows([now])
 
     return run
@@ -372,13 +373,13 @@ def repeated_passages(docs: DataFrame, similarity: float = SIMILARITY, least: in
     bands, rows = tuned(similarity)
     run, schema = _cutter("stretches", bands, rows)
     equal = docs.mapInArrow(run, schema).repartition("key").sortWithinPartitions("key", "check", "doc_id", "at")
-    equal = equal.mapInArrow(_repeats, "doc_id long, at long, n long, kept_doc_id long")
+    equal = equal.mapInArrow(_repeats, "doc_id long, at long, span long, kept_doc_id long")
     run, schema = _cutter("lines", bands, rows)
     lines = stored(docs.mapInArrow(run, schema), "lines")
     clusters = line_clusters(lines, docs, bands, similarity, tile)
-    members = stored(lines.join(clusters, lines["key"] == clusters["content"]).select("cluster", "doc_id", "at", "n"), "members")
+    members = stored(lines.join(clusters, lines["key"] == clusters["content"]).select("cluster", "doc_id", "at", "span"), "members")
     heads = members.groupBy(F.col("cluster").alias("c")).agg(F.min(F.struct("doc_id", "at")).alias("head"))
-    near = members.join(heads, F.col("cluster") == F.col("c")).where("doc_id <> head.doc_id").select("doc_id", "at", "n", F.col("head.doc_id").alias("kept_doc_id"))
+    near = members.join(heads, F.col("cluster") == F.col("c")).where("doc_id <> head.doc_id").select("doc_id", "at", "span", F.col("head.doc_id").alias("kept_doc_id"))
     both = equal.unionByName(near).repartition("doc_id").sortWithinPartitions("doc_id", "at")
     return both.mapInArrow(_merged(least), "doc_id long, start long, end long, n_words long, kept_doc_id long")
 

@@ -306,3 +306,25 @@ def test_periodic_passages(spark):
     raw = ("one two three " * 300).encode()
     stretches, _ = paragraphs.cut(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]), 6, 2)
     assert len(stretches["key"]) == 2  # the line, and one run of equal stretches
+
+
+def test_passages_in_short_lines(spark):
+    """Passages laid out in lines under 20 words: across line ends, merged over empty lines, near copies, whole copies."""
+    rng = random.Random(6)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(rng.randint(4, 9)))
+    many = lambda n: [word() for _ in range(n)]
+    laid = lambda ws, n: "\n".join(" ".join(ws[i : i + n]) for i in range(0, len(ws), n))
+    passage, three, whole, near, common = many(60), [" ".join(many(8)) for _ in range(3)], laid(many(24), 3), [many(19), many(19)], many(40)
+    texts = [laid(many(50) + passage + many(50), 6), laid(many(31) + passage + many(50), 7)]
+    texts += ["\n".join([word(), *three, word()]), "\n\n".join([word(), *three, word()])]
+    texts += [whole, whole]
+    texts += ["\n".join(" ".join(x) for x in near), "\n".join(" ".join(x[:-1] + [word()]) for x in near)]
+    texts += ["\n".join(common), "\n".join(common[::-1])]
+    texts += [laid(many(12), 6), laid(many(12), 6)]
+    texts[-1] = texts[-2]
+    rows = paragraphs.repeated_passages(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
+    found = {(r["doc_id"], r["kept_doc_id"]): r["n_words"] for r in rows}
+    assert set(found) == {(1, 0), (3, 2), (5, 4), (7, 6)}
+    assert found[3, 2] == found[5, 4] == 24 and found[7, 6] == 38 and found[1, 0] <= 60
+    for r in rows:
+        assert r["n_words"] == len(texts[r["doc_id"]].encode()[r["start"] : r["end"]].split())
