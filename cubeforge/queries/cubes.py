@@ -98,6 +98,7 @@ def register(r) -> None:
     for k, card in ((3, 16), (5, 16), (3, 64), (5, 64), (3, 1024), (5, 1024)):
         r.add(f"w_cards_k{k}_c{card}", *_digested(uniform(k, card), ["int"] * k))
     r.add("w_bench9", *_digested(bench9(10), ["int", "int", "int", "date", "date", "date", "int", "bool", "text"]))
+    r.add("w_bench9_whole", *_digested(bench9(), ["int", "int", "int", "date", "date", "date", "int", "bool", "text"]))  # w_bench9 and its SQL hold a tenth of the orders
     r.add("w_bench5", *_digested(BENCH5, ["int", "int", "date", "int", "bool"]))
     r.add("w_five_dims", *_digested(FIVE, ["int", "int", "date", "int", "text"]))
     weather = ["int", "int", "bool", "int", "int", "text", "int", "int", "int"]

@@ -1,6 +1,7 @@
 """Registered queries against their SQL on the smallest tables, and the entry points."""
 
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from cubeforge.queries import everything
@@ -69,3 +70,10 @@ def test_late_rows_are_dropped(spark, tmp_path):
     stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("latestFirst", "false").parquet(str(tmp_path / "in"))
     out = drained(windowed_cube(stream, ("k",), "m", "1 day", "1 hour")).where("gid = 0").select(F.col("window.start").alias("s"), "n").orderBy("s").collect()
     assert out[0]["n"] == 24
+
+
+def test_bench9_covers_all_orders(spark, same):
+    found = everything()
+    same(found.queries["w_bench9_whole"](spark, SMALL), found.sql["w_bench9_whole"])
+    total = spark.read.parquet(f"{SMALL}/lineitem.parquet").agg(F.sum(F.round(F.col("l_extendedprice") * 100).cast("long"))).first()[0]
+    assert found.queries["w_bench9_whole"](spark, SMALL).where("gid = 511").first()["total"] == total
