@@ -77,3 +77,12 @@ def test_bench9_covers_all_orders(spark, same):
     same(found.queries["w_bench9_whole"](spark, SMALL), found.sql["w_bench9_whole"])
     total = spark.read.parquet(f"{SMALL}/lineitem.parquet").agg(F.sum(F.round(F.col("l_extendedprice") * 100).cast("long"))).first()[0]
     assert found.queries["w_bench9_whole"](spark, SMALL).where("gid = 511").first()["total"] == total
+
+
+@pytest.mark.parametrize("how", ["left", "right", "full", "semi", "anti"])
+def test_joins_read_all_orders(spark, same, how):
+    found = everything()
+    rows = found.queries[f"jn_{how}_whole"](spark, SMALL)
+    same(rows, found.sql[f"jn_{how}_whole"])
+    if how in ("left", "right", "full"):
+        assert rows.where("o_orderkey is not null").count() == spark.read.parquet(f"{SMALL}/orders.parquet").count()
