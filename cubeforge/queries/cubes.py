@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import product
+
 from pyspark.sql import functions as F
 
 from cubeforge.operators.chain import chain_cube
@@ -95,7 +97,7 @@ def register(r) -> None:
     r.add("model_vs_actual", _model_vs_actual, "select cast(31 as bigint) as n_cuboids, true as within_3_percent")
     r.add("w_four_dims", _divide(FOUR, budget_rows=30_000, order="given"), full)
     r.add("w_uniform7", *_digested(uniform(7, 100), ["int"] * 7, budget_rows=30_000))
-    for k, card in ((3, 16), (5, 16), (3, 64), (5, 64), (3, 1024), (5, 1024)):
+    for card, k in product((16, 64, 1024, 4096), (1, 3, 5, 7, 9)):
         r.add(f"w_cards_k{k}_c{card}", *_digested(uniform(k, card), ["int"] * k))
     r.add("w_bench9", *_digested(bench9(10), ["int", "int", "int", "date", "date", "date", "int", "bool", "text"]))
     r.add("w_bench9_whole", *_digested(bench9(), ["int", "int", "int", "date", "date", "date", "int", "bool", "text"]))  # w_bench9 and its SQL hold a tenth of the orders

@@ -52,6 +52,7 @@ def register(r) -> None:
     r.add("piece_census_ex", lambda spark, d: spark.createDataFrame(sorted(iomodel.piece_census(CARDS, ROWS, MEMORY).items()), "dims long, pieces long"), _values([(3, 101), (4, 100), (5, 100), (6, 100)], "dims, pieces"))
     r.add("model_cuboid_rows", _cuboid_rows, _CUBOID_ROWS_SQL)
     r.add("model_cube_ratio", _cube_ratio, _RATIO_SQL)
+    r.add("model_cube_ratio_whole", lambda spark, d: _cube_ratio(spark, d, range(1, 10), (4, 16, 64, 256, 1024, 4096)))
     r.add("model_io_three_methods", _three_methods, _values([("divide", 10.4, 11.5), ("matched", 104.9, 105.1), ("staged", 21.0, 21.6)], "method, at_least, at_most").replace("select *", "select method, true as within"))
     r.add("model_io_growth", _io_growth, "select true as divide_is_linear, true as matched_is_exponential")
     r.add("model_cpu_pieces", lambda spark, d: spark.createDataFrame([(iomodel.cpu_divide(iomodel.piece_census(CARDS, ROWS, MEMORY), PIECE_SECONDS), round(iomodel.as_passes(105137, ROWS, 32), 1))], "cpu_s double, passes double"), "select cast(100 * 508 + 100 * 317 + 100 * 189 + 101 * 37 as double) as cpu_s, cast(24.6 as double) as passes")
@@ -116,8 +117,8 @@ def _pandas_scalar(spark, d):
     return lattice_df(spark, 4).select("gid", F.round(expected(F.pow(F.lit(20.0), (F.lit(4) - F.bit_count("gid")).cast("double")))).cast("long").alias("expected"))
 
 
-def _cube_ratio(spark, d):
-    rows = [(k, c, round(expected_cube_rows_uniform(k, c, 1e6) / 1000)) for k in range(1, 4) for c in (4, 16, 64, 256)]
+def _cube_ratio(spark, d, ks=range(1, 4), cards=(4, 16, 64, 256)):
+    rows = [(k, c, round(expected_cube_rows_uniform(k, c, 1e6) / 1000)) for k in ks for c in cards]
     return spark.createDataFrame(rows, "k long, card long, kilo_rows long")
 
 

@@ -86,3 +86,25 @@ def test_joins_read_all_orders(spark, same, how):
     same(rows, found.sql[f"jn_{how}_whole"])
     if how in ("left", "right", "full"):
         assert rows.where("o_orderkey is not null").count() == spark.read.parquet(f"{SMALL}/orders.parquet").count()
+
+
+@pytest.mark.parametrize("name", ["w_cards_k1_c4096", "w_cards_k7_c16", "w_cards_k9_c4096"])
+def test_whole_grid_of_cards(spark, same, name):
+    found = everything()
+    assert {f"w_cards_k{k}_c{c}" for k in (1, 3, 5, 7, 9) for c in (16, 64, 1024, 4096)} <= set(found.queries)
+    same(found.queries[name](spark, SMALL), found.sql[name])
+
+
+def test_whole_ratio_model(spark):
+    """Against 80-digit arithmetic."""
+    from decimal import Decimal, localcontext
+    from math import comb
+
+    rows = everything().queries["model_cube_ratio_whole"](spark, SMALL).collect()
+    assert len(rows) == 54
+    with localcontext() as c:
+        c.prec = 80
+        for r in rows:
+            cells = [Decimal(r["card"]) ** i for i in range(r["k"] + 1)]
+            exact = sum(comb(r["k"], i) * n * (1 - (1 - 1 / n) ** 1_000_000) for i, n in enumerate(cells)) / 1000
+            assert abs(r["kilo_rows"] - exact) <= Decimal("0.51")
