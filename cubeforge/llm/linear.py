@@ -1,8 +1,8 @@
 """Hashed n-gram features and logistic regression, shared by the text classifiers.
 
 A feature is the presence of an n-gram in a text: of bytes (whole UTF-8 texts) or of words, hashed into 2 ** ``bits`` slots.
-Slots whose log-count ratio between the classes is under ``z`` standard errors are left out, and so a model is a short list of
-slots and weights, whatever the corpus. Scoring looks every n-gram of every text up in a bitmap of those slots.
+Slots whose log-count ratio between the classes is under ``z`` standard errors are left out, and of the others the ``most`` most
+significant stay, and so a model is a short list of slots and weights, whatever the corpus. Scoring looks every n-gram of every text up in a bitmap of those slots.
 """
 
 from __future__ import annotations

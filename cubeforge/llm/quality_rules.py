@@ -1,4 +1,4 @@
-"""Quality rules: fixed base limits, then a calibrated logistic regression over hashed word and character n-grams.
+"""Quality rules: fixed base limits, then a calibrated logistic regression over hashed word and byte n-grams.
 
 Measures per text: n_words; word_chars, code points in words; n_symbols, characters of ``SYMBOLS``; n_dup_lines, lines with a
 word that equal an earlier line; n_repeat_words, words inside 3-word windows that occur twice or more. The base fails under

@@ -1,4 +1,4 @@
-"""Toxicity: a linear classifier over character n-grams scaled by naive Bayes log-count ratios.
+"""Toxicity: a linear classifier over byte n-grams scaled by naive Bayes log-count ratios.
 
 Trained on at most ``ROWS`` labelled texts outside the held-out third; calibrated by cross-fitting. Scores every whole text
 in Arrow batches. Null and empty texts are scored like any other (no n-grams: the model's bias); repeated rows score
