@@ -1,22 +1,26 @@
-"""Substring dedup by MinHash banding of paragraphs.
+"""Substring dedup by MinHash banding of paragraphs, with equal passages extended word by word.
 
-A paragraph is a line, a whole text, and also each stretch of a text between two anchors, whatever line ends lie in it. An anchor is a position whose 5-word shingle has
-the least hash of some window of ``WINDOW`` shingles; it depends on the words around it alone, so a passage that stands in several
-documents, in the middle of other text, is cut alike in all of them: 51 words always hold two anchors and so a stretch.
-Where words repeat with a period, equal stretches follow one another; such a run is one row with one stretch's key and the run's range.
+The words of a whole text, whatever line ends lie between them, are cut at anchors: positions whose 5-word shingle has the least hash
+of some window of shingles, that is the MinHash of the window. An anchor depends on the words around it alone, so a passage that
+stands in several documents, amid other text and wrapped in any way, is cut alike in all of them. Two kinds of pieces come of it.
 
-Paragraphs with equal words share a key: rows are dealt out by key, sorted by document and scanned once. Lines of a shingle or more that
-differ get MinHash signatures in bands, tuned so that a pair of Jaccard similarity ``SIMILARITY`` collides with probability
-``RECALL`` or more. Lines whose bands collide are fetched, compared by the exact Jaccard similarity of their 5-word
-shingles, and clustered by connected components. Of a cluster the first line (least doc_id, then place) stays; the others,
-and repeated paragraphs outside their first document, are removals. Removals with no word between them merge; those of ``LEAST`` words
-or more count. Lines under a shingle are in merged removals, but their words do not count: a list of common words is no passage.
+* Paragraphs: from one selected anchor (one in ``EVERY``) to the next, some ``EVERY`` x ``WINDOW`` / 2 words, together the whole text. Equal ones are combined. The
+  others get MinHash signatures of their shingles in bands, tuned so that a pair of Jaccard similarity ``SIMILARITY`` collides with
+  probability ``RECALL`` or more. Colliding paragraphs are compared by exact Jaccard similarity and clustered by connected components.
+* Seeds: from each anchor to the next, equal in two documents. Seeds that follow one another in both are joined and extended
+  over the words on both sides, across up to ``SKIP`` words that differ if ``AGREE`` equal words follow; so at least AGREE of AGREE + 1
+  words agree, a word edit similarity of 0.8. ``least`` words always hold a whole seed.
 
-In a bucket, lines are compared only across clusters that are not yet joined. A bucket of more than ``TILE`` different lines is
-split into tiles; every pair of tiles is a group of its own, so groups are bounded and no pair is lost.
+Of equal or similar pieces the one in the smallest doc_id stays; a passage in another document that has ``least`` words or more in
+common with one kept document is a removal. Overlapping removals merge.
+
+No piece's rows meet in one task: the first document of a piece is a map-side combined minimum, and rows join it by joins that Spark splits when skewed.
+In a bucket all paragraphs are compared with one of them; only buckets that still hold several clusters are compared in full,
+in tiles, and there only across clusters.
 
 Defined cases: words are lower-cased (A-Z); null texts have no paragraphs; rows with a null doc_id are ignored; repeated rows of
 one doc_id are one document and do not repeat each other; an empty table gives an empty table. Ranges are UTF-8 byte offsets.
+Words are compared by 32-bit hashes when a seed is extended, seeds and paragraphs by 64-bit hashes.
 """
 
 from __future__ import annotations
@@ -30,15 +34,18 @@ from pyspark.sql import functions as F
 
 from cubeforge.llm.components import components
 from cubeforge.llm.lines import Pair, _places
-from cubeforge.llm.shared import as_bytes, pieces, stored
+from cubeforge.llm.shared import as_bytes, discard, pieces, stored
 from cubeforge.llm.words import LOWER, mixed, word_hashes, words
 
 SHINGLE = 5
-WINDOW = 16
-LEAST = 20
+WINDOW = 12
+EVERY = 10
+LEAST = 50
 SIMILARITY = 0.8
 RECALL = 0.995
 TILE = 2000
+CONTEXT = 50  # words on either side of a seed that it may be extended over
+SKIP, AGREE = 2, 4
 DOC_BITS = 1 << 26  # of the filter of candidate documents
 
 
@@ -55,257 +62,350 @@ def tuned(similarity: float = SIMILARITY, recall: float = RECALL, low: float = 0
     return min(found)[1:]
 
 
-def _signed(x: np.ndarray) -> np.ndarray:
-    return x.astype(np.uint64).view(np.int64)
-
-
-def _minhashes(shingle: np.ndarray, begin: np.ndarray, n: int) -> np.ndarray:
-    """n hashes per paragraph: least of each permutation over its shingles; (paragraphs, n)."""
-    out = np.empty((len(begin), n), np.uint64)
-    for i in range(n):
-        out[:, i] = np.minimum.reduceat(mixed(shingle ^ np.uint64(0x9E3779B97F4A7C15 * (i + 1) & (1 << 64) - 1)), begin)
-    return out
+def window_of(least: int) -> int:
+    """A window so short that ``least`` words in a row hold two anchors."""
+    if least < 2 * SHINGLE:
+        raise ValueError(f"least must be {2 * SHINGLE} or more")
+    return min(WINDOW, (least - SHINGLE + 1) // 2)
 
 
-def _range_hash(prefix: np.ndarray, unpower: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Hash of words a..b - 1, whatever stands before them: the sum over the range, its first power divided out."""
-    return mixed((prefix[b] - prefix[a]) * unpower[a] + (b - a).astype(np.uint64))
+def _signed(x: np.ndarray) -> np.ndarray:
+    return x.astype(np.uint64).view(np.int64)
 
 
 _ODD = np.uint64(0x5851F42D4C957F2D)
-
-
-def cut(raw: np.ndarray, offsets: np.ndarray, bands: int, rows: int) -> tuple[dict[str, np.ndarray], dict[str, np.ndarray]]:
-    """Paragraphs (text, start, end, key, check, span) and lines of a shingle or more (with band keys b0..); span: first word << 32 | last word + 1."""
-    low = LOWER[raw]
-    w = words(low, offsets)
-    h = word_hashes(low, w)
-    n = len(h)
-    empty = {k: np.zeros(0, np.int64) for k in ("text", "start", "end", "key", "check", "span")}
+_LONG = np.uint64(0xA0761D6478BD642F)  # marks keys of long runs
+
+
+class Text:
+    """Words of many texts, hashes of any range of them, and their anchors."""
+
+    def __init__(self, raw: np.ndarray, offsets: np.ndarray, window: int):
+        low = LOWER[raw]
+        w = self.words = words(low, offsets)
+        self.hashes = word_hashes(low, w)
+        n = len(self.hashes)
+        self.text = np.repeat(np.arange(len(w.first) - 1), w.per_text)
+        odd = np.uint64(0xD1342543DE82EF95)
+        power, self._unpower = (np.cumprod(np.concatenate([[np.uint64(1)], np.full(n, x, np.uint64)]), dtype=np.uint64) for x in (odd, np.uint64(pow(int(odd), -1, 1 << 64))))
+        self._prefix = np.zeros(n + 1, np.uint64)
+        self._prefix[1:] = np.cumsum(mixed(self.hashes) * power[:n], dtype=np.uint64)
+        at = np.arange(max(0, n - SHINGLE + 1))
+        self.at = at[self.text[at] == self.text[at + SHINGLE - 1]] if len(at) else at  # first words of shingles
+        self.shingle = self.range_hash(self.at, self.at + SHINGLE)
+        self.anchors = self.at[self._least_of(mixed(self.shingle + _ODD), window)]
+
+    def range_hash(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """Hash of words a..b - 1, whatever stands before them: the sum over the range, its first power divided out."""
+        return mixed((self._prefix[b] - self._prefix[a]) * self._unpower[a] + (b - a).astype(np.uint64))
+
+    def _least_of(self, order: np.ndarray, window: int) -> np.ndarray:
+        chosen = np.zeros(len(order), bool)
+        if len(order) >= window:
+            views = np.lib.stride_tricks.sliding_window_view(order, window)
+            begin = np.flatnonzero(self.text[self.at[: len(views)]] == self.text[self.at[window - 1 :]])
+            for lo in range(0, len(begin), 1 << 16):
+                part = begin[lo : lo + (1 << 16)]
+                chosen[part + views[part].argmin(axis=1)] = True
+        return chosen
+
+    def placed(self, s: np.ndarray, e: np.ndarray) -> np.ndarray:
+        """Word ranges inside their texts: first word << 32 | last word + 1."""
+        first = self.words.first[self.text[s]]
+        return (s - first) << 32 | (e - first)
+
+
+def seeds(t: Text, least: int) -> dict[str, np.ndarray]:
+    """text, key, span, lead (first of its key in the text) of each stretch between anchors.
+
+    Where words repeat with a period, equal stretches follow one another: such a run is one row with one stretch's key and the
+    run's range, and one more with a key of its own if it has ``least`` words, which it then shares with runs as long.
+    """
+    a = t.anchors
+    same = t.text[a[1:]] == t.text[a[:-1]] if len(a) else np.zeros(0, bool)
+    s, e = a[:-1][same], a[1:][same] + SHINGLE
+    if not len(s):
+        return {"text": np.zeros(0, np.int64), "key": np.zeros(0, np.int64), "span": np.zeros(0, np.int64), "lead": np.zeros(0, bool)}
+    key = t.range_hash(s, e)
+    new = np.ones(len(s), bool)
+    new[1:] = (s[1:] != e[:-1] - SHINGLE) | (t.text[s[1:]] != t.text[s[:-1]]) | (key[1:] != key[:-1])
+    begin = np.flatnonzero(new)
+    ends = np.append(begin[1:], len(s)) - 1
+    s, e, key = s[begin], e[ends], key[begin]
+    long = (ends > begin) & (e - s >= least)
+    s, e, key = np.concatenate([s, s[long]]), np.concatenate([e, e[long]]), np.concatenate([key, key[long] ^ _LONG])
+    text = t.text[s]
+    order = np.lexsort([s, key, text])
+    lead = np.ones(len(s), bool)
+    lead[order[1:]] = (key[order[1:]] != key[order[:-1]]) | (text[order[1:]] != text[order[:-1]])
+    return {"text": text, "key": _signed(key), "span": t.placed(s, e), "lead": lead}
+
+
+def paragraphs(t: Text, bands: int, rows: int) -> dict[str, np.ndarray]:
+    """text, key, span and band keys b0.. of the paragraphs; each shingle of a text is in exactly one."""
+    at, n = t.at, len(t.at)
+    names = ["text", "key", "span", *[f"b{i}" for i in range(bands)]]
     if not n:
-        return dict(empty), dict(empty) | {f"b{i}": np.zeros(0, np.int64) for i in range(bands)}
-    text = np.repeat(np.arange(len(w.first) - 1), w.per_text)
-    breaks = np.concatenate([[0], np.cumsum(raw == 10)])
-    line = breaks[w.start]
+        return {k: np.zeros(0, np.int64) for k in names}
     new = np.ones(n, bool)
-    new[1:] = (line[1:] != line[:-1]) | (text[1:] != text[:-1])
-    first = np.flatnonzero(new)
-    last = np.append(first[1:], n)
-    # polynomial hashes of any range of words, modulo 2**64 and for a second multiplier
-    sums = []
-    for k, odd in enumerate((np.uint64(0xD1342543DE82EF95), _ODD)):
-        power, unpower = (np.cumprod(np.concatenate([[np.uint64(1)], np.full(n, x, np.uint64)]), dtype=np.uint64) for x in (odd, np.uint64(pow(int(odd), -1, 1 << 64))))
-        prefix = np.zeros(n + 1, np.uint64)
-        prefix[1:] = np.cumsum(mixed(h + np.uint64(k)) * power[:n], dtype=np.uint64)
-        sums.append((prefix, unpower))
-    # shingles inside one text
-    row = np.cumsum(new) - 1
-    at = np.arange(max(0, n - SHINGLE + 1))
-    at = at[text[at] == text[at + SHINGLE - 1]] if len(at) else at
-    shingle = _range_hash(*sums[0], at, at + SHINGLE)
-    order = mixed(shingle + _ODD)
-    # anchors: least of a window of shingles of one text
-    anchor = np.zeros(len(at), bool)
-    if len(at) >= WINDOW:
-        views = np.lib.stride_tricks.sliding_window_view(order, WINDOW)
-        whole = text[at[: len(views)]] == text[at[WINDOW - 1 :]]
-        begin = np.flatnonzero(whole)
-        for lo in range(0, len(begin), 1 << 16):
-            part = begin[lo : lo + (1 << 16)]
-            anchor[part + views[part].argmin(axis=1)] = True
-    a = at[anchor]
-    same = text[a[1:]] == text[a[:-1]] if len(a) else np.zeros(0, bool)
-    s, e = a[:-1][same], a[1:][same] + SHINGLE
-    filled = np.flatnonzero(w.per_text >= LEAST)
-    filled = filled[row[w.first[filled]] != row[w.first[filled + 1] - 1]]  # a text of one line is that line
-    s, e = np.concatenate([s, first, w.first[filled]]), np.concatenate([e, last, w.first[filled + 1]])
-    base = offsets[text]
-
-    def ranges(s: np.ndarray, e: np.ndarray) -> dict[str, np.ndarray]:
-        key, check = (_signed(_range_hash(*x, s, e)) for x in sums)
-        if len(s):  # a run of equal stretches, each from the anchor where the one before ends
-            new = np.ones(len(s), bool)
-            new[1:] = (s[1:] != e[:-1] - SHINGLE) | (text[s[1:]] != text[s[:-1]]) | (key[1:] != key[:-1]) | (check[1:] != check[:-1])
-            begin = np.flatnonzero(new)
-            s, e, key, check = s[begin], e[np.append(begin[1:], len(s)) - 1], key[begin], check[begin]
-        return {"text": text[s], "start": w.start[s] - base[s], "end": w.end[e - 1] - base[s], "key": key, "check": check, "span": s - w.first[text[s]] << 32 | e - w.first[text[s]]}
-
-    long = last - first >= SHINGLE
-    lines = ranges(first[long], last[long])
-    if long.any():
-        inside = row[at] == row[at + SHINGLE - 1]
-        counts = np.bincount(row[at[inside]], minlength=len(first))[long]
-        mins = _minhashes(shingle[inside], np.cumsum(counts) - counts, bands * rows)
-        for i in range(bands):
-            k = np.full(len(mins), i + 1, np.uint64)
-            for j in range(rows):
-                k = mixed(k * _ODD + mins[:, i * rows + j])
-            lines[f"b{i}"] = _signed(k)
-    else:
-        lines |= {f"b{i}": np.zeros(0, np.int64) for i in range(bands)}
-    return ranges(s, e), lines
-
-
-def _cutter(kind: str, bands: int, rows: int):
-    fields = ["key", "check", "doc_id", "at", "span"] if kind == "stretches" else ["key", "doc_id", "at", "span", *[f"b{i}" for i in range(bands)]]
+    new[1:] = t.text[at[1:]] != t.text[at[:-1]]
+    place = np.searchsorted(at, t.anchors)
+    new[place[mixed(t.shingle[place] ^ _LONG) % np.uint64(EVERY) == 0]] = True
+    begin = np.flatnonzero(new)
+    last = np.append(begin[1:], n) - 1
+    s, e = at[begin], at[last] + SHINGLE
+    mins = [np.minimum.reduceat(mixed(t.shingle ^ np.uint64(0x9E3779B97F4A7C15 * (i + 1) & (1 << 64) - 1)), begin) for i in range(bands * rows)]
+    found = {"text": t.text[s], "key": _signed(t.range_hash(s, e)), "span": t.placed(s, e)}
+    for i in range(bands):
+        k = np.full(len(s), i + 1, np.uint64)
+        for m in mins[i * rows : (i + 1) * rows]:
+            k = mixed(k * _ODD + m)
+        found[f"b{i}"] = _signed(k)
+    return found
+
+
+def _rows_of(docs: DataFrame, cut, fields: list[str], window: int) -> DataFrame:
+    """One row (doc_id, *fields) for each piece that ``cut`` makes of a ``Text``."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             ids = np.asarray(b.column(0))
             for lo, _, raw, offsets in pieces(b.column(1)):
-                stretches, lines = cut(raw, offsets, bands if kind != "stretches" else 0, rows)
-                found = (stretches if kind == "stretches" else lines) | {}
-                found["doc_id"] = ids[lo + found["text"]]
-                found["at"] = found["start"] << 32 | found["end"]
-                yield pa.RecordBatch.from_arrays([pa.array(found[f].astype(np.int64)) for f in fields], fields)
+                found = cut(Text(raw, offsets, window))
+                yield pa.RecordBatch.from_arrays([pa.array(ids[lo + found["text"]]), *[pa.array(found[f]) for f in fields]], ["doc_id", *fields])
 
-    return run, ", ".join(f"{f} long" for f in fields)
+    return docs.mapInArrow(run, "doc_id long, " + ", ".join(f"{f} {'boolean' if f == 'lead' else 'long'}" for f in fields))
 
 
-def _repeats(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Sorted (key, check, doc_id, at, span): occurrences outside the first document that holds the words, with that document."""
-    before: tuple | None = None  # key, check, first doc_id
-    for b in batches:
-        if not b.num_rows:
-            continue
-        key, check, doc, at, span = (c.to_numpy() for c in b.columns)
-        new = np.ones(len(key), bool)
-        new[1:] = (key[1:] != key[:-1]) | (check[1:] != check[:-1])
-        if before is not None and (key[0], check[0]) == before[:2]:
-            new[0] = False
-        first = np.empty(len(key), np.int64)
-        begin = np.flatnonzero(new)
-        if not new[0]:
-            first[:] = before[2]
-        if len(begin):
-            first[begin[0] :] = np.repeat(doc[begin], np.diff(np.append(begin, len(key))))
-        before = (key[-1], check[-1], first[-1])
-        out = np.flatnonzero(doc != first)
-        yield pa.RecordBatch.from_arrays([pa.array(x[out]) for x in (doc, at, span, first)], ["doc_id", "at", "span", "kept_doc_id"])
-
-
-def _colliding(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Sorted (band, content, doc_id, at): first occurrence of each content in bands that two contents or more share."""
-    held: tuple | None = None
-    shown = False
+def _aligned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Sorted (doc_id, kept_doc_id, shift, a, z, ka, kz): ranges that touch, at the same shift, as one."""
+    held: np.ndarray | None = None
+    names = ["doc_id", "a", "z", "kept_doc_id", "ka", "kz"]
+
+    def rows(x: np.ndarray) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(x[:, i]) for i in (0, 3, 4, 1, 5, 6)], names)
+
     for b in batches:
         if not b.num_rows:
             continue
-        band, content, doc, at = (c.to_numpy() for c in b.columns)
-        fresh = np.ones(len(band), bool)
-        fresh[1:] = (band[1:] != band[:-1]) | (content[1:] != content[:-1])
-        if held is not None and (band[0], content[0]) == held[:2]:
-            fresh[0] = False
-        i = np.flatnonzero(fresh)
-        band, content, doc, at = band[i], content[i], doc[i], at[i]
+        x = np.stack([np.asarray(c) for c in b.columns], axis=1)
         if held is not None:
-            band, content, doc, at = (np.concatenate([[h], x]) for h, x in zip(held, (band, content, doc, at), strict=True))
-        if not len(band):
-            continue
-        more = np.zeros(len(band), bool)
-        more[1:] |= band[1:] == band[:-1]
-        more[:-1] |= band[1:] == band[:-1]
-        if held is not None and shown:
-            more[0] = False
-        open_ = bool(more[-1]) or (len(band) == 1 and shown)
-        held, shown = (band[-1], content[-1], doc[-1], at[-1]), open_
-        out = np.flatnonzero(more)
-        yield pa.RecordBatch.from_arrays([pa.array(x[out].astype(np.int64)) for x in (band, content, doc, at)], ["band", "content", "doc_id", "at"])
-
-
-def _fetched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(text, places) -> (content, shingles) of each wanted line."""
+            x = np.concatenate([held[None], x])
+        new = np.ones(len(x), bool)
+        new[1:] = (x[1:, :3] != x[:-1, :3]).any(axis=1) | (x[1:, 3] > x[:-1, 4])
+        begin = np.flatnonzero(new)
+        out = x[begin]
+        out[:, 4], out[:, 6] = np.maximum.reduceat(x[:, 4], begin), np.maximum.reduceat(x[:, 6], begin)
+        held = out[-1]
+        yield rows(out[:-1])
+    if held is not None:
+        yield rows(held[None])
+
+
+def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(doc_id, text, spans) -> (doc_id, a, z, before, after): hashes of the words around, nearest first."""
+    for b in (big.slice(lo, 200) for big in batches for lo in range(0, big.num_rows, 200)):
+        found = []
+        for doc, text, spans in zip(b.column(0).to_pylist(), as_bytes(b.column(1)).to_pylist(), b.column(2).to_pylist(), strict=True):
+            raw = LOWER[np.frombuffer(text, np.uint8)]
+            h = (word_hashes(raw, words(raw, np.array([0, len(raw)]))) >> np.uint64(32)).astype("<u4")
+            found += [(doc, s["a"], s["z"], h[max(0, s["a"] - CONTEXT) : s["a"]][::-1].tobytes(), h[s["z"] : s["z"] + CONTEXT].tobytes()) for s in spans]
+        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary())
+        yield pa.RecordBatch.from_arrays([pa.array([f[i] for f in found], k) for i, k in enumerate(kinds)], ["doc_id", "a", "z", "before", "after"])
+
+
+def _padded(column: pa.Array, fill: int) -> np.ndarray:
+    out = np.full((len(column), CONTEXT + SKIP + AGREE + 1), fill, np.int64)
+    for i, x in enumerate(column.to_pylist()):
+        out[i, : len(x) // 4] = np.frombuffer(x, "<u4")
+    return out
+
+
+def extension(one: np.ndarray, two: np.ndarray) -> np.ndarray:
+    """How many of the words of ``one`` go on agreeing with ``two``, across small differences; a row a pair."""
+    n, width = one.shape
+    i, j = np.zeros(n, np.int64), np.zeros(n, np.int64)
+    end = np.zeros(n, np.int64)  # behind the last agreeing word
+    active = np.arange(n)
+    last = width - SKIP - AGREE - 1
+    edits = sorted(((p, q) for p in range(SKIP + 1) for q in range(SKIP + 1) if p or q), key=lambda x: (max(x), sum(x)))
+    while len(active):
+        a, b = i[active], j[active]
+        equal = one[active, a] == two[active, b]
+        i[active], j[active] = a + equal, b + equal
+        end[active[equal]] = i[active[equal]]
+        stuck, go = active[~equal], active[equal]
+        for p, q in edits:
+            if not len(stuck):
+                break
+            a, b = i[stuck] + p, j[stuck] + q
+            ok = np.ones(len(stuck), bool)
+            for k in range(AGREE):
+                ok &= one[stuck, np.minimum(a + k, width - 1)] == two[stuck, np.minimum(b + k, width - 1)]
+            i[stuck[ok]], j[stuck[ok]] = a[ok], b[ok]
+            go, stuck = np.concatenate([go, stuck[ok]]), stuck[~ok]
+        active = go[(i[go] < last) & (j[go] < last)]
+    return end
+
+
+def _extended(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(doc_id, kept_doc_id, a, z, before, after, kept_before, kept_after) -> the range with the words on both sides that agree."""
+    for b in (big.slice(lo, 10_000) for big in batches for lo in range(0, big.num_rows, 10_000)):
+        a, z = (np.asarray(b.column(i)) for i in (2, 3))
+        left = extension(_padded(b.column(4), -1), _padded(b.column(6), -2))
+        right = extension(_padded(b.column(5), -1), _padded(b.column(7), -2))
+        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(a - left), pa.array(z + right), b.column(1)], ["doc_id", "a", "z", "kept_doc_id"])
+
+
+def equal_passages(docs: DataFrame, least: int) -> DataFrame:
+    """(doc_id, a, z, kept_doc_id): words a..z - 1 agree with a passage of kept_doc_id, which is smaller."""
+    window = window_of(least)
+    found = _rows_of(docs, lambda t: seeds(t, least), ["key", "span", "lead"], window)
+    lead = F.col("lead")
+    first = found.groupBy("key").agg(F.min("doc_id").alias("kept_doc_id"), F.max("doc_id").alias("last"), F.min_by(F.when(lead, F.col("span")), F.when(lead, F.col("doc_id"))).alias("kept_span"))
+    first = stored(first.where("kept_doc_id < last").select("key", "kept_doc_id", "kept_span"), "first")  # so that a common seed's rows can be split when they meet it
+    both = found.join(first, "key").where("doc_id > kept_doc_id")
+    a, ka, z, kz = (F.shiftright("span", 32), F.shiftright("kept_span", 32), F.col("span").bitwiseAND(0xFFFFFFFF), F.col("kept_span").bitwiseAND(0xFFFFFFFF))
+    both = both.select("doc_id", "kept_doc_id", (a - ka).alias("shift"), a.alias("a"), z.alias("z"), ka.alias("ka"), kz.alias("kz"))
+    dealt = both.repartition("doc_id").sortWithinPartitions("doc_id", "kept_doc_id", "shift", "a", "z")
+    aligned = stored(dealt.mapInArrow(_aligned, "doc_id long, a long, z long, kept_doc_id long, ka long, kz long"), "aligned")
+    discard(first)
+    places = aligned.select("doc_id", "a", "z").union(aligned.select("kept_doc_id", "ka", "kz")).distinct()
+    around = stored(_fetched(docs, places, _contexts, "doc_id long, a long, z long, before binary, after binary"), "contexts")
+    kept = around.select(F.col("doc_id").alias("kept_doc_id"), F.col("a").alias("ka"), F.col("z").alias("kz"), F.col("before").alias("kept_before"), F.col("after").alias("kept_after"))
+    pairs = aligned.join(around, ["doc_id", "a", "z"]).join(kept, ["kept_doc_id", "ka", "kz"])
+    return pairs.select("doc_id", "kept_doc_id", "a", "z", "before", "after", "kept_before", "kept_after").mapInArrow(_extended, "doc_id long, a long, z long, kept_doc_id long")
+
+
+def _fetched(docs: DataFrame, places: DataFrame, run, schema: str) -> DataFrame:
+    """``run`` over (doc_id, text, spans) of the documents that ``places`` (doc_id, a, z, ...) names; spans have its other columns."""
+    rest = [c for c in places.columns if c != "doc_id"]
+    by_doc = places.groupBy(F.col("doc_id").alias("__doc")).agg(F.collect_list(F.struct(*rest)).alias("spans"))
+    near = docs.where(_held(docs, places.select("doc_id")))
+    return near.join(by_doc, F.col("doc_id") == F.col("__doc")).select("doc_id", "text", "spans").mapInArrow(run, schema)
+
+
+def _shingle_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(doc_id, text, spans of a, z, content) -> (content, shingles), the shingles once each."""
     for b in (big.slice(lo, 200) for big in batches for lo in range(0, big.num_rows, 200)):
         contents, sets = [], []
-        for text, places in zip(as_bytes(b.column(0)).to_pylist(), b.column(1).to_pylist(), strict=True):
-            for p in places:
-                raw = LOWER[np.frombuffer(text[p["at"] >> 32 : p["at"] & 0xFFFFFFFF], np.uint8)]
-                h = word_hashes(raw, words(raw, np.array([0, len(raw)])))
-                m = len(h) - SHINGLE + 1
-                s = np.zeros(m, np.uint64)
-                for i in range(SHINGLE):
-                    s = mixed(s * _ODD + h[i : i + m])
+        for text, spans in zip(as_bytes(b.column(1)).to_pylist(), b.column(2).to_pylist(), strict=True):
+            raw = LOWER[np.frombuffer(text, np.uint8)]
+            h = word_hashes(raw, words(raw, np.array([0, len(raw)])))
+            s = np.zeros(max(0, len(h) - SHINGLE + 1), np.uint64)
+            for i in range(SHINGLE):
+                s = mixed(s * _ODD + h[i : i + len(s)])
+            for p in spans:
                 contents.append(p["content"])
-                sets.append(np.unique(_signed(s)))
+                sets.append(np.unique(_signed(s[p["a"] : p["z"] - SHINGLE + 1])))
         ends = np.concatenate([[0], np.cumsum([len(x) for x in sets])]).astype(np.int32)
         flat = np.concatenate(sets) if sets else np.zeros(0, np.int64)
         yield pa.RecordBatch.from_arrays([pa.array(contents, pa.int64()), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], ["content", "shingles"])
 
 
-def _common(a: np.ndarray, b: np.ndarray) -> int:
-    """Size of the intersection of two sorted sets."""
-    at = np.searchsorted(b, a)
-    return int((b[np.minimum(at, len(b) - 1)] == a).sum())
+def _similar(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
+    """Are two sorted sets of this Jaccard similarity?"""
+    if min(len(a), len(b)) < similarity * max(len(a), len(b)):
+        return False
+    common = int((b[np.minimum(np.searchsorted(b, a), len(b) - 1)] == a).sum())
+    return common >= similarity * (len(a) + len(b) - common)
 
 
-def _linked(group: list[tuple[int, np.ndarray]], similarity: float) -> list[tuple[int, int]]:
-    """Links that join what is similar; two lines of clusters that are already one are not compared."""
-    clusters: list[list[tuple[int, np.ndarray]]] = []
-    out = []
-    for content, own in group:
+def _linked(group: list[tuple[int, int, np.ndarray]], similarity: float) -> list[tuple[int, int]]:
+    """(content, cluster, shingles): links that join clusters which hold similar paragraphs; inside a cluster nothing is compared."""
+    clusters: dict[int, list[tuple[int, np.ndarray]]] = {}
+    for content, cluster, own in group:
+        clusters.setdefault(cluster, []).append((content, own))
+    out, done = [], []
+    for now in clusters.values():
         joined = []
-        for c in clusters:
-            for other, there in reversed(c):
-                if min(len(own), len(there)) < similarity * max(len(own), len(there)):
-                    continue
-                common = _common(own, there)
-                if common >= similarity * (len(own) + len(there) - common):
-                    out.append((content, other))
-                    joined.append(c)
-                    break
-        merged = [(content, own)]
-        for c in sorted(joined, key=len):
-            merged = c + merged
-            clusters = [x for x in clusters if x is not c]
-        clusters.append(merged)
+        for c in done:
+            link = next(((x, y) for x, own in now for y, there in reversed(c) if _similar(own, there, similarity)), None)
+            if link:
+                out.append(link)
+                joined.append(c)
+        done = [c for c in done if not any(c is j for j in joined)]
+        done.append([x for c in joined for x in c] + now)
     return out
 
 
 def _alike(similarity: float):
+    """Sorted (band, tile, content, cluster, shingles) -> links of each (band, tile)."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, group = None, {}
 
         def done() -> pa.RecordBatch:
-            found = _linked(list(group.items()), similarity)
-            return pa.RecordBatch.from_arrays([pa.array([a for a, _ in found], pa.int64()), pa.array([b for _, b in found], pa.int64())], ["a", "b"])
+            found = _linked(list(group.values()), similarity)
+            return pa.RecordBatch.from_arrays([pa.array([x[i] for x in found], pa.int64()) for i in (0, 1)], ["a", "b"])
 
         for b in batches:
-            shingles = b.column(3)
-            for i, key in enumerate(zip(*(b.column(j).to_pylist() for j in (0, 1, 2)), strict=True)):
+            shingles = b.column(4)
+            for i, key in enumerate(zip(*(b.column(j).to_pylist() for j in range(4)), strict=True)):
                 if key[:2] != at:
                     if len(group) > 1:
                         yield done()
                     at, group = key[:2], {}
-                group[key[2]] = shingles[i].values.to_numpy().copy()
+                group[key[2]] = (key[2], key[3], shingles[i].values.to_numpy().copy())
         if len(group) > 1:
             yield done()
 
     return run
 
 
-def line_clusters(lines: DataFrame, docs: DataFrame, bands: int, similarity: float = SIMILARITY, tile: int = TILE) -> DataFrame:
-    """(content, cluster) of lines that resemble a different line."""
-    keyed = lines.select(F.explode(F.array(*[F.col(f"b{i}") for i in range(bands)])).alias("band"), F.col("key").alias("content"), "doc_id", "at")
-    dealt = keyed.repartition("band").sortWithinPartitions("band", "content", "doc_id", "at")
-    found = stored(dealt.mapInArrow(_colliding, "band long, content long, doc_id long, at long"), "colliding")
-    wanted = found.groupBy("content").agg(F.min(F.struct("doc_id", "at")).alias("one")).select("content", "one.doc_id", "one.at")
-    wanted = stored(wanted, "wanted")
-    by_doc = wanted.groupBy("doc_id").agg(F.collect_list(F.struct("content", "at")).alias("places")).withColumnRenamed("doc_id", "__doc")
-    near = docs.where(_held(docs, wanted.select("doc_id").distinct()))
-    sets = near.join(by_doc, F.col("doc_id") == F.col("__doc")).select("text", "places").mapInArrow(_fetched, "content long, shingles array<bigint>")
-    sets = stored(sets.dropDuplicates(["content"]), "shingles")
-    members = found.select("band", "content").distinct()
-    tiles = members.groupBy("band").agg(F.ceil(F.count("*") / tile).cast("int").alias("tiles")).where("tiles > 1")
-    own = F.pmod(F.xxhash64("content"), F.col("tiles")).cast("int")
-    pair = F.when(F.col("tiles") > 1, F.transform(F.sequence(F.lit(0), F.col("tiles") - 1), lambda t: F.least(t, own) * F.col("tiles") + F.greatest(t, own))).otherwise(F.array(F.lit(0)))
-    spread = members.join(tiles, "band", "left").withColumn("tiles", F.coalesce("tiles", F.lit(1))).select("band", F.explode(pair).alias("tile"), "content")
-    groups = spread.join(sets, "content").select("band", F.col("tile").cast("long"), "content", "shingles").repartition("band", "tile").sortWithinPartitions("band", "tile", "content")
-    edges = groups.mapInArrow(_alike(similarity), "a long, b long").distinct()
-    return components(edges).select(F.col("node").alias("content"), F.col("component").alias("cluster"))
+def paragraph_clusters(rows: DataFrame, docs: DataFrame, bands: int, similarity: float = SIMILARITY, tile: int = TILE) -> DataFrame:
+    """rows (doc_id, key, span, b0..) -> (content, cluster) of paragraphs that resemble a different one."""
+    distinct = rows.groupBy("key").agg(F.min_by("span", "doc_id").alias("span"), F.min("doc_id").alias("doc_id"), *[F.min(f"b{i}").alias(f"b{i}") for i in range(bands)])
+    distinct = stored(distinct.withColumnRenamed("key", "content"), "distinct")
+    keyed = distinct.select(F.explode(F.array(*[F.col(f"b{i}") for i in range(bands)])).alias("band"), "content")
+    shared = stored(keyed.groupBy("band").agg(F.min("content").alias("head"), F.max("content").alias("last")).where("head < last").select("band", "head"), "bands")
+    members = stored(keyed.join(shared, "band"), "members")
+    wanted = members.select("content").distinct().join(distinct, "content")
+    places = wanted.select("doc_id", F.shiftright("span", 32).alias("a"), F.col("span").bitwiseAND(0xFFFFFFFF).alias("z"), "content")
+    sets = stored(_fetched(docs, stored(places, "places"), _shingle_sets, "content long, shingles array<bigint>"), "shingles")
+    sets = stored(sets.dropDuplicates(["content"]), "sets") if _repeated_rows(sets) else sets
+    pairs = stored(members.where("content <> head").select("content", "head").distinct(), "pairs")
+    heads = sets.select(F.col("content").alias("head"), F.col("shingles").alias("others"))
+    common, total = F.size(F.array_intersect("shingles", "others")), F.size("shingles") + F.size("others")
+    links = pairs.join(sets, "content").join(heads, "head").where(common >= similarity * (total - common)).select(F.col("content").alias("a"), F.col("head").alias("b"))
+    clusters = stored(components(links), "clusters")
+    # buckets in which several clusters are left
+    now = members.join(clusters, members["content"] == clusters["node"], "left").select("band", "content", F.coalesce("component", "content").alias("cluster"))
+    now = stored(now, "clustered")
+    open_ = now.groupBy("band").agg(F.min("cluster").alias("least"), F.max("cluster").alias("most"), F.ceil(F.count("*") / tile).cast("int").alias("tiles")).where("least < most").select("band", "tiles")
+    rest = now.join(stored(open_, "open"), "band").withColumn("own", F.pmod(F.xxhash64("content"), F.col("tiles")).cast("int"))
+    others = F.transform(F.sequence(F.lit(0), F.col("tiles") - 1), lambda t: F.least(t, F.col("own")) * F.col("tiles") + F.greatest(t, F.col("own")))
+    spread = rest.select("band", F.explode(others).alias("tile"), "content", "cluster")
+    groups = spread.join(sets, "content").select("band", F.col("tile").cast("long"), "content", "cluster", "shingles").repartition("band", "tile").sortWithinPartitions("band", "tile", "content")
+    more = stored(groups.mapInArrow(_alike(similarity), "a long, b long").distinct(), "more")
+    if more.take(1):
+        clusters = components(clusters.select(F.col("node").alias("a"), F.col("component").alias("b")).union(more))
+    return clusters.select(F.col("node").alias("content"), F.col("component").alias("cluster"))
+
+
+def _repeated_rows(sets: DataFrame) -> bool:
+    """Do repeated rows of one doc_id give a content twice?"""
+    return bool(sets.groupBy("content").count().where("count > 1").take(1))
+
+
+def similar_passages(docs: DataFrame, similarity: float = SIMILARITY, tile: int = TILE) -> DataFrame:
+    """(doc_id, a, z, kept_doc_id): a paragraph outside the first document of its cluster."""
+    bands, rows = tuned(similarity)
+    fields = ["key", "span", *[f"b{i}" for i in range(bands)]]
+    found = stored(_rows_of(docs, lambda t: paragraphs(t, bands, rows), fields, WINDOW), "paragraphs")
+    clusters = paragraph_clusters(found, docs, bands, similarity, tile)
+    members = found.select("doc_id", "key", "span").join(clusters, F.col("key") == F.col("content")).select("cluster", "doc_id", "span")
+    members = stored(members, "near")
+    heads = stored(members.groupBy("cluster").agg(F.min("doc_id").alias("kept_doc_id")), "heads")
+    near = members.join(heads, "cluster").where("doc_id > kept_doc_id")
+    return near.select("doc_id", F.shiftright("span", 32).alias("a"), F.col("span").bitwiseAND(0xFFFFFFFF).alias("z"), "kept_doc_id")
 
 
 def _held(docs: DataFrame, ids: DataFrame):
-    """A condition on doc_id that holds for all of ``ids`` and few others: a filter of fixed size, filled by the tasks."""
+    """A condition on doc_id that holds for all of ``ids`` and few others: a filter of fixed size, filled by the tasks.
+
+    It only saves moving texts in vain: with more candidates than it has room for, it lets more texts pass.
+    """
 
     def fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bitmap = np.zeros(DOC_BITS // 8, np.uint8)
@@ -324,7 +424,7 @@ def _held(docs: DataFrame, ids: DataFrame):
         for i, part in out.items():
             yield pa.RecordBatch.from_arrays([pa.array([i]), pa.array([part.tobytes()], pa.binary())], ["block", "bits"])
 
-    filled = ids.mapInArrow(fill, "block long, bits binary").repartition("block").mapInArrow(merge, "block long, bits binary")
+    filled = ids.distinct().mapInArrow(fill, "block long, bits binary").repartition("block").mapInArrow(merge, "block long, bits binary")
     bitmap = np.zeros(DOC_BITS // 8, np.uint8)
     for r in filled.toLocalIterator():  # DOC_BITS / 8 bytes at most
         bitmap[r.block << 13 : r.block + 1 << 13] = np.frombuffer(r.bits, np.uint8)
@@ -339,49 +439,61 @@ def _held(docs: DataFrame, ids: DataFrame):
     return held("doc_id")
 
 
+def _joined(ranges: list[list[int]]) -> list[list[int]]:
+    """[a, z, kept], sorted: those that touch as one, with the least kept."""
+    out: list[list[int]] = []
+    for a, z, kept in ranges:
+        if out and a <= out[-1][1]:
+            out[-1][1], out[-1][2] = max(out[-1][1], z), min(out[-1][2], kept)
+        else:
+            out.append([a, z, kept])
+    return out
+
+
 def _merged(least: int):
-    """Sorted (doc_id, at, span, kept_doc_id) -> removals: ranges of a document with no word between them as one."""
+    """Sorted (doc_id, kept_doc_id, a, z) -> removals: ranges that share ``least`` words with one kept document, those that touch as one."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now: list | None = None  # doc_id, start, end, words, kept; first word, words that count and where they end
+        doc, by_kept = None, {}
 
-        def rows(done: list[list]) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array([d[i] for d in done], pa.int64()) for i in range(5)], ["doc_id", "start", "end", "n_words", "kept_doc_id"])
+        def rows() -> list[tuple]:
+            long = [r for ranges in by_kept.values() for r in _joined(ranges) if r[1] - r[0] >= least]
+            return [(doc, a, z, kept) for a, z, kept in _joined(sorted(long))]
 
         for b in batches:
             done = []
-            for doc, at, span, kept in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                start, end, a, z = at >> 32, at & 0xFFFFFFFF, span >> 32, span & 0xFFFFFFFF
-                if not (now and now[0] == doc and a <= now[5] + now[3]):
-                    if now and now[6] >= least:
-                        done.append(now)
-                    now = [doc, start, end, z - a, kept, a, 0, a]
-                now[2], now[3], now[4] = max(now[2], end), max(now[3], z - now[5]), min(now[4], kept)
-                if z - a >= SHINGLE and z > now[7]:
-                    now[6], now[7] = now[6] + z - max(a, now[7]), z
-            if done:
-                yield rows(done)
-        if now and now[6] >= least:
-            yield rows([now])
+            for d, kept, a, z in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                if d != doc:
+                    done += rows() if doc is not None else []
+                    doc, by_kept = d, {}
+                by_kept.setdefault(kept, []).append([a, z, kept])
+            yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in done], pa.int64()) for i in range(4)], ["doc_id", "a", "z", "kept_doc_id"])
+        last = rows() if doc is not None else []
+        yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in last], pa.int64()) for i in range(4)], ["doc_id", "a", "z", "kept_doc_id"])
 
     return run
 
 
+def _in_bytes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(doc_id, text, spans of a, z, kept_doc_id) -> removals with byte offsets."""
+    names = ["doc_id", "start", "end", "n_words", "kept_doc_id"]
+    for b in (big.slice(lo, 200) for big in batches for lo in range(0, big.num_rows, 200)):
+        found = []
+        for doc, text, spans in zip(b.column(0).to_pylist(), as_bytes(b.column(1)).to_pylist(), b.column(2).to_pylist(), strict=True):
+            raw = np.frombuffer(text, np.uint8)
+            w = words(raw, np.array([0, len(raw)]))
+            found += [(doc, int(w.start[s["a"]]), int(w.end[s["z"] - 1]), s["z"] - s["a"], s["kept_doc_id"]) for s in spans if s["z"] <= len(w.end)]
+        yield pa.RecordBatch.from_arrays([pa.array([f[i] for f in found], pa.int64()) for i in range(5)], names)
+
+
 def repeated_passages(docs: DataFrame, similarity: float = SIMILARITY, least: int = LEAST, tile: int = TILE) -> DataFrame:
     """docs (doc_id, text) -> removals (doc_id, start, end, n_words, kept_doc_id): the passage stands in kept_doc_id too, and stays there."""
     docs = docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long"), "text")
-    bands, rows = tuned(similarity)
-    run, schema = _cutter("stretches", bands, rows)
-    equal = docs.mapInArrow(run, schema).repartition("key").sortWithinPartitions("key", "check", "doc_id", "at")
-    equal = equal.mapInArrow(_repeats, "doc_id long, at long, span long, kept_doc_id long")
-    run, schema = _cutter("lines", bands, rows)
-    lines = stored(docs.mapInArrow(run, schema), "lines")
-    clusters = line_clusters(lines, docs, bands, similarity, tile)
-    members = stored(lines.join(clusters, lines["key"] == clusters["content"]).select("cluster", "doc_id", "at", "span"), "members")
-    heads = members.groupBy(F.col("cluster").alias("c")).agg(F.min(F.struct("doc_id", "at")).alias("head"))
-    near = members.join(heads, F.col("cluster") == F.col("c")).where("doc_id <> head.doc_id").select("doc_id", "at", "span", F.col("head.doc_id").alias("kept_doc_id"))
-    both = equal.unionByName(near).repartition("doc_id").sortWithinPartitions("doc_id", "at")
-    return both.mapInArrow(_merged(least), "doc_id long, start long, end long, n_words long, kept_doc_id long")
+    both = equal_passages(docs, least).unionByName(similar_passages(docs, similarity, tile))
+    dealt = both.select("doc_id", "kept_doc_id", "a", "z").repartition("doc_id").sortWithinPartitions("doc_id", "kept_doc_id", "a", "z")
+    removals = stored(dealt.mapInArrow(_merged(least), "doc_id long, a long, z long, kept_doc_id long"), "removals")
+    out = _fetched(docs, removals, _in_bytes, "doc_id long, start long, end long, n_words long, kept_doc_id long")
+    return out.distinct()  # repeated rows of one doc_id
 
 
 def without_repeats(docs: DataFrame) -> DataFrame:

@@ -304,8 +304,8 @@ def test_periodic_passages(spark):
     rows = paragraphs.repeated_passages(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
     assert {(r["doc_id"], r["kept_doc_id"]) for r in rows} == {(i + 1, i) for i in range(0, len(texts), 2)}
     raw = ("one two three " * 300).encode()
-    stretches, _ = paragraphs.cut(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]), 6, 2)
-    assert len(stretches["key"]) == 2  # the line, and one run of equal stretches
+    found = paragraphs.seeds(paragraphs.Text(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]), 12), 50)
+    assert len(found["key"]) == 2 and len(set(found["span"])) == 1  # one run of equal stretches, under the key of a stretch and of a long run
 
 
 def test_passages_in_short_lines(spark):
@@ -314,17 +314,93 @@ def test_passages_in_short_lines(spark):
     word = lambda: "".join(rng.choice("abcdefgh") for _ in range(rng.randint(4, 9)))
     many = lambda n: [word() for _ in range(n)]
     laid = lambda ws, n: "\n".join(" ".join(ws[i : i + n]) for i in range(0, len(ws), n))
-    passage, three, whole, near, common = many(60), [" ".join(many(8)) for _ in range(3)], laid(many(24), 3), [many(19), many(19)], many(40)
+    passage, three, whole, common = many(60), [" ".join(many(8)) for _ in range(3)], laid(many(24), 3), many(40)
     texts = [laid(many(50) + passage + many(50), 6), laid(many(31) + passage + many(50), 7)]
     texts += ["\n".join([word(), *three, word()]), "\n\n".join([word(), *three, word()])]
     texts += [whole, whole]
-    texts += ["\n".join(" ".join(x) for x in near), "\n".join(" ".join(x[:-1] + [word()]) for x in near)]
     texts += ["\n".join(common), "\n".join(common[::-1])]
     texts += [laid(many(12), 6), laid(many(12), 6)]
     texts[-1] = texts[-2]
-    rows = paragraphs.repeated_passages(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
-    found = {(r["doc_id"], r["kept_doc_id"]): r["n_words"] for r in rows}
-    assert set(found) == {(1, 0), (3, 2), (5, 4), (7, 6)}
-    assert found[3, 2] == found[5, 4] == 24 and found[7, 6] == 38 and found[1, 0] <= 60
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    rows = paragraphs.repeated_passages(docs, least=20).collect()
+    assert {(r["doc_id"], r["kept_doc_id"]): r["n_words"] for r in rows} == {(1, 0): 60, (3, 2): 26, (5, 4): 24}  # 26: a paragraph of similarity 20 / 24
     for r in rows:
         assert r["n_words"] == len(texts[r["doc_id"]].encode()[r["start"] : r["end"]].split())
+    assert [(r["doc_id"], r["n_words"]) for r in paragraphs.repeated_passages(docs).collect()] == [(1, 60)]
+
+
+def shared_words(x, y, least):
+    """Longest run of equal words of two texts, by dynamic programming over all pairs of words; None under ``least``."""
+    best, before = 0, [0] * (len(y) + 1)
+    for a in x:
+        now = [0] * (len(y) + 1)
+        for j, b in enumerate(y):
+            if a == b:
+                now[j + 1] = before[j] + 1
+        best, before = max(best, *now), now
+    return best if best >= least else None
+
+
+def test_passages_against_brute_force(spark):
+    """Every pair of documents with 50 equal words in a row is found whatever the wrapping, with all of these words; unrelated ones are left alone."""
+    rng = random.Random(8)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(rng.randint(3, 7)))
+    many = lambda n: [word() for _ in range(n)]
+    laid = lambda ws, n: "\n".join(" ".join(ws[i : i + n]) for i in range(0, len(ws), n)) if n else " ".join(ws)
+    split, planted = [], {}
+    for n, kind in enumerate(["plain", "wrapped", "otherwise", "one", "three", "short"] * 8):
+        passage = many(rng.randint(51, 70) if kind != "short" else rng.randint(20, 48))
+        other = list(passage)
+        if kind == "one":
+            other[rng.randrange(len(other))] = "changed"
+        if kind == "three":
+            for i in (15, 30, 45):
+                other[i + rng.randrange(-3, 4)] = "changed"
+        split += [many(rng.randrange(60)) + passage + many(rng.randrange(60)), many(rng.randrange(60)) + other + many(rng.randrange(60))]
+        planted[2 * n + 1] = (kind, len(passage))
+    width = {"plain": (0, 0), "wrapped": (12, 12), "otherwise": (12, 7), "one": (0, 12), "three": (0, 9), "short": (0, 0)}
+    texts = [laid(ws, width[planted[i | 1][0]][i & 1]) for i, ws in enumerate(split)]
+    rows = {r["doc_id"]: r for r in paragraphs.repeated_passages(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    for i, (kind, n) in planted.items():
+        equal = shared_words(split[i], split[i - 1], 50)
+        if equal:
+            assert rows[i]["kept_doc_id"] == i - 1 and rows[i]["n_words"] >= equal
+        if kind in ("plain", "wrapped", "otherwise"):
+            assert equal and rows[i]["n_words"] == equal
+        if kind == "short":
+            assert i not in rows
+    changed = [i for i, (kind, _) in planted.items() if kind in ("one", "three")]
+    assert sum(i in rows for i in changed) >= 0.9 * len(changed)
+    assert set(rows) <= set(planted)
+
+
+def test_similar_paragraphs_against_brute_force(spark):
+    """Clusters of paragraphs by banding are those of all pairs of a Jaccard similarity of 0.8, also in tiles and with bad heads."""
+    rng = random.Random(9)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(5))
+    texts = []
+    for _ in range(6):
+        base = [word() for _ in range(40)]
+        for _ in range(12):
+            base = list(base)
+            base[rng.randrange(40)] = word()  # drifts away from the first
+            texts.append(" ".join(base[:rng.randint(38, 40)]))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    bands, rows = paragraphs.tuned()
+    found = paragraphs._rows_of(docs, lambda t: paragraphs.paragraphs(t, bands, rows), ["key", "span", *[f"b{i}" for i in range(bands)]], 12).cache()
+    pieces_ = {}
+    for r in found.collect():
+        w = texts[r["doc_id"]].split()[r["span"] >> 32 : r["span"] & 0xFFFFFFFF]
+        pieces_[r["key"]] = {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
+    label = {k: k for k in pieces_}
+    for _ in range(12):
+        label = {k: min(label[j] for j in pieces_ if len(pieces_[k] & pieces_[j]) >= 0.8 * len(pieces_[k] | pieces_[j])) for k in pieces_}
+    groups = {}
+    for k, v in label.items():
+        groups.setdefault(v, set()).add(k)
+    want = {frozenset(g) for g in groups.values() if len(g) > 1}
+    for tile in (2000, 2):
+        got = {}
+        for r in paragraphs.paragraph_clusters(found, docs, bands, tile=tile).collect():
+            got.setdefault(r["cluster"], set()).add(r["content"])
+        assert {frozenset(g) for g in got.values()} == want and want
