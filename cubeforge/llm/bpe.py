@@ -7,7 +7,8 @@ depth-first walk gives each node its last token once, however many words share t
 backwards from its node. Words come from the tokenizer's own pattern; strings of added tokens are cut out before.
 
 Defined cases: null text is the empty text with no ids; a text may be of any length (a single word's work is linear in it);
-repeated rows give equal rows; an empty table gives an empty table. ``path`` of the vocabulary file is a parameter.
+repeated rows give equal rows; an empty table gives an empty table. ``path`` of the vocabulary file is a parameter; a file that
+asks for another pre-tokenizer, a normalizer or merges of another kind is refused.
 """
 
 from __future__ import annotations
@@ -23,12 +24,14 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cubeforge.llm.shared import as_bytes
+from cubeforge.llm.shared import as_bytes, slices
 
 # The pattern of byte-level pre-tokenizers.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 KEEP = 150_000  # words whose ids a worker remembers
-PAIRS = 400_000  # pairs of tokens that it remembers as fitting or not
+KEEP_BYTES = 8 << 20  # of those words
+PAIRS = 200_000  # pairs of tokens that it remembers as fitting or not
+SLICE = 2 << 20  # bytes of text that are encoded at a time
 
 
 def _byte_of_char() -> dict[str, int]:
@@ -42,32 +45,51 @@ class Vocabulary:
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
+        self._accept(spec)
         model, byte = spec["model"], _byte_of_char()
-        raw = {t: bytes(byte[c] for c in t) for t in model["vocab"]}
-        self.id_of = {raw[t]: i for t, i in model["vocab"].items()}
-        self.bytes_of = {i: raw[t] for t, i in model["vocab"].items()}
-        merges = [tuple(m) if isinstance(m, list) else tuple(m.split(" ")) for m in model["merges"]]
         vocab = model["vocab"]
-        self.rank: dict[tuple[int, int], tuple[int, int]] = {}  # pair -> rank, merged id
-        self.parts: dict[int, tuple[int, int, int]] = {}  # merged id -> rank, left, right
-        for n, (a, b) in enumerate(merges):
-            pair, made = (vocab[a], vocab[b]), vocab[a + b]
-            if pair not in self.rank:
-                self.rank[pair] = (n, made)
-                self.parts.setdefault(made, (n, *pair))
-        self.added = {t["content"]: t["id"] for t in spec.get("added_tokens") or []}
-        self.bytes_of |= {i: t.encode() for t, i in self.added.items()}
-        self.cut = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(self.added, key=len, reverse=True)) + ")") if self.added else None
+        self.bytes_of = {i: bytes(byte[c] for c in t) for t, i in vocab.items()}
+        most = max(vocab.values(), default=-1) + 1
+        self.rank: dict[int, int] = {}  # left << 32 | right -> rank << 32 | merged id
+        self.order, self.left, self.right = [-1] * most, [-1] * most, [-1] * most  # by merged id; -1: a single byte
+        for n, m in enumerate(model["merges"]):
+            a, b = m if isinstance(m, list) else m.split(" ")
+            x, y, made = vocab[a], vocab[b], vocab[a + b]
+            if x << 32 | y not in self.rank:
+                self.rank[x << 32 | y] = n << 32 | made
+                if self.order[made] < 0:
+                    self.order[made], self.left[made], self.right[made] = n, x, y
         self.pattern = regex.compile(PATTERN)
-        self.longest = max(map(len, self.id_of))
         self._fits: dict[int, bool] = {}
-        #: Tokens by their last bytes: a trie of reversed tokens, {byte: child}, id under -1.
-        self.back: dict = {}
-        for token, i in self.id_of.items():
-            node = self.back
+        self._known_whole = bytearray(most)
+        #: Tokens by their last bytes: a trie of reversed tokens, node << 8 | byte -> child; the token that ends at a node, or -1.
+        self.step: dict[int, int] = {}
+        self.token_at = [-1]
+        for i, token in self.bytes_of.items():
+            node = 0
             for b in reversed(token):
-                node = node.setdefault(b, {})
-            node[-1] = i
+                child = self.step.setdefault(node << 8 | b, len(self.token_at))
+                if child == len(self.token_at):
+                    self.token_at.append(-1)
+                node = child
+            self.token_at[node] = i
+        self.added = {t["content"]: t["id"] for t in spec.get("added_tokens") or []}
+        self.bytes_of |= {i: t.encode() for t, i in self.added.items()}
+        self.cut = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(self.added, key=len, reverse=True)) + ")") if self.added else None
+
+    @staticmethod
+    def _accept(spec: dict) -> None:
+        """Refuse a vocabulary file that asks for something else than byte-level BPE with the plain pattern."""
+        model, pre = spec["model"], spec.get("pre_tokenizer") or {}
+        odd = [
+            ("model.type", model.get("type", "BPE") != "BPE"),
+            ("normalizer", spec.get("normalizer") is not None),
+            ("pre_tokenizer", pre.get("type") != "ByteLevel" or pre.get("add_prefix_space", False) or not pre.get("use_regex", True)),
+            *[(f"model.{k}", bool(model.get(k))) for k in ("dropout", "ignore_merges", "byte_fallback", "continuing_subword_prefix", "end_of_word_suffix")],
+            ("added_tokens", any(t.get("lstrip") or t.get("rstrip") or t.get("single_word") for t in spec.get("added_tokens") or [])),
+        ]
+        if found := [name for name, bad in odd if bad]:
+            raise ValueError(f"not supported in this vocabulary file: {', '.join(found)}")
 
     def fits(self, left: int, right: int) -> bool:
         """Does BPE leave these two tokens beside each other?
@@ -78,62 +100,49 @@ class Vocabulary:
         key = left << 32 | right
         if (known := self._fits.get(key)) is not None:
             return known
-        a, b, limit, ok = left, right, 1 << 62, True
+        ok = self._undone(left, right, 1 << 62, False)
+        if len(self._fits) >= PAIRS:
+            self._fits.clear()
+        self._fits[key] = ok
+        return ok
+
+    def _undone(self, a: int, b: int, limit: int, own: bool) -> bool:
+        """own: the border's own merge, of rank ``limit``, does not count; nothing older may cross the border."""
+        rank, order = self.rank, self.order
         while True:
-            across = self.rank.get((a, b))
-            if across is not None and across[0] < limit:
-                ok = False
-                break
-            pa_, pb = self.parts.get(a), self.parts.get(b)
-            ra, rb = pa_[0] if pa_ else -1, pb[0] if pb else -1
+            across = rank.get(a << 32 | b)
+            if not own and across is not None and across >> 32 < limit:
+                return False
+            own = False
+            ra, rb = order[a], order[b]
             if ra < 0 and rb < 0:
-                break
+                return True
             # of two equal merges the left one is made first, so the right one is undone first
             if ra > rb:
-                limit, a = ra, pa_[2]
+                limit, a = ra, self.right[a]
             else:
-                limit, b = rb + 1, pb[1]
-        if len(self._fits) >= PAIRS:
-            self._fits.clear()
-        self._fits[key] = ok
-        return ok
+                limit, b = rb + 1, self.left[b]
 
     def last_token(self, text: bytes, end: int, states: list[int]) -> int:
         """The last token of BPE(text[:end]); states[i]: that of text[:i], 0 < i < end."""
-        node, i = self.back, end
-        id_, parts = -1, self.parts
-        while i > 0 and (node := node.get(text[i - 1])) is not None:
+        node, i, step, token_at, whole = 0, end, self.step, self.token_at, self._known_whole
+        while i > 0 and (node := step.get(node << 8 | text[i - 1])) is not None:
             i -= 1
-            id_ = node.get(-1, -1)
-            if id_ >= 0 and self._whole(id_) and (i == 0 or self.fits(states[i], id_)):
+            id_ = token_at[node]
+            if id_ >= 0 and (whole[id_] or self._whole(id_)) == 1 and (i == 0 or self.fits(states[i], id_)):
                 return id_
         raise ValueError("bytes outside the vocabulary")
 
-    @lru_cache(maxsize=None)  # noqa: B019  one vocabulary a worker
-    def _whole(self, token: int) -> bool:
-        """Is the token what BPE makes of its own bytes?"""
-        p = self.parts.get(token)
-        if p is None:
-            return len(self.bytes_of[token]) == 1
-        return self._whole(p[1]) and self._whole(p[2]) and self._fits_below(p[1], p[2], p[0])
-
-    def _fits_below(self, a: int, b: int, limit: int) -> bool:
-        """As ``fits``, for the merge of rank ``limit`` itself: nothing older than it may cross the border."""
-        limit_now = limit
-        first = True
-        while True:
-            across = self.rank.get((a, b))
-            if not first and across is not None and across[0] < limit_now:
-                return False
-            first = False
-            pa_, pb = self.parts.get(a), self.parts.get(b)
-            ra, rb = pa_[0] if pa_ else -1, pb[0] if pb else -1
-            if ra < 0 and rb < 0:
-                return True
-            if ra > rb:
-                limit_now, a = ra, pa_[2]
+    def _whole(self, token: int) -> int:
+        """1: the token is what BPE makes of its own bytes; 2: it isn't."""
+        if not self._known_whole[token]:
+            if self.order[token] < 0:
+                ok = len(self.bytes_of[token]) == 1
             else:
-                limit_now, b = rb + 1, pb[1]
+                x, y = self.left[token], self.right[token]
+                ok = self._whole(x) == self._whole(y) == 1 and self._undone(x, y, self.order[token], True)
+            self._known_whole[token] = 1 if ok else 2
+        return self._known_whole[token]
 
     def encode_words(self, distinct: Iterable[bytes]) -> dict[bytes, bytes]:
         """Ids of each word as little-endian 32-bit integers, by one depth-first walk of the words' trie.
@@ -164,7 +173,7 @@ class Coder:
     """Encodes and decodes texts with a bounded memory of words."""
 
     def __init__(self, path: str, keep: int = KEEP):
-        self.vocabulary, self.known, self.keep = Vocabulary(path), {}, keep
+        self.vocabulary, self.known, self.keep, self.held = Vocabulary(path), {}, keep, 0
 
     def encode(self, texts: list[str]) -> list[bytes]:
         v, known = self.vocabulary, self.known
@@ -175,8 +184,9 @@ class Coder:
                 split.append([w for part in cut.split(t) for w in ([part] if part in v.added else find(part))])
             else:
                 split.append(find(t))
-        if len(known) > self.keep:
+        if len(known) > self.keep or self.held > KEEP_BYTES:
             known.clear()
+            self.held = 0
         new = {w for words in split for w in words if w not in known}
         special = {w for w in new if w in v.added}
         if special:
@@ -186,6 +196,7 @@ class Coder:
             raw = {w: w.encode("utf-8", "surrogatepass") for w in new}
             coded = v.encode_words(set(raw.values()))
             known.update({w: coded[b] for w, b in raw.items()})
+            self.held += sum(map(len, raw.values()))
         get = known.__getitem__
         return [b"".join(map(get, words)) for words in split]
 
@@ -209,8 +220,7 @@ def encoded(docs: DataFrame, path: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = coder(path)
         for b in batches:
-            for lo in range(0, b.num_rows, 500):
-                part = b.slice(lo, 500)
+            for part in slices(b, 1, SLICE):
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(c.encode(_texts(part.column(1))), pa.binary())], ["doc_id", "ids"])
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, ids binary")
@@ -234,8 +244,7 @@ def round_trip(docs: DataFrame, path: str, with_ids: bool = False) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = coder(path)
         for b in batches:
-            for lo in range(0, b.num_rows, 250):
-                part = b.slice(lo, 250)
+            for part in slices(b, 1, SLICE):
                 ids = c.encode(_texts(part.column(1)))
                 back = [hashlib.sha256(c.decode(x).encode()).hexdigest() for x in ids]
                 arrays = [part.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([hashlib.sha256(x).hexdigest() for x in ids], pa.string()), pa.array(back, pa.string())]

@@ -1,6 +1,6 @@
 """Hashed n-gram features and logistic regression, shared by the text classifiers.
 
-A feature is the presence of an n-gram in a text: of bytes (whole UTF-8 texts) or of words, hashed into 2 ** ``bits`` slots.
+A feature is the presence of an n-gram in a text: of characters (code points, A-Z folded on request) or of words, hashed into 2 ** ``bits`` slots.
 Slots whose log-count ratio between the classes is under ``z`` standard errors are left out, and of the others the ``most`` most
 significant stay, and so a model is a short list of slots and weights, whatever the corpus. Scoring looks every n-gram of every text up in a bitmap of those slots.
 """
@@ -27,34 +27,46 @@ class Features:
     fold: bool = True  # A-Z to a-z
 
 
+def characters(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where each code point of UTF-8 begins, and its bytes as one number."""
+    if not len(raw) or raw.max() < 0x80:
+        return np.arange(len(raw)), raw.astype(np.uint32)
+    goes_on = (raw & 0xC0) == 0x80
+    start = np.flatnonzero(~goes_on)
+    value, more = raw[start].astype(np.uint32), np.ones(len(start), bool)
+    for k in range(1, 4):
+        more &= (start + k < len(raw)) & goes_on[np.minimum(start + k, len(raw) - 1)]
+        value[more] = value[more] << np.uint32(8) | raw[start[more] + k]
+    return start, value
+
+
 def _slots(raw: np.ndarray, offsets: np.ndarray, f: Features):
-    """(positions, slots) for each kind of n-gram; positions are bytes where it begins, all n-grams inside one text."""
-    x = (LOWER[raw] if f.fold else raw).astype(np.uint32)
-    shift = np.uint32(32 - f.bits)
-    h = x + np.uint32(1)
-    for n in range(2, max(f.chars, default=0) + 1):
-        if len(x) < n:
-            break
-        h = h[: len(x) - n + 1] * _A + x[n - 1 :] + np.uint32(1)
-        if n in f.chars:
-            yield n, None, ((h ^ (h >> np.uint32(15))) * np.uint32(0x9E3779B1 + 2 * n)) >> shift
+    """(first, last, slots) for each kind of n-gram: bytes where its first and its last character or word begin; some cross texts."""
+    if f.chars:
+        start, x = characters(LOWER[raw] if f.fold else raw)
+        shift = np.uint32(32 - f.bits)
+        h = x + np.uint32(1)
+        for n in range(2, max(f.chars) + 1):
+            if len(x) < n:
+                break
+            h = h[: len(x) - n + 1] * _A + x[n - 1 :] + np.uint32(1)
+            if n in f.chars:
+                yield start[: len(h)], start[n - 1 :], ((h ^ (h >> np.uint32(15))) * np.uint32(0x9E3779B1 + 2 * n)) >> shift
     if f.words:
         w = words(raw, offsets)
         one = word_hashes(LOWER[raw] if f.fold else raw, w)
-        last = np.repeat(w.first[1:], w.per_text)
         h = one
         for n in range(1, max(f.words) + 1):
             if n > 1:
                 h = mixed(h[:-1] * np.uint64(0x9E3779B97F4A7C15) + one[n - 1 :])
             if n in f.words:
-                ok = np.arange(len(h)) + n <= last[: len(h)]
-                yield 0, w.start[: len(h)][ok], (mixed(h[ok] + np.uint64(n)) >> np.uint64(64 - f.bits)).astype(np.uint32)
+                yield w.start[: len(h)], w.start[n - 1 :], (mixed(h + np.uint64(n)) >> np.uint64(64 - f.bits)).astype(np.uint32)
 
 
 def present(text: bytes, f: Features) -> np.ndarray:
     """The distinct slots of one text."""
     raw = np.frombuffer(text, np.uint8)
-    found = [s for _, _, s in _slots(raw, np.array([0, len(raw)]), f)]
+    found = [s for *_, s in _slots(raw, np.array([0, len(raw)]), f)]
     return np.unique(np.concatenate(found)) if found else np.zeros(0, np.uint32)
 
 
@@ -133,13 +145,11 @@ class Linear:
             self._has = self._at >= 0
         out, m = np.full(len(offsets) - 1, self.bias), max(1, len(self.slots))
         seen = []
-        for n, where, slot in _slots(raw, offsets, self.features):
+        for first, last, slot in _slots(raw, offsets, self.features):
             hit = np.flatnonzero(self._has[slot])
-            at = hit if where is None else where[hit]
-            doc = np.searchsorted(offsets, at, "right") - 1
-            if n:
-                inside = at + n <= offsets[doc + 1]
-                hit, doc = hit[inside], doc[inside]
+            doc = np.searchsorted(offsets, first[hit], "right") - 1
+            inside = last[hit] < offsets[doc + 1]
+            hit, doc = hit[inside], doc[inside]
             seen.append(doc * m + self._at[slot[hit]])
         both = np.unique(np.concatenate(seen)) if seen else np.zeros(0, np.int64)
         np.add.at(out, both // m, self.weights[both % m] if len(self.weights) else 0)

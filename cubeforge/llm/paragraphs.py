@@ -15,8 +15,8 @@ Of equal or similar pieces the one in the smallest doc_id stays; a passage in an
 common with one kept document is a removal. Overlapping removals merge.
 
 No piece's rows meet in one task: the first document of a piece is a map-side combined minimum, and rows join it by joins that Spark splits when skewed.
-In a bucket all paragraphs are compared with one of them; only buckets that still hold several clusters are compared in full,
-in tiles, and there only across clusters.
+In a bucket all paragraphs are compared with one of them. Those of buckets that still hold several clusters are compared across clusters where
+they share one of their rarest shingles.
 
 Defined cases: words are lower-cased (A-Z); null texts have no paragraphs; rows with a null doc_id are ignored; repeated rows of
 one doc_id are one document and do not repeat each other; an empty table gives an empty table. Ranges are UTF-8 byte offsets.
@@ -330,7 +330,7 @@ def _linked(group: list[tuple[int, int, np.ndarray]], similarity: float) -> list
 
 
 def _alike(similarity: float):
-    """Sorted (band, tile, content, cluster, shingles) -> links of each (band, tile)."""
+    """Sorted (shingle, tile, content, cluster, shingles) -> links of each (shingle, tile)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, group = None, {}
@@ -369,20 +369,41 @@ def paragraph_clusters(rows: DataFrame, docs: DataFrame, bands: int, similarity:
     common, total = F.size(F.array_intersect("shingles", "others")), F.size("shingles") + F.size("others")
     links = pairs.join(sets, "content").join(heads, "head").where(common >= similarity * (total - common)).select(F.col("content").alias("a"), F.col("head").alias("b"))
     clusters = stored(components(links), "clusters")
-    # buckets in which several clusters are left
+    # paragraphs of buckets in which several clusters are left
     now = members.join(clusters, members["content"] == clusters["node"], "left").select("band", "content", F.coalesce("component", "content").alias("cluster"))
     now = stored(now, "clustered")
-    open_ = now.groupBy("band").agg(F.min("cluster").alias("least"), F.max("cluster").alias("most"), F.ceil(F.count("*") / tile).cast("int").alias("tiles")).where("least < most").select("band", "tiles")
-    rest = now.join(stored(open_, "open"), "band").withColumn("own", F.pmod(F.xxhash64("content"), F.col("tiles")).cast("int"))
-    others = F.transform(F.sequence(F.lit(0), F.col("tiles") - 1), lambda t: F.least(t, F.col("own")) * F.col("tiles") + F.greatest(t, F.col("own")))
-    spread = rest.select("band", F.explode(others).alias("tile"), "content", "cluster")
-    groups = spread.join(sets, "content").select("band", F.col("tile").cast("long"), "content", "cluster", "shingles").repartition("band", "tile").sortWithinPartitions("band", "tile", "content")
-    more = stored(groups.mapInArrow(_alike(similarity), "a long, b long").distinct(), "more")
+    open_ = now.groupBy("band").agg(F.min("cluster").alias("least"), F.max("cluster").alias("most")).where("least < most").select("band")
+    rest = now.join(stored(open_, "open"), "band").select("content", "cluster").distinct().join(sets, "content")
+    more = _compared(stored(rest, "rest"), similarity, tile)
     if more.take(1):
         clusters = components(clusters.select(F.col("node").alias("a"), F.col("component").alias("b")).union(more))
     return clusters.select(F.col("node").alias("content"), F.col("component").alias("cluster"))
 
 
+def _compared(rows: DataFrame, similarity: float, tile: int) -> DataFrame:
+    """rows (content, cluster, shingles) -> links (a, b) that join all clusters with similar paragraphs.
+
+    Equal sets count once. With the shingles of all sets in one order, rarest first, two sets of this similarity share one among the
+    first n - ceil(similarity n) + 1 of each, so only those that do are compared. A shingle of more than ``tile`` sets is split.
+    """
+    one = rows.groupBy(F.xxhash64("shingles").alias("own"), F.size("shingles").alias("n")).agg(F.min("content").alias("head"))
+    one = stored(one, "sets-once")
+    named = rows.join(one, (F.xxhash64("shingles") == F.col("own")) & (F.size("shingles") == F.col("n")))
+    equal = named.where("content <> head").select(F.col("content").alias("a"), F.col("head").alias("b"))
+    heads = stored(named.where("content = head").select("content", "cluster", "shingles"), "heads-once")
+    each = heads.select("content", F.explode("shingles").alias("shingle"))
+    often = stored(each.groupBy("shingle").agg(F.count("*").alias("n")), "often")
+    ranked = each.join(often, "shingle").groupBy("content").agg(F.sort_array(F.collect_list(F.struct("n", "shingle"))).alias("ranked"))
+    size = F.size("ranked")
+    first = F.slice("ranked", F.lit(1), (size - F.ceil(size * similarity - 1e-9) + 1).cast("int"))
+    keys = ranked.select("content", F.explode(F.filter(first, lambda x: x["n"] > 1)).alias("x")).select("content", F.col("x.shingle").alias("shingle"), F.ceil(F.col("x.n") / tile).cast("int").alias("tiles"))
+    own = F.pmod(F.xxhash64("content"), F.col("tiles")).cast("int")
+    others = F.transform(F.sequence(F.lit(0), F.col("tiles") - 1), lambda t: F.least(t, own) * F.col("tiles") + F.greatest(t, own))
+    spread = keys.select("content", "shingle", F.explode(others).alias("tile"))
+    groups = spread.join(heads, "content").select("shingle", F.col("tile").cast("long"), "content", "cluster", "shingles").repartition("shingle", "tile").sortWithinPartitions("shingle", "tile", "content")
+    return stored(groups.mapInArrow(_alike(similarity), "a long, b long").distinct().union(equal), "more")
+
+
 def _repeated_rows(sets: DataFrame) -> bool:
     """Do repeated rows of one doc_id give a content twice?"""
     return bool(sets.groupBy("content").count().where("count > 1").take(1))

@@ -8,6 +8,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -17,13 +18,16 @@ _own = ""
 def shared_dir(spark: SparkSession) -> str:
     """The folder that the driver and all executors see: ``spark.checkpoint.dir``.
 
-    Only where the session has none (tests on one machine) a temporary folder is made.
+    Only on one machine whose session names none, as in tests, a temporary folder is made.
     """
     global _own
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not found:
-        found = _own = _own or tempfile.mkdtemp(prefix="cubeforge-")
-    return found
+    if found:
+        return found
+    if not spark.sparkContext.master.startswith("local["):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    _own = _own or tempfile.mkdtemp(prefix="cubeforge-")
+    return _own
 
 
 def stored(df: DataFrame, name: str) -> DataFrame:
@@ -46,6 +50,17 @@ def discard(df: DataFrame) -> None:
     path.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
 
 
+def slices(batch: pa.RecordBatch, column: int, limit: int = 1 << 20) -> Iterator[pa.RecordBatch]:
+    """Cut a batch into runs of rows of which a string column has about ``limit`` bytes."""
+    lo = 0
+    size = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False).astype(np.int64) if batch.num_rows else np.zeros(0, np.int64)
+    upto = np.cumsum(size)
+    while lo < batch.num_rows:
+        hi = max(lo + 1, int(np.searchsorted(upto, (upto[lo - 1] if lo else 0) + limit, "right")))
+        yield batch.slice(lo, hi - lo)
+        lo = hi
+
+
 def as_bytes(column: pa.Array) -> pa.Array:
     """A string column as UTF-8 bytes without a copy; nulls become empty."""
     if pa.types.is_null(column.type):

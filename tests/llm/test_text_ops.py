@@ -369,8 +369,9 @@ def test_passages_against_brute_force(spark):
             assert equal and rows[i]["n_words"] == equal
         if kind == "short":
             assert i not in rows
-    changed = [i for i, (kind, _) in planted.items() if kind in ("one", "three")]
-    assert sum(i in rows for i in changed) >= 0.9 * len(changed)
+    assert all(i in rows for i, (kind, _) in planted.items() if kind == "one")
+    three = [i in rows for i, (kind, _) in planted.items() if kind == "three"]  # a similarity of some 0.6, runs of some 15 words
+    assert sum(three) >= 0.6 * len(three)
     assert set(rows) <= set(planted)
 
 
