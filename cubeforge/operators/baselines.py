@@ -13,8 +13,10 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
+from cubeforge.operators.chain import array_pieces, kernel_serves, layout, native_pieces, pieces
 from cubeforge.operators.codes import decode_dims, encode_dims
 from cubeforge.operators.kernel import _reduce
+from cubeforge.plans.chains import SortStep
 from cubeforge.plans.matching import EdgeCost, matched_tree, paths_of
 from cubeforge.plans.spec import CubeSpec
 from cubeforge.plans.staged import allocate, prefix_tree
@@ -59,44 +61,84 @@ def expand_cube(df: DataFrame, spec: CubeSpec) -> DataFrame:
     return base.cube(*spec.dims).agg(F.grouping_id().alias("gid"), *[a.direct() for a in spec.aggs]).select(*spec.dims, "gid", *[a.name for a in spec.aggs])
 
 
+PIECE = 1 << 16  # rows that a pass gathers before it puts groups out, if the leading dimension's values allow
+
+
+def _passed(states: DataFrame, spec: CubeSpec, schema, order: list[str], gids: list[int], one_sort: bool) -> DataFrame:
+    """Groupings that contain order[0], by one shuffle and one sort on it and one pass over the sorted rows.
+
+    one_sort: the groupings are prefixes of ``order`` and come out of it together, each from the groups of the one before.
+    """
+    lead = order[0]
+    dealt = states.select(*order, *[n for n, _ in spec.states()]).repartition(lead)
+    if not kernel_serves(spec, states):
+        return pieces(dealt, spec, schema, order, (lead,), gids, kernel="native")
+    plan = [SortStep(tuple(order), tuple(sorted((len(spec.present(g)) for g in gids), reverse=True)), 0)] if one_sort else None
+    return array_pieces(dealt.sortWithinPartitions(*(order if one_sort else [lead])), spec, schema, order, (lead,), gids, cut=(lead,), target=PIECE, plan=plan)
+
+
 def matched_sort_cube(df: DataFrame, spec: CubeSpec, stats: Stats | None = None, cost: EdgeCost | None = None) -> DataFrame:
-    """Level-wise matching on a cost-annotated lattice, then one shuffle and one cascade of aggregates for each path.
+    """Level-wise matching on a cost-annotated lattice; each path is one shuffle, one sort and one pipelined pass for all its nodes.
 
-    Path roots are read from their stored cuboid, so the stored ones are the only results kept.
+    A path's root is read from its stored cuboid, so the paths that hold roots are stored as they come, the others go straight on.
     """
     base = spec.project(df)
     stats = stats or profile(base, spec.dims)
     cost = cost or EdgeCost([stats.cards[d] for d in spec.dims], stats.rows)
     paths = paths_of(matched_tree(spec.k, cost))
     roots = {p.root for p in paths if p.root is not None}
-    done: dict[int, DataFrame] = {}
     states = spec.as_states(base)
+    schema, types = layout(spec, states), dict(base.dtypes)
+    done: dict[int, DataFrame] = {}
+    out = []
     for path in paths:
         source = states if path.root is None else done[path.root]
         order = [spec.dims[i] for i in path.order]
-        rows = source.repartition(F.col(order[0])) if order else source
-        for gid in path.nodes:
-            rows = _cuboid(spec, rows, gid)
-            done[gid] = rows = kept(rows, "path") if gid in roots else rows
-    return spec.finished(_union([spec.with_gid(done[g], g, dict(base.dtypes)) for g in sorted(done)]))
+        nodes = [g for g in path.nodes if spec.present(g)]
+        found = _passed(source, spec, schema, order, nodes, True) if nodes else None
+        if found is not None and roots & set(nodes):
+            found = kept(found, "path")
+            done |= {g: found.where(F.col("gid") == g) for g in roots & set(nodes)}
+        if found is not None:
+            out.append(found)
+        if len(nodes) < len(path.nodes):  # the apex: of the node before it, or of the relation
+            last = found.where(F.col("gid") == nodes[-1]) if nodes else source
+            out.append(spec.with_gid(_cuboid(spec, last, path.nodes[-1]), path.nodes[-1], types))
+    return spec.finished(_union(out))
 
 
 def staged_prefix_cube(df: DataFrame, spec: CubeSpec, mem_rows: int = 1_000_000, page_rows: int = 1000, stats: Stats | None = None) -> DataFrame:
     """One global order, a tree by longest shared prefix, and rounds of cuboids that fit in memory together.
 
-    A resident cuboid is an aggregate inside the partitions of its shared prefix and is pipelined on; one written as runs is
-    stored, which is where Spark's external sort merges its runs. A round is one set of plans over the stored parents.
+    Resident cuboids of a round come out of one pass over their nearest stored ancestor, inside the partitions of its leading dimension;
+    those that share no prefix with it are held together in one aggregate. A cuboid that does not fit is written as
+    sorted runs, which are read again and merged, and stored for what hangs below it.
     """
     base = spec.project(df)
     stats = stats or profile(base, spec.dims)
     tree = prefix_tree(spec.k)
-    done = {0: kept(spec.partials(base), "finest") if spec.k else spec.merged(spec.as_states(base).withColumn("__one", F.lit(0)), ["__one"]).drop("__one")}
+    finest = kept(spec.partials(base), "finest") if spec.k else spec.merged(spec.as_states(base).withColumn("__one", F.lit(0)), ["__one"]).drop("__one")
+    schema, types = layout(spec, spec.as_states(base)), dict(base.dtypes)
+    done, above = {0: finest}, {0: 0}  # stored cuboids; of each cuboid, its nearest stored ancestor or itself
+    out = [spec.with_gid(finest, 0, types)]
     for round_ in allocate(tree, [stats.cards[d] for d in spec.dims], stats.rows, mem_rows, page_rows):
+        resident: dict[tuple, list[int]] = {}
         for gid, state in round_:
-            source = done[tree[gid]]
-            rows = _cuboid(spec, source, gid)
-            done[gid] = kept(rows, "runs") if state == "run" else rows
-    return spec.finished(_union([spec.with_gid(done[g], g, dict(base.dtypes)) for g in sorted(done)]))
+            source, own = above[tree[gid]], spec.present(gid)
+            if state == "run":
+                runs = kept(done[source].select(*own, *[n for n, _ in spec.states()]).sortWithinPartitions(*own), "runs") if own else done[source]
+                done[gid], above[gid] = kept(_cuboid(spec, runs, gid), "merged"), gid
+                out.append(spec.with_gid(done[gid], gid, types))
+            else:
+                above[gid] = source
+                lead = own[0] if own and spec.present(source)[0] == own[0] else None
+                resident.setdefault((source, lead), []).append(gid)
+        for (source, lead), gids in resident.items():
+            if lead:
+                out.append(_passed(done[source], spec, schema, list(spec.present(source)), gids, False))
+            else:
+                out.append(native_pieces(done[source], spec, schema, gids))
+    return spec.finished(_union(out))
 
 
 class OverBudget(ValueError):

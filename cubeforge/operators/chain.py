@@ -8,7 +8,7 @@ from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
 from cubeforge.operators.kernel import piece_mapper
-from cubeforge.plans.chains import sort_plan
+from cubeforge.plans.chains import SortStep, sort_plan
 from cubeforge.plans.spec import CubeSpec
 
 _KERNEL_STATES = (T.LongType, T.DoubleType, T.BooleanType, T.IntegerType)
@@ -26,10 +26,10 @@ def kernel_serves(spec: CubeSpec, states: DataFrame) -> bool:
     return bool(spec.states()) and all(how != "hll" and isinstance(types[n], _KERNEL_STATES) for n, how in spec.states())
 
 
-def array_pieces(states: DataFrame, spec: CubeSpec, schema: T.StructType, dims, pinned, gids, *, cut=(), target=1 << 62, share=True, how="lex") -> DataFrame:
-    """Run the array kernel on every partition: groupings ``gids`` over ``dims``, all of which contain ``pinned``."""
+def array_pieces(states: DataFrame, spec: CubeSpec, schema: T.StructType, dims, pinned, gids, *, cut=(), target=1 << 62, share=True, how="lex", plan: list[SortStep] | None = None) -> DataFrame:
+    """Run the array kernel on every partition: groupings ``gids`` over ``dims``, all of which contain ``pinned``. plan: the sorts, if not the fewest."""
     wanted = [frozenset(spec.present(g)) for g in gids]
-    plan = sort_plan(tuple(dims), tuple(pinned), how, wanted)
+    plan = plan or sort_plan(tuple(dims), tuple(pinned), how, wanted)
     gid_of = {tuple(sorted(spec.present(g))): g for g in gids}
     mapper = piece_mapper(to_arrow_schema(schema), tuple(dims), spec.states(), plan, gid_of, spec.dims, tuple(cut), target, share)
     return states.mapInArrow(mapper, schema)

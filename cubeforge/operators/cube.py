@@ -37,8 +37,10 @@ def sql_cube(spark: SparkSession, text: str, spec: CubeSpec, method: str = "divi
 def coded_cube(df: DataFrame, spec: CubeSpec, method: str = "divide", **options) -> DataFrame:
     """The cube over integer codes of the dimensions, values restored at the end: for wide types."""
     coded, words = encode_dims(spec.project(df), spec.dims)
-    inner = CubeSpec([f"__c_{d}" for d in spec.dims], spec.aggs)
-    found = cube(coded, inner, method, **options)
+    names = [f"code_of_{d}" for d in spec.dims]
+    inner = CubeSpec(names, spec.aggs)
+    found = cube(coded.withColumnsRenamed({f"__c_{d}": n for d, n in zip(spec.dims, names, strict=True)}), inner, method, **options)
+    found = found.withColumnsRenamed({n: f"__c_{d}" for d, n in zip(spec.dims, names, strict=True)})
     return decode_dims(found, spec.dims, words).select(*spec.dims, "gid", *[a.name for a in spec.aggs])
 
 

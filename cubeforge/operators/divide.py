@@ -1,8 +1,9 @@
 """``divide_cube``: one large shuffle per dimension instead of one per grouping.
 
-A phase deals the rows out by one dimension and puts out the groupings that contain it; since every local grouping contains the
-dimension, a partition may hold many of its values. What remains has ALL for that dimension and is computed from the
-finest grouping, already merged, with the dimension dropped. As soon as that fits in one task, one task does the rest.
+A phase deals the rows out by one dimension and merges them to the finest grouping, which is stored as it lies, in one partition
+for each of the dimension's values. From that come the phase's groupings, which all contain the dimension, so no rows meet again; they go
+straight to whoever reads the cube, each computed once. What remains has ALL for that dimension and is computed from the stored
+finest grouping with the dimension dropped. As soon as that fits in one task, one task does the rest.
 Values of the dimension that are too frequent for a task go the same way on the other dimensions, with this one pinned.
 """
 
@@ -10,18 +11,20 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass, field
-from functools import reduce
+from functools import cached_property, reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cubeforge.operators.chain import layout, pieces
+from cubeforge.plans.sizes import budget_rows as rows_within
 from cubeforge.plans.sizes import expected_cube_rows
 from cubeforge.plans.spec import CubeSpec
 from cubeforge.plans.stats import Stats, choose_order, heavy_values, profile
-from cubeforge.sources.store import kept
+from cubeforge.sources.store import held, kept
 
-BUDGET_ROWS = 4_000_000
+TASK_BYTES = 512 << 20  # memory of a task's piece: 8 bytes a value, four copies alive at once
+OUTPUT_FACTOR = 64  # rows that one task may put out, over the rows that it may hold
 MAX_PARTS = 100_000
 
 
@@ -38,29 +41,60 @@ class Phase:
 
 @dataclass
 class Trace:
+    """What was planned, and the rows that were read, dealt out (written and read by a shuffle) and stored.
+
+    A stored finest grouping is written once and read twice: for the phase's groupings and for the next phase.
+    """
+
     phases: list[Phase] = field(default_factory=list)
-    rows_read: int = 0
-    rows_written: int = 0
+    moves: list[tuple[str, int]] = field(default_factory=list)
+
+    def moved(self, *kinds: str) -> int:
+        return sum(n for kind, n in self.moves if kind in kinds)
+
+    @property
+    def rows_read(self) -> int:
+        return self.moved("read", "deal", "reread")
+
+    @property
+    def rows_written(self) -> int:
+        return self.moved("deal", "write")
 
     @property
     def shuffles(self) -> int:
         return sum(p.parts > 1 for p in self.phases)
 
+    @property
+    def pieces(self) -> dict[int, int]:
+        """Pieces held in memory at a time, by free dimensions; a phase has at most as many as partitions or values."""
+        out: dict[int, int] = {}
+        for p in self.phases:
+            free = len(p.dims) - len(p.pinned)
+            out[free] = out.get(free, 0) + p.parts
+        return out
+
     def passes(self, rows: int) -> float:
-        """Relation-equivalents that the phases read and wrote, rows of one width."""
+        """Relation-equivalents that were read and written, rows of one width; the output is not counted."""
         return (self.rows_read + self.rows_written) / max(1, rows)
 
 
 @dataclass
 class CubeResult:
-    """The finest grouping and the rest, as two fragments of finished rows."""
+    """The cube's rows; the finest grouping and the rest also as fragments."""
 
-    finest: DataFrame
-    rest: DataFrame
+    whole: DataFrame
     trace: Trace
 
     def all(self) -> DataFrame:
-        return self.finest.unionByName(self.rest)
+        return self.whole
+
+    @cached_property
+    def finest(self) -> DataFrame:
+        return self.whole.where("gid = 0")
+
+    @cached_property
+    def rest(self) -> DataFrame:
+        return self.whole.where("gid <> 0")
 
 
 def bound_parts(rows: int, card: int, budget: int, buffers: int = MAX_PARTS, slack: float = 2.0) -> int:
@@ -77,8 +111,8 @@ def partition(states: DataFrame, keys, scheme: str, n: int) -> DataFrame:
     raise ValueError(f"unknown scheme {scheme}")
 
 
-def divide_cube(df: DataFrame, spec: CubeSpec, budget_rows: int = BUDGET_ROWS, order="card_desc", scheme: str = "value", n_parts: int | None = None, unfold: int | str = 1, kernel: str = "auto", share: bool = True, gids=None, max_output_rows: float | None = None, stats: Stats | None = None, skew: bool = True) -> CubeResult:
-    """The cube of ``df``. budget_rows: what fits in a task. gids: which groupings to put out, all by default.
+def divide_cube(df: DataFrame, spec: CubeSpec, budget_rows: int | None = None, order="card_desc", scheme: str = "value", n_parts: int | None = None, unfold: int | str = 1, kernel: str = "auto", share: bool = True, gids=None, max_output_rows: float | None = None, stats: Stats | None = None, skew: bool = True, task_bytes: int = TASK_BYTES) -> CubeResult:
+    """The cube of ``df``. budget_rows: what fits in a task, by default what ``task_bytes`` hold. gids: which groupings to put out, all by default.
 
     scheme "value": a piece per value of the dimension; "hash", "range": a piece per partition. unfold: dimensions dealt out in one
     shuffle, or "all_phases": one shuffle for all phases together. max_output_rows: refuse if the size model expects more.
@@ -89,70 +123,183 @@ def divide_cube(df: DataFrame, spec: CubeSpec, budget_rows: int = BUDGET_ROWS, o
     if max_output_rows is not None and (most := expected_cube_rows([stats.cards[d] for d in spec.dims], stats.rows)) > max_output_rows:
         raise ValueError(f"about {most:.3g} rows expected, {max_output_rows:.3g} allowed; name gids or raise the limit")
     states = spec.as_states(base)
-    schema = layout(spec, states)
-    trace = Trace()
     names = choose_order(stats, spec.dims, order)
-    options = {"kernel": kernel, "share": share}
-    if spec.k == 0 or stats.rows <= budget_rows:
-        trace.phases.append(Phase(spec.dims, (), "none", 1, tuple(sorted(wanted)), stats.rows))
-        rows = [_together(states, spec, schema, spec.dims, (), sorted(wanted), options)]
+    budget = budget_rows or rows_within(task_bytes, spec.k + len(spec.states()), 8, 4)
+    run = _Run(spec, layout(spec, states), stats, budget, scheme, n_parts, {"kernel": kernel, "share": share}, skew)
+    if run.fits(spec.dims, stats.rows):
+        run.trace.phases.append(Phase(spec.dims, (), "none", 1, tuple(sorted(wanted)), stats.rows))
+        run.trace.moves.append(("read", stats.rows))
+        rows = [run.together(states, spec.dims, (), sorted(wanted))]
     elif unfold == "all_phases":
-        rows = [_all_phases(states, spec, schema, names, wanted, n_parts or bound_parts(stats.rows * spec.k, MAX_PARTS, budget_rows), trace)]
+        rows = run.all_phases(states, names, wanted)
     else:
-        rows = _divide(states, spec, schema, list(names), (), wanted, stats.rows, stats, budget_rows, scheme, n_parts, int(unfold), options, skew, trace)
-    whole = reduce(lambda a, b: a.unionByName(b), rows)
-    return CubeResult(spec.finished(whole.where("gid = 0")), spec.finished(whole.where("gid <> 0")), trace)
-
-
-def _together(states, spec, schema, dims, pinned, gids, options) -> DataFrame:
-    """Small inputs: one task. Groups are merged map-side first."""
-    if spec.k == 0 or options["kernel"] == "native":
-        one = states.withColumn("gid", F.lit(0).cast("long")) if spec.k == 0 else None
-        return spec.merged(one, ["gid"]).select(*schema.names) if one is not None else pieces(states, spec, schema, dims, pinned, gids, kernel="native")
-    merged = spec.merged(states, dims)
-    return pieces(merged.coalesce(1), spec, schema, dims, pinned, gids, **options)
-
-
-def _divide(states, spec, schema, names, pinned, wanted, rows, stats, budget, scheme, n_parts, unfold, options, skew, trace) -> list[DataFrame]:
-    """Phases over ``names``; all groupings contain ``pinned``. Returns the fragments of states with gid."""
-    out: list[DataFrame] = []
-    while names:
-        if out and rows <= budget:  # the tail fits: no more shuffles
-            rest = [g for g in wanted if set(pinned) <= set(spec.present(g)) <= set(names) | set(pinned)]
-            trace.phases.append(Phase(tuple(names), pinned, "tail", 1, tuple(sorted(rest)), rows))
-            trace.rows_read += rows
-            return [*out, _together(states, spec, schema, [*pinned, *names], pinned, sorted(rest), options)]
-        level = names[: max(1, min(unfold, len(names)))]
-        dims = [*pinned, *names]
-        finest = spec.gid(dims)
-        first_out = None
-        for inner in _subsets(level):  # the largest first: the others are computed from its finest grouping
-            keep = [*inner, *[d for d in names if d not in level]]
-            gids = sorted(g for g in wanted | {finest} if set(spec.present(g)) >= {*pinned, *inner} and set(spec.present(g)) <= {*pinned, *keep} and (len(inner) == len(level) or g != finest))
-            source = states if len(inner) == len(level) else spec.merged(first_out, [*pinned, *keep])
-            found, phase = _phase(source, spec, schema, keep, tuple(pinned), tuple(inner), gids, rows, stats, budget, scheme, n_parts, options, skew, wanted, trace)
-            phase.rows_in = rows
-            trace.rows_read += rows
-            if len(inner) == len(level):
-                found = [kept(f, "phase") for f in found]
-                first_out = reduce(lambda a, b: a.unionByName(b), [f.where(F.col("gid") == finest) for f in found])
-            out += [f if finest in wanted or len(inner) < len(level) else f.where(F.col("gid") != finest) for f in found]
-        names = names[len(level) :]
-        states = spec.merged(first_out, [*pinned, *names])
-        if names:
-            states = kept(states, "finest")
-            rows = states.count()
-            trace.rows_written += rows
-    last = spec.gid(pinned)  # no dimension left to divide on: one plain aggregate
-    if last in wanted:
-        keys = list(pinned)
-        done = spec.merged(states.withColumn("gid", F.lit(last).cast("long")), [*keys, "gid"])
-        out.append(spec.with_gid(done, last, _types(schema)))
-    return out
-
-
-def _types(schema) -> dict[str, str]:
-    return {f.name: f.dataType.simpleString() for f in schema.fields}
+        rows = run.divide(states, list(names), [], wanted, stats.rows, int(unfold))
+    return CubeResult(spec.finished(reduce(lambda a, b: a.unionByName(b), rows)), run.trace)
+
+
+@dataclass
+class _Run:
+    spec: CubeSpec
+    schema: object
+    stats: Stats
+    budget: int
+    scheme: str
+    n_parts: int | None
+    options: dict
+    skew: bool
+    trace: Trace = field(default_factory=Trace)
+
+    def fits(self, dims, rows: int) -> bool:
+        """Do the rows fit in one task, and what they make too? Rows of equal dimensions are merged before they meet there."""
+        cards = [self.stats.cards[d] for d in dims]
+        return not dims or (rows <= self.budget and expected_cube_rows(cards, rows) <= OUTPUT_FACTOR * self.budget)
+
+    def bound(self, dims, rows: int) -> int:
+        """At most so many rows are left over these dimensions; cardinalities are estimates within a few hundredths."""
+        return min(rows, math.ceil(1.1 * math.prod(self.stats.cards[d] for d in dims)))
+
+    def together(self, states: DataFrame, dims, pinned, gids) -> DataFrame:
+        """Small inputs: one task. Groups are merged map-side first."""
+        spec, schema = self.spec, self.schema
+        if spec.k == 0:
+            return spec.merged(states.withColumn("gid", F.lit(0).cast("long")), ["gid"]).select(*schema.names)
+        if self.options["kernel"] == "native":
+            return pieces(states, spec, schema, dims, pinned, gids, kernel="native")
+        return pieces(spec.merged(states, list(dims)).coalesce(1), spec, schema, dims, pinned, gids, **self.options)
+
+    def containing(self, wanted, least, most) -> list[int]:
+        return sorted(g for g in wanted if set(least) <= set(self.spec.present(g)) <= set(most))
+
+    def divide(self, states: DataFrame, names: list[str], pinned: list[str], wanted, rows: int, unfold: int) -> list[DataFrame]:
+        """Fragments of states with gid: the wanted groupings over pinned + names that contain ``pinned``."""
+        spec, out = self.spec, []
+        while names:
+            dims = [*pinned, *names]
+            gids = self.containing(wanted, pinned, dims)
+            if not gids:
+                return out
+            if self.fits(names, min(rows, self.bound(dims, rows))):
+                self.trace.phases.append(Phase(tuple(dims), tuple(pinned), "tail", 1, tuple(gids), rows))
+                self.trace.moves.append(("read", rows))
+                return [*out, self.together(states, dims, tuple(pinned), gids)]
+            level = names[: max(1, min(unfold, len(names)))]
+            later = names[len(level) :]
+            finest = None
+            for inner in _subsets(level):  # the largest first: the others are computed from its finest grouping
+                keep = [*inner, *later]
+                own = self.containing(wanted, [*pinned, *inner], [*pinned, *keep])
+                if finest is None:
+                    more = len(gids) > len(own)  # groupings are left for which the finest one is needed
+                    found, finest, rows = self.phase(states, names, pinned, inner, own, rows, more)
+                    if not more:
+                        return out + found
+                else:
+                    source = finest.drop(*[d for d in level if d not in inner])
+                    found, _, _ = self.phase(source, keep, pinned, inner, own, self.bound([*pinned, *keep], rows), False)
+                out += found
+            names, states = later, finest.drop(*level)
+            rows = self.bound([*pinned, *names], rows) if names else rows
+        last = spec.gid(pinned)  # no dimension left to divide on: one plain aggregate
+        if last in wanted:
+            done = spec.merged(states.withColumn("gid", F.lit(last).cast("long")), [*pinned, "gid"])
+            out.append(spec.with_gid(done, last, self.types))
+        return out
+
+    @cached_property
+    def types(self) -> dict[str, str]:
+        return {f.name: f.dataType.simpleString() for f in self.schema.fields}
+
+    def phase(self, states: DataFrame, names: list[str], pinned: list[str], inner: list[str], gids: list[int], rows: int, store: bool) -> tuple[list[DataFrame], DataFrame | None, int]:
+        """Groupings ``gids`` over pinned + names, all of which contain pinned + inner, by one shuffle on pinned + inner.
+
+        store: also the finest grouping, merged and stored, and its rows.
+        """
+        spec, trace, keys, dims = self.spec, self.trace, [*pinned, *inner], [*pinned, *names]
+        n = self.n_parts or bound_parts(rows, math.prod(self.stats.cards[d] for d in keys), self.budget)
+        phase = Phase(tuple(dims), tuple(keys), self.scheme, n, tuple(gids), rows)
+        trace.phases.append(phase)
+        trace.moves += [("read", rows), ("deal", rows)]
+        if len(names) == len(inner):  # nothing else to group by: one row per value, merged map-side
+            whole = spec.merged(states, keys)
+            whole, rows = self.stored(whole) if store else (whole, rows)
+            return [spec.with_gid(whole, g, self.types) for g in gids], whole, rows
+        out, hot = [], None
+        if self.skew and rows > self.budget and (heavy := heavy_values(states, keys, self.budget)) is not None:
+            heavy = kept(heavy, "heavy")  # at most rows / budget values
+            phase.heavy = heavy.count()
+            on = reduce(lambda a, b: a & b, [F.col(d).eqNullSafe(F.col(f"__{d}")) for d in keys])
+            marked = F.broadcast(heavy.select(*[F.col(d).alias(f"__{d}") for d in keys]))
+            hot, n_hot = self.stored(spec.merged(states.join(marked, on, "left_semi"), dims))
+            states = states.join(marked, on, "left_anti")
+            out += self.divide(hot, [d for d in names if d not in inner], keys, set(gids), n_hot, 1)
+        dealt = partition(states, keys, self.scheme, n)
+        finest = None
+        if store:
+            dealt, rows = self.stored(spec.merged(dealt, dims))
+            finest, rows = (dealt.unionByName(hot), rows + n_hot) if hot is not None else (dealt, rows)
+        if gids:
+            native = self.options["kernel"] == "native"
+            target = 1 if self.scheme == "value" and rows // max(1, self.stats.cards[keys[-1]]) > 1000 else min(self.budget, 1 << 16)
+            extra = {} if native else {"cut": tuple(keys), "target": target if self.scheme == "value" else self.budget, "share": self.options["share"]}
+            source = dealt if native else dealt.sortWithinPartitions(*keys)
+            out.append(pieces(source, spec, self.schema, dims, tuple(keys), gids, kernel=self.options["kernel"], **extra))
+        return out, finest, rows
+
+    def stored(self, states: DataFrame) -> tuple[DataFrame, int]:
+        states, rows = held(states)
+        self.trace.moves += [("write", rows), ("reread", rows)]
+        return states, rows
+
+    def all_phases(self, states: DataFrame, names, wanted) -> list[DataFrame]:
+        """Every row once per phase, tagged, in a single shuffle; no driver round trip, no profit from a smaller finest grouping.
+
+        A phase whose dimension has fewer values than there are partitions would crowd a few tasks, and so would a value of more rows
+        than a task holds. Their groupings are aggregated on all their dimensions at once, merged map-side.
+        """
+        spec, k = self.spec, self.spec.k
+        at = {d: i for i, d in enumerate(names)}
+        n = self.n_parts or bound_parts(self.stats.rows * k, MAX_PARTS, self.budget)
+        own = [sorted(g for g in wanted if min((at[d] for d in spec.present(g)), default=k) == j) for j in range(k + 1)]
+        dealt = [j for j in range(k) if own[j] and self.stats.cards[names[j]] >= 2 * n]
+        plain = [g for j in range(k + 1) if j not in dealt for g in own[j]]
+        crowded = {}
+        if self.skew:
+            for j in dealt:
+                if (heavy := heavy_values(states, [names[j]], self.budget)) is not None:
+                    crowded[j] = kept(heavy.select(F.col(names[j]).alias("__value"), F.lit(True).alias("__hot")), "heavy")
+        self.trace.phases.append(Phase(tuple(names), (), "all_phases", n, tuple(sorted(wanted)), self.stats.rows, len(crowded)))
+        self.trace.moves += [("read", self.stats.rows), ("deal", self.stats.rows * len(dealt))]
+        out = [self._aggregated(states, plain)] if plain else []
+        for j, heavy in crowded.items():
+            rows = states.join(F.broadcast(heavy), F.col(names[j]).eqNullSafe(F.col("__value")), "left_semi")
+            out.append(self._aggregated(rows, own[j]))
+        if not dealt:
+            return out
+        hot = states
+        for j, heavy in crowded.items():
+            marks = F.broadcast(heavy.select(F.col("__value").alias(f"__value{j}"), F.col("__hot").alias(f"__hot{j}")))
+            hot = hot.join(marks, F.col(names[j]).eqNullSafe(F.col(f"__value{j}")), "left")
+        phase = F.col("__phase")
+        takes_part = [F.when(F.col(f"__hot{j}").isNull(), F.lit(j)) if j in crowded else F.lit(j) for j in dealt]
+        tagged = hot.select("*", F.explode(F.array_compact(F.array(*takes_part))).alias("__phase"))
+        blank = [F.when(phase <= at[d], F.col(d)).alias(d) for d in spec.dims]
+        state_names = [s for s, _ in spec.states()]
+        slot = F.xxhash64(phase, *[F.when(phase == j, F.col(names[j])) for j in dealt])
+        rows = tagged.select(*blank, phase, slot.alias("__slot"), *state_names).repartition(n, "__phase", "__slot")
+        by_phase = [F.when(phase == j, F.array(*[F.lit(g).cast("long") for g in own[j]])) for j in dealt]
+        copies = rows.select("*", F.explode(F.coalesce(*by_phase)).alias("gid"))
+        flat = copies.select(*self._masked(), F.col("gid"), phase, "__slot", *state_names)
+        return [*out, spec.merged(flat, ["__phase", "__slot", *spec.dims, "gid"]).select(*self.schema.names)]
+
+    def _masked(self) -> list:
+        gid, k = F.col("gid"), self.spec.k
+        return [F.when(gid.bitwiseAND(F.lit(1 << (k - 1 - i))) == 0, F.col(d)).alias(d) for i, d in enumerate(self.spec.dims)]
+
+    def _aggregated(self, states: DataFrame, gids: list[int]) -> DataFrame:
+        """Groupings by one aggregate over all dimensions, merged map-side."""
+        copies = states.select("*", F.explode(F.array(*[F.lit(g).cast("long") for g in gids])).alias("gid"))
+        flat = copies.select(*self._masked(), F.col("gid"), *[s for s, _ in self.spec.states()])
+        return self.spec.merged(flat, [*self.spec.dims, "gid"]).select(*self.schema.names)
 
 
 def _subsets(level: list[str]) -> list[list[str]]:
@@ -160,52 +307,3 @@ def _subsets(level: list[str]) -> list[list[str]]:
     n = len(level)
     masks = sorted(range(1, 1 << n), key=lambda m: -m.bit_count())
     return [[d for i, d in enumerate(level) if m >> i & 1] for m in masks]
-
-
-def _phase(states, spec, schema, names, pinned, inner, gids, rows, stats, budget, scheme, n_parts, options, skew, wanted, trace) -> tuple[list[DataFrame], Phase]:
-    """Groupings ``gids`` over pinned + names, all of which contain pinned + inner, by one shuffle on pinned + inner."""
-    keys = [*pinned, *inner]
-    card = math.prod(stats.cards[d] for d in keys)
-    n = n_parts or bound_parts(rows, card, budget)
-    phase = Phase((*pinned, *names), keys and tuple(keys), scheme, n, tuple(gids), rows)
-    trace.phases.append(phase)
-    if len(names) == len(inner):  # nothing else to group by: one row per value, merged map-side
-        whole = spec.merged(states.withColumn("gid", F.lit(spec.gid(keys)).cast("long")), [*keys, "gid"])
-        return [spec.with_gid(whole, spec.gid(keys), _types(schema))], phase
-    out = []
-    if skew and len(inner) == 1 and len(names) > 1 and (heavy := heavy_values(states, keys, budget)) is not None:
-        phase.heavy = heavy.count()
-        on = reduce(lambda a, b: a & b, [F.col(d).eqNullSafe(F.col(f"__{d}")) for d in keys])
-        marked = F.broadcast(heavy.select(*[F.col(d).alias(f"__{d}") for d in keys]))  # at most rows / budget of them
-        out += _divide(states.join(marked, on, "left_semi"), spec, schema, [d for d in names if d not in inner], tuple(keys), set(gids), rows, stats, budget, scheme, n_parts, 1, options, skew, trace)
-        states = states.join(marked, on, "left_anti")
-    dealt = partition(states, keys, scheme, n)
-    extra = {}
-    if options["kernel"] != "native":
-        extra = {"cut": tuple(keys), "target": 1 if scheme == "value" and rows // max(1, card) > 1000 else min(budget, 1 << 16)}
-        if scheme != "value":
-            extra["target"] = budget
-        dealt = dealt.sortWithinPartitions(*keys)
-    found = pieces(dealt, spec, schema, [*pinned, *names], tuple(keys), gids, **options, **extra) if options["kernel"] != "native" else pieces(dealt, spec, schema, [*pinned, *names], tuple(keys), gids, kernel="native")
-    return [*out, found], phase
-
-
-def _all_phases(states, spec, schema, names, wanted, n, trace) -> DataFrame:
-    """Every row once per phase, tagged, in a single shuffle; no driver round trip, no profit from a smaller finest grouping."""
-    phase = F.col("__phase")
-    tagged = states.select("*", F.explode(F.sequence(F.lit(0), F.lit(len(names)))).alias("__phase"))
-    at = {d: i for i, d in enumerate(names)}
-    blank = [F.when(phase <= at[d], F.col(d)).alias(d) for d in spec.dims]
-    state_names = [s for s, _ in spec.states()]
-    slot = F.xxhash64(*[F.when(phase == at[d], F.col(d)) for d in names], F.when(phase == len(names), F.lit(0)))
-    dealt = tagged.select(*blank, phase, slot.alias("__slot"), *state_names).repartition(n, "__phase", "__slot")
-    by_phase = []
-    for j in range(len(names) + 1):
-        own = sorted(g for g in wanted if (min((at[d] for d in spec.present(g)), default=len(names))) == j)
-        by_phase.append(F.when(phase == j, F.array(*[F.lit(g).cast("long") for g in own]).cast("array<bigint>")))
-    copies = dealt.select("*", F.explode(F.coalesce(*by_phase)).alias("gid"))
-    gid = F.col("gid")
-    keys = [F.when(gid.bitwiseAND(F.lit(1 << (spec.k - 1 - i))) == 0, F.col(d)).alias(d) for i, d in enumerate(spec.dims)]
-    flat = copies.select(*keys, gid, phase, "__slot", *state_names)
-    trace.phases.append(Phase(tuple(names), (), "all_phases", n, tuple(sorted(wanted))))
-    return spec.merged(flat, ["__phase", "__slot", *spec.dims, "gid"]).select(*schema.names)

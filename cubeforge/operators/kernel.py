@@ -2,15 +2,15 @@
 
 Dimensions become dense integer codes (0: NULL), so a sort order is one packed 64-bit key wherever its cards allow. Rows with
 equal dimensions are combined first. Each step sorts by one order and reduces runs of equal prefixes: the finest grouping
-from the rows, each coarser one from the finer one's groups. With sharing, rows stay as the step before left them and are
-sorted only inside the runs of the prefix that both orders share.
+from the rows, each coarser one from the finer one's groups. With sharing, rows stay as the step before left them; only those in
+runs of two or more of the prefix that both orders share are sorted, by the other dimensions, and the prefix is not read again.
 """
 
 from __future__ import annotations
 
 import time
 from collections.abc import Callable, Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -28,9 +28,9 @@ class Counters:
     sorts: int = 0
     positions: int = 0
     skipped: int = 0
+    moved: int = 0  # rows that were sorted, over all steps
     out_rows: int = 0
     cpu_s: float = 0.0
-    by_step: list = field(default_factory=list)
 
 
 def _reduce(state: State, starts: np.ndarray) -> State:
@@ -91,26 +91,39 @@ def scan(steps: list[SortStep], codes: dict[str, np.ndarray], cards: dict[str, i
         codes, states = combine_equal(codes, cards, states)
     n = len(states[0][1])
     c.combined += n
-    at, diff_before = np.arange(n), np.zeros(0, np.int8)
+    at, diff_before, cols = np.arange(n), np.zeros(0, np.int8), {}
     for step in steps:
         order, shared = step.order, step.shared if share else 0
         c.sorts += 1
         c.positions += len(order)
         c.skipped += shared
-        if shared:
+        rest = order[shared:]
+        if shared:  # rows keep their places but inside runs of the shared prefix, whose columns stay as they are
             run = np.zeros(n, np.int64)
             run[1:] = np.cumsum(diff_before < shared)
-            rest = [codes[d] for d in order[shared:]]
-            back = np.empty(n, np.int64)
-            back[at] = run
-            at = _sorted([back, *rest], [int(run[-1]) + 1 if n else 1, *[cards[d] for d in order[shared:]]], at)
+            alone = np.ones(n, bool)
+            alone[1:] &= run[1:] != run[:-1]
+            alone[:-1] &= run[1:] != run[:-1]
+            moves = np.flatnonzero(~alone)
+            if len(moves):
+                run = run[moves]
+                key = [run, *[codes[d][at[moves]] for d in rest]]
+                at = at.copy()
+                at[moves] = at[moves][_sorted(key, [int(run[-1]) + 1, *[cards[d] for d in rest]], np.arange(len(moves)))]
+            c.moved += len(moves)
+            cols = {d: cols[d] for d in order[:shared]}
+            first = np.where(diff_before < shared, diff_before, np.int8(len(order)))
         else:
             at = _sorted([codes[d] for d in order], [cards[d] for d in order], np.arange(n))
-        first = np.full(max(0, n - 1), len(order), np.int8)
-        cols = {}
-        for j in range(len(order) - 1, -1, -1):
+            c.moved += n
+            cols = {}
+            first = np.full(max(0, n - 1), len(order), np.int8)
+        for j in range(len(order) - 1, shared - 1, -1):
             cols[order[j]] = col = codes[order[j]][at]
-            first[col[1:] != col[:-1]] = j
+            if shared:
+                first[(col[1:] != col[:-1]) & (first >= shared)] = j
+            else:
+                first[col[1:] != col[:-1]] = j
         diff_before = first
         finer = [(h, v[at], None if ok is None else ok[at]) for h, v, ok in states]
         begin = np.zeros(1, np.int64)
@@ -176,28 +189,41 @@ def piece_mapper(schema: pa.Schema, dims: tuple[str, ...], states: list[tuple[st
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
         rows = 0
+        before: pa.RecordBatch | None = None  # the last row seen
         for b in batches:
-            if not b.num_rows:
+            n = b.num_rows
+            if not n:
                 continue
-            held.append(b)
-            rows += b.num_rows
-            if not cut or rows < target:
+            if not cut:
+                held.append(b)
+                rows += n
                 continue
-            data = pa.Table.from_batches(held)
-            changed = np.zeros(data.num_rows, bool)
-            for d in cut:
-                col = data.column(d)
-                code = np.asarray(pa.concat_arrays(col.chunks).dictionary_encode().indices.fill_null(-1))
-                changed[1:] |= code[1:] != code[:-1]
-            ends = np.flatnonzero(changed)
-            begin = 0
-            for end in ends.tolist():
-                if end - begin >= target or end == ends[-1]:
-                    yield from emit(data.slice(begin, end - begin))
-                    begin = end
-            held = data.slice(begin).combine_chunks().to_batches()
-            rows = sum(x.num_rows for x in held)
+            ends = changes(before, b, cut)
+            before, start = b.slice(n - 1), 0
+            while True:
+                i = int(np.searchsorted(ends, max(start + 1 - bool(rows), start + target - rows)))
+                if i >= len(ends):
+                    break
+                end = int(ends[i])
+                held.append(b.slice(start, end - start))
+                yield from emit(pa.Table.from_batches(held))
+                held, rows, start = [], 0, end
+            held.append(b.slice(start))
+            rows += n - start
         if rows:
             yield from emit(pa.Table.from_batches(held))
 
     return run
+
+
+def changes(before: pa.RecordBatch | None, b: pa.RecordBatch, names: tuple[str, ...]) -> np.ndarray:
+    """Rows of ``b`` that differ from the row above them, which for the first is ``before``; NULL and NaN equal themselves."""
+    changed = np.zeros(b.num_rows, bool)
+    for d in names:
+        col = b.column(d)
+        if before is not None:
+            col = pa.concat_arrays([before.column(d), col])
+        code = np.asarray(col.dictionary_encode().indices.fill_null(-1))
+        new = code[1:] != code[:-1]
+        changed[b.num_rows - len(new) :] |= new
+    return np.flatnonzero(changed)

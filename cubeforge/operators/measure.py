@@ -1,29 +1,79 @@
-"""CPU, sort work and estimated I/O of the array kernel over one piece."""
+"""CPU, sort work and estimated I/O of the array kernel, measured inside tasks."""
 
 from __future__ import annotations
 
-import numpy as np
-from pyspark.sql import DataFrame
+import time
+from collections.abc import Iterator
+from itertools import product
+
+import pandas as pd
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from cubeforge.operators.kernel import Counters, load, scan
 from cubeforge.plans.chains import sort_plan
 from cubeforge.plans.iomodel import cpu_share, io_seconds
 
-PIECE_ROWS = 1_000_000
+COST = "k long, card long, share boolean, t long, sorts long, positions long, skipped long, moved long, cube_rows long, cpu_s double, wall_s double, io_s double, cpu_share double"
+
+
+def _cost(data: pa.Table, dims: tuple[str, ...], card: int, share: bool, how: str = "lex", value_bytes: int = 4, rate: float = 1.5e6, repeat: int = 1) -> tuple:
+    """One row of ``COST`` for the cube of a sum over ``m``: the least CPU of ``repeat`` runs; I/O of input and output at ``rate``."""
+    best = None
+    for _ in range(repeat):
+        codes, cards, _, states = load(data, dims, [("m", "sum")])
+        counters, began = Counters(), time.perf_counter()
+        for _ in scan(sort_plan(dims, how=how), codes, cards, states, share, counters):
+            pass
+        wall = time.perf_counter() - began
+        if best is None or counters.cpu_s < best[0].cpu_s:
+            best = counters, wall
+    c, wall = best
+    io = io_seconds((c.rows + c.out_rows) * (len(dims) + 1) * value_bytes, rate)
+    return len(dims), card, share, c.rows, c.sorts, c.positions, c.skipped, c.moved, c.out_rows, c.cpu_s, wall, io, cpu_share(c.cpu_s, io)
+
+
+def kernel_cost(df: DataFrame, dims, shares=(True, False), card: int = 0, how: str = "lex") -> DataFrame:
+    """``COST`` rows for ``df`` as one piece: its rows meet in one task, as a piece's do, none come to the driver."""
+    dims = tuple(dims)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pd.DataFrame]:
+        held = [b for b in batches if b.num_rows]
+        if held:
+            data = pa.Table.from_batches(held)
+            rows = [_cost(data, dims, card, share, how) for share in shares]
+            yield pa.RecordBatch.from_pandas(pd.DataFrame(rows, columns=[f.split()[0] for f in COST.split(", ")]), preserve_index=False)
+
+    return df.select(*dims, "m").coalesce(1).mapInArrow(run, COST)
+
+
+def kernel_series(spark: SparkSession, sizes, ks, cards, shares=(True,), repeat: int = 1) -> DataFrame:
+    """``COST`` rows over a grid of rows, dimensions and cardinalities: uniform inputs, made and measured in a task each."""
+    grid = [(int(t), int(k), int(c), bool(x)) for t, k, c, x in product(sizes, ks, cards, shares)]
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        import numpy as np
+
+        for f in frames:
+            for t, k, card, share in f.itertuples(index=False):
+                draw = np.random.default_rng(t * 31 + k * 7 + card)
+                dims = tuple(f"d{i + 1}" for i in range(k))
+                data = pa.table({**{d: draw.integers(1, card + 1, t) for d in dims}, "m": draw.integers(0, 1000, t)})
+                yield pd.DataFrame([_cost(data, dims, card, share, repeat=repeat)], columns=[x.split()[0] for x in COST.split(", ")])
+
+    cells = spark.createDataFrame(grid, "t long, k long, card long, share boolean")
+    return cells.repartition(len(grid), F.col("t"), "k", "card", "share").mapInPandas(run, COST)
+
 
+def exponents(series: DataFrame, by=("k", "card")) -> DataFrame:
+    """The exponent of CPU seconds in the rows: least squares on logarithms, per ``by``."""
+    x, y = F.log("t"), F.log(F.greatest("cpu_s", F.lit(1e-6)))
+    return series.groupBy(*by).agg(F.regr_slope(y, x).alias("exponent"), F.count("*").alias("points"))
 
-def kernel_cost(df: DataFrame, dims, share: bool, how: str = "lex", value_bytes: int = 4, rate: float = 1.5e6) -> tuple:
-    """(k, share, rows, sorts, positions, skipped, cube rows, CPU s, I/O s at ``rate``, CPU share) of a sum over ``m``.
 
-    A measurement of one task's piece: at most ``PIECE_ROWS`` rows come to the driver, larger inputs are refused.
-    """
-    data = df.select(*dims, "m").limit(PIECE_ROWS + 1).toArrow()
-    if data.num_rows > PIECE_ROWS:
-        raise ValueError(f"a piece has at most {PIECE_ROWS} rows")
-    codes, cards, _, states = load(data, tuple(dims), [("m", "sum")])
-    counters = Counters()
-    for _ in scan(sort_plan(tuple(dims), how=how), codes, cards, states, share, counters):
-        pass
-    width = (len(dims) + 1) * value_bytes
-    io = io_seconds((counters.rows + counters.out_rows) * width, rate)
-    return len(dims), share, counters.rows, counters.sorts, counters.positions, counters.skipped, counters.out_rows, float(np.round(counters.cpu_s, 4)), io, cpu_share(counters.cpu_s, io)
+def sharing_ratio(series: DataFrame) -> DataFrame:
+    """CPU seconds and sorted rows with sharing over those without."""
+    cpu = lambda on: F.max(F.when(F.col("share") == F.lit(on), F.col("cpu_s")))
+    moved = lambda on: F.max(F.when(F.col("share") == F.lit(on), F.col("moved")))
+    return series.groupBy("t", "k", "card").agg((cpu(True) / cpu(False)).alias("cpu_ratio"), (moved(True) / moved(False)).alias("sorted_ratio"))

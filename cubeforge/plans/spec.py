@@ -101,8 +101,10 @@ class CubeSpec:
         object.__setattr__(self, "where", where)
         object.__setattr__(self, "order", tuple(order) if order else None)
         names = [*self.dims, "gid", *[a.name for a in self.aggs]]
-        if len(set(names)) != len(names):
+        if len({n.lower() for n in names}) != len(names):
             raise ValueError(f"names clash: {names}")
+        if own := [n for n in names if n.startswith("__")]:
+            raise ValueError(f"names that begin with two underscores are the engine's own: {own}")
         if len(self.dims) > 20:
             raise ValueError("more than 20 dimensions")
 

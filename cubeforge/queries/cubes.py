@@ -94,13 +94,14 @@ def register(r) -> None:
     r.add("cube_chunked_array", _by(STAR, "chunked", chunk=4), cube_sql(STAR, SUM_SQL))
     r.add("cube_expand", _by(FOUR, "expand"), full)
     r.add("measure_cuboid_rows", lambda spark, d: measure_rows(sales_cube(spark, d)), f"select gid, count(*)::bigint as n_rows from ({cube_sql(SALES, SUM_SQL)}) group by gid")
+    r.add("model_error", _model_error)
+    r.add("measure_cube_ratio", _cube_ratio_measured, _RATIO_MEASURED)
     r.add("model_vs_actual", _model_vs_actual, "select cast(31 as bigint) as n_cuboids, true as within_3_percent")
     r.add("w_four_dims", _divide(FOUR, budget_rows=30_000, order="given"), full)
     r.add("w_uniform7", *_digested(uniform(7, 100), ["int"] * 7, budget_rows=30_000))
     for card, k in product((16, 64, 1024, 4096), (1, 3, 5, 7, 9)):
         r.add(f"w_cards_k{k}_c{card}", *_digested(uniform(k, card), ["int"] * k))
-    r.add("w_bench9", *_digested(bench9(10), ["int", "int", "int", "date", "date", "date", "int", "bool", "text"]))
-    r.add("w_bench9_whole", *_digested(bench9(), ["int", "int", "int", "date", "date", "date", "int", "bool", "text"]))  # w_bench9 and its SQL hold a tenth of the orders
+    r.add("w_bench9", *_digested(bench9(), ["int", "int", "int", "date", "date", "date", "int", "bool", "text"]))
     r.add("w_bench5", *_digested(BENCH5, ["int", "int", "date", "int", "bool"]))
     r.add("w_five_dims", *_digested(FIVE, ["int", "int", "date", "int", "text"]))
     weather = ["int", "int", "bool", "int", "int", "text", "int", "int", "int"]
@@ -149,3 +150,37 @@ def _model_vs_actual(spark, d):
     return both.agg(F.count("*").alias("n_cuboids"), F.bool_and(close).alias("within_3_percent"))
 
 
+def _estimated(spark, d):
+    """Estimated and actual rows of each cuboid over uniform dimensions."""
+    from cubeforge.plans.sizes import expected_rows
+
+    relation = uniform(5, 100)
+    base = relation(spark, d).select(*relation.dims, "m")
+    stats = profile(base, relation.dims, exact=True)
+    spec = _spec(relation)
+    actual = measure_rows(divide_cube(base, spec, budget_rows=20_000).all())
+    rows = [(g, float(expected_rows([stats.cards[c] for c in spec.present(g)], stats.rows))) for g in range(1 << spec.k)]
+    return actual.join(F.broadcast(spark.createDataFrame(rows, "gid long, expected double")), "gid")
+
+
+def _model_error(spark, d):
+    """By number of dimensions: estimated and actual rows and the relative error of the size model."""
+    found = _estimated(spark, d).withColumn("dims", F.lit(5) - F.bit_count("gid"))
+    both = found.groupBy("dims").agg(F.sum("expected").alias("expected"), F.sum("n_rows").alias("actual"))
+    return both.withColumn("error", F.abs(F.col("expected") - F.col("actual")) / F.col("actual"))
+
+
+def _cube_ratio_measured(spark, d):
+    """Rows of the cube over rows of the relation, measured for k uniform dimensions of card 16."""
+    out = None
+    for k in (1, 2, 3, 4):
+        relation = uniform(k, 16)
+        rows = measure_rows(divide_cube(relation(spark, d), _spec(relation), budget_rows=20_000).all())
+        one = rows.agg(F.lit(k).cast("long").alias("k"), F.sum("n_rows").alias("cube_rows"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_RATIO_MEASURED = " union all ".join(
+    f"select cast({k} as bigint) as k, cast(count(*) as bigint) as cube_rows from ({cube_sql(uniform(k, 16), SUM_SQL)})" for k in (1, 2, 3, 4)
+)

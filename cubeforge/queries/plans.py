@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import functions as F
 
 from cubeforge.functions.tabled import register_udtfs
-from cubeforge.operators.measure import kernel_cost
+from cubeforge.operators.measure import exponents, kernel_cost, kernel_series, sharing_ratio
 from cubeforge.plans import iomodel
 from cubeforge.plans.chains import chain_cover, chain_order, sort_plan
 from cubeforge.plans.lattice import Lattice, edges_df, lattice_df
@@ -60,7 +60,12 @@ def register(r) -> None:
     r.add("sparsity_stats", _sparsity, "select count(*)::bigint as n_rows, count(distinct l_partkey)::bigint as parts, count(distinct l_suppkey)::bigint as supps, count(*) < count(distinct l_partkey) * count(distinct l_suppkey) as sparse from lineitem")
     r.add("sharing_counters", _sharing, _values([(6, 20, 82, 19), (7, 35, 169, 42), (8, 70, 373, 118), (9, 126, 760, 249)], "k, sorts, positions, shared"))
     r.add("kernel_cost_sharing", _kernel_cost)
-    r.add("kernel_cost_growth", _kernel_growth)
+    r.add("kernel_cost_growth", lambda spark, d: exponents(_series(spark, (10_000, 30_000, 100_000), (1, 3, 5))))
+    r.add("w_cost_series", lambda spark, d: _series(spark, (10_000, 100_000), (1, 3, 5, 7)))
+    r.add("w_sharing_ratio", lambda spark, d: sharing_ratio(_series(spark, (100_000,), (3, 5, 7), shares=(True, False), repeat=3)))
+    r.add("w_piece_seconds", _piece_seconds)
+    r.add("model_io_passes", _io_passes, _IO_PASSES)
+    r.add("model_io_series", _io_series)
     r.add("ud_udtf_chains", _udtf_chains, _values([(chain, order) for _, chain, order in chains], "chain, sort_order"))
     r.add("ud_udtf_lattice", _udtf_lattice, "select range as gid, cast(5 - bit_count(range) as bigint) as width from range(32)")
     r.add("ud_pandas_scalar_expected_rows", _pandas_scalar, _CUBOID_ROWS_SQL)
@@ -153,20 +158,47 @@ def _sharing(spark, d):
 
 
 def _kernel_cost(spark, d):
-    """CPU of the array kernel with and without sharing, over one task's worth of uniform rows."""
-    rows = [kernel_cost(uniform(k, 64)(spark, d), uniform(k, 64).dims, share) for k in (3, 5, 7) for share in (True, False)]
-    return spark.createDataFrame(rows, "k long, share boolean, t long, sorts long, positions long, skipped long, cube_rows long, cpu_s double, io_s double, cpu_share double")
+    """Cost of the array kernel with and without sharing, over the whole input as one piece."""
+    from functools import reduce
 
+    rows = [kernel_cost(uniform(k, 64)(spark, d), uniform(k, 64).dims, card=64) for k in (3, 5)]
+    return reduce(lambda a, b: a.unionByName(b), rows)
 
-def _kernel_growth(spark, d):
-    """CPU of the array kernel at 10^4 and 10^5 rows, k = 3, 5: the exponent of its growth."""
-    from cubeforge.sources.tables import uniform_range
 
-    out = []
-    for k in (3, 5):
-        got = [kernel_cost(uniform_range(spark, n, k, 64), [f"d{i + 1}" for i in range(k)], True) for n in (10_000, 100_000)]
-        out.append((k, round(iomodel.loglog_slope([10_000, 100_000], [max(1e-3, g[7]) for g in got]), 3)))
-    return spark.createDataFrame(out, "k long, exponent double")
+def _series(spark, sizes, ks, cards=(16, 64, 1024, 4096), **options):
+    return kernel_series(spark, sizes, ks, cards, **options)
+
+
+def _piece_seconds(spark, d):
+    """CPU of pieces of 3 to 6 free dimensions as the published example has them, at 20,000 rows, and what its census costs with that."""
+    census = spark.createDataFrame(sorted(iomodel.piece_census(CARDS, ROWS, MEMORY).items()), "k long, pieces long")
+    cost = kernel_series(spark, (20_000,), (3, 4, 5, 6), (100,), repeat=2).select("k", "t", "cube_rows", "cpu_s")
+    return census.join(F.broadcast(cost), "k").withColumn("total_s", F.col("pieces") * F.col("cpu_s"))
+
+
+def _io_passes(spark, d):
+    """Passes of the three methods on the published example, in tenths."""
+    got = {"divide": iomodel.io_divide(CARDS, ROWS, MEMORY), "matched": iomodel.io_matched(7), "staged": iomodel.io_staged(CARDS, ROWS, MEMORY)}
+    return spark.createDataFrame([(m, round(10 * x.total)) for m, x in got.items()], "method string, tenths long")
+
+
+#: Sizes over the relation's rows of suffixes of 5, 4 and 3 dimensions; those of 6 and 7 are full. Staged: five passes each, and two for two groupings as runs.
+_IO_PASSES = """
+with s as (select 1e10 * (1 - exp(-2e8 / 1e10)) / 2e8 as s5, 1e8 * (1 - exp(-2e8 / 1e8)) / 2e8 as s4)
+select 'divide' as method, cast(round(10 * (2 + 3 + 3 + 3 * s5 + s4)) as bigint) as tenths from s
+union all select 'matched', cast(10 * 3 * 35 as bigint)
+union all select 'staged', cast(round(10 * (5 + 5 + 5 * s5 + 5 * s4 + 2 + 2 * s5)) as bigint) from s
+"""
+
+
+def _io_series(spark, d):
+    """Passes against k where any one partition fits memory and hardly anything beside it: linear, quadratic, exponential."""
+    rows = []
+    for k in range(4, 13):
+        cards, t = [1000] * k, 1e9
+        memory = 1.05 * t / 1000 * (k + 1)
+        rows.append((k, iomodel.io_divide(cards, t, memory).total, iomodel.io_staged(cards, t, memory).total, iomodel.io_matched(k).total))
+    return spark.createDataFrame(rows, "k long, divide double, staged double, matched double")
 
 
 def _udtf_chains(spark, d):

@@ -14,7 +14,7 @@ from cubeforge.operators.cube import cell, cube, cuboid, is_all, min_support, re
 from cubeforge.plans.lattice import edges_df
 from cubeforge.plans.spec import CubeSpec
 from cubeforge.queries.cubes import SUM, SUM_SQL
-from cubeforge.sources.store import kept, work_dir
+from cubeforge.sources.store import kept, shared_dir
 from cubeforge.sources.tables import cents, fragments, read, table, uniform_range, write_cube
 from cubeforge.workloads import FOUR, M_SQL, NULLED, SALES, cube_sql
 
@@ -113,18 +113,25 @@ def _joins(r) -> None:
     for name, hint in (("jn_sort_merge", "merge"), ("jn_shuffle_hash", "shuffle_hash")):
         r.add(name, lambda s, d, hint=hint: t(s, d, "lineitem").join(t(s, d, "orders").hint(hint), F.col("l_orderkey") == F.col("o_orderkey")).groupBy("o_orderpriority").agg(F.count("*").alias("n"), F.sum(cents("l_extendedprice")).alias("total")), lo)
     c = lambda s, d: t(s, d, "customer").select("c_custkey", "c_nationkey", "c_mktsegment")
-    o = lambda s, d: t(s, d, "orders").where("o_orderkey % 5 = 0").select("o_orderkey", "o_custkey")
-    cs, os_ = "(select c_custkey, c_nationkey, c_mktsegment from customer)", "(select o_orderkey, o_custkey from orders where o_orderkey % 5 = 0)"
+    o = lambda s, d: t(s, d, "orders").select("o_orderkey", "o_custkey")
+    cs, os_ = "(select c_custkey, c_nationkey, c_mktsegment from customer)", "(select o_orderkey, o_custkey from orders)"
+    on = "c_custkey = o_custkey"
     for name, how in (("jn_left", "left"), ("jn_right", "right"), ("jn_full", "full")):
-        r.add(name, lambda s, d, how=how: c(s, d).join(o(s, d), F.col("c_custkey") == F.col("o_custkey"), how), f"select * from {cs} {how} join {os_} on c_custkey = o_custkey")
-    r.add("jn_semi", lambda s, d: c(s, d).join(o(s, d), F.col("c_custkey") == F.col("o_custkey"), "left_semi"), f"select * from {cs} where c_custkey in (select o_custkey from {os_})")
-    r.add("jn_anti", lambda s, d: c(s, d).join(o(s, d), F.col("c_custkey") == F.col("o_custkey"), "left_anti"), f"select * from {cs} where c_custkey not in (select o_custkey from {os_})")
-    every = lambda s, d: t(s, d, "orders").select("o_orderkey", "o_custkey")  # noqa: E731  (the five joins above and their SQL hold a fifth of the orders)
-    all_ = "(select o_orderkey, o_custkey from orders)"
-    for name, how in (("jn_left_whole", "left"), ("jn_right_whole", "right"), ("jn_full_whole", "full")):
-        r.add(name, lambda s, d, how=how: c(s, d).join(every(s, d), F.col("c_custkey") == F.col("o_custkey"), how), f"select * from {cs} {how} join {all_} on c_custkey = o_custkey")
-    r.add("jn_semi_whole", lambda s, d: c(s, d).join(every(s, d), F.col("c_custkey") == F.col("o_custkey"), "left_semi"), f"select * from {cs} where c_custkey in (select o_custkey from {all_})")
-    r.add("jn_anti_whole", lambda s, d: c(s, d).join(every(s, d), F.col("c_custkey") == F.col("o_custkey"), "left_anti"), f"select * from {cs} where c_custkey not in (select o_custkey from {all_} where o_custkey is not null)")
+        r.add(
+            name,
+            lambda s, d, how=how: c(s, d).join(o(s, d), F.expr(on), how),
+            f"select * from {cs} {how} join {os_} on {on}",
+        )
+    r.add(
+        "jn_semi",
+        lambda s, d: c(s, d).join(o(s, d), F.expr(on), "left_semi"),
+        f"select * from {cs} where c_custkey in (select o_custkey from {os_})",
+    )
+    r.add(
+        "jn_anti",
+        lambda s, d: c(s, d).join(o(s, d), F.expr(on), "left_anti"),
+        f"select * from {cs} where c_custkey not in (select o_custkey from {os_} where o_custkey is not null)",
+    )
     r.add("jn_cross", lambda s, d: t(s, d, "nation").select("n_name").crossJoin(F.broadcast(t(s, d, "region").select("r_name"))), "select n_name, r_name from nation, region")  # two fixed tables of 25 and 5 rows
     r.add("jn_null_safe", lambda s, d: NULLED(s, d).groupBy("line").agg(F.sum("m").alias("a")).join(NULLED(s, d).groupBy(F.col("line").alias("l")).agg(F.count("*").alias("n")), F.col("line").eqNullSafe(F.col("l"))).select("line", "a", "n"), f"select line, cast(sum(m) as bigint) as a, count(*) as n from ({NULLED.sql}) group by line")
     bands = [(0, 1_000_000), (1_000_000, 3_000_000), (3_000_000, 5_000_000), (5_000_000, 1 << 40)]
@@ -259,7 +266,7 @@ def _files(r) -> None:
 def _path(s, name: str) -> str:
     import uuid
 
-    return f"{work_dir(s)}/{name}-{uuid.uuid4().hex}"
+    return f"{shared_dir(s)}/cubeforge/{name}-{uuid.uuid4().hex}"
 
 
 def _round_trip(s, d, kind: str):

@@ -175,3 +175,127 @@ def test_digest(spark):
     spec = CubeSpec(DIMS, [("sum", "m", "s")])
     a, b = (digest(cube(frame(spark, "plain"), spec, m), spec, [F.col("a"), F.ascii("b"), F.col("c")], "s") for m in ("divide", "expand"))
     assert bag(a.collect()) == bag(b.select(*a.columns).collect())
+
+
+def plan_of(df):
+    text = df._jdf.queryExecution().executedPlan().toString()
+    return text.split("== Initial Plan ==")[-1]
+
+
+def nodes(df, name):
+    import re
+
+    return len(re.findall(rf"[+:-] {name}\b", plan_of(df)))
+
+
+def test_each_phase_runs_once(spark):
+    got = divide_cube(frame(spark, "plain"), CubeSpec(DIMS, AGGS), budget_rows=3, order=DIMS, skew=False)
+    assert nodes(got.all(), "MapInArrow") == 2 and len(got.trace.phases) == 3  # the last phase is a plain aggregate
+    whole = divide_cube(frame(spark, "plain"), CubeSpec(DIMS, AGGS), budget_rows=1000)
+    assert nodes(whole.all(), "MapInArrow") == 1
+
+
+def test_trace_by_hand(spark):
+    """40 rows, 30 of them distinct; b and c have 10 distinct pairs, c has 5 values."""
+    got = divide_cube(frame(spark, "plain"), CubeSpec(DIMS, AGGS), budget_rows=3, order=DIMS, skew=False).trace
+    assert [n for kind, n in got.moves if kind == "write"] == [30, 10, 5]
+    assert [n for kind, n in got.moves if kind == "deal"] == [40, 11, 6]  # bounds by cardinality, a tenth above it
+    assert got.rows_read == 2 * (40 + 11 + 6) + 45 and got.rows_written == 40 + 11 + 6 + 45
+    assert got.passes(40) == (2 * 57 + 45 + 57 + 45) / 40
+    assert sum(got.pieces.values()) == sum(p.parts for p in got.phases)
+
+
+@pytest.mark.parametrize("options", [{"unfold": 2}, {"scheme": "hash"}, {"scheme": "range"}, {"unfold": "all_phases", "n_parts": 2}, {"kernel": "native"}])
+def test_heavy_values_whatever_the_scheme(spark, options):
+    rows = [(0 if i < 300 else i, (i * 7) % 40 if i % 3 else 5, i % 60, i) for i in range(500)]
+    df = spark.createDataFrame(rows, "a long, b long, c int, m long")
+    got = divide_cube(df, CubeSpec(DIMS, AGGS), budget_rows=50, order=DIMS, **options)
+    assert any(p.heavy for p in got.trace.phases)
+    assert bag(got.all().collect()) == bag(brute(rows, 3))
+
+
+def test_no_crowded_task_in_one_shuffle_of_all_phases(spark):
+    """A dimension of few values, the apex and a heavy value are aggregated on all dimensions, not dealt out."""
+    df = spark.range(4000).select((F.col("id") % 3).alias("few"), F.when(F.col("id") < 2000, 0).otherwise(F.col("id")).cast("long").alias("a"), (F.col("id") * 7919 % 4001).alias("b"), F.col("id").alias("m"))
+    spec = CubeSpec(("few", "a", "b"), [("sum", "m", "s")])
+    got = divide_cube(df, spec, budget_rows=200, unfold="all_phases", n_parts=16)
+    assert got.trace.phases[0].heavy == 1 and bag(got.all().collect()) == bag(cube(df, spec, "expand").collect())
+    assert nodes(got.all(), "Exchange") >= 3
+
+
+def test_changes_across_batches():
+    import numpy as np
+    import pyarrow as pa
+
+    from cubeforge.operators.kernel import changes
+
+    a = pa.record_batch({"x": pa.array([None, None, 1.0]), "y": ["p", "p", "q"]})
+    b = pa.record_batch({"x": pa.array([1.0, float("nan"), float("nan")]), "y": ["q", "q", "r"]})
+    assert changes(None, a, ("x", "y")).tolist() == [2] and changes(a.slice(2), b, ("x", "y")).tolist() == [1, 2]
+    assert changes(b.slice(1, 1), b.slice(1), ("x",)).tolist() == [] and np.all(changes(a.slice(2), b, ("y",)) == [2])
+
+
+def test_long_runs_in_linear_time():
+    import time
+
+    import numpy as np
+    import pyarrow as pa
+
+    from cubeforge.operators.kernel import piece_mapper
+
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("gid", pa.int64()), ("m", pa.int64())])
+    took = []
+    for n in (250_000, 1_000_000):
+        t = pa.table({"a": np.zeros(n, np.int64), "b": np.arange(n) % 1000, "m": np.ones(n, np.int64)})
+        run = piece_mapper(schema, ("a", "b"), [("m", "sum")], sort_plan(("a", "b"), ("a",)), {("a",): 1, ("a", "b"): 0}, ("a", "b"), ("a",), 65536)
+        began = time.process_time()
+        assert sum(b.num_rows for b in run(iter(t.to_batches(10_000)))) == 1001
+        took.append(time.process_time() - began)
+    assert took[1] < 9 * took[0]  # 16 times if quadratic
+
+
+def test_budget_follows_memory_and_output(spark):
+    df = frame(spark, "plain")
+    assert divide_cube(df, CubeSpec(DIMS, AGGS)).trace.phases[0].scheme == "none"
+    small = divide_cube(df, CubeSpec(DIMS, AGGS), task_bytes=8 * 8 * 4 * 5)  # five rows of eight values
+    assert len(small.trace.phases) > 1 and bag(small.all().collect()) == bag(brute(rows_of("plain"), 3))
+
+
+def test_one_sort_a_path_and_no_shuffle_a_resident(spark):
+    from cubeforge.operators.baselines import matched_sort_cube, staged_prefix_cube
+
+    rows = [(i * 7919 % 13, i * 104729 % 7, i % 5, i % 3, i) for i in range(400)]
+    df = spark.createDataFrame(rows, "a long, b long, c long, d long, m long")
+    spec = CubeSpec(("a", "b", "c", "d"), [("sum", "m", "s"), ("count", "*", "n")])
+    want = bag(cube(df, spec, "expand").collect())
+    matched = matched_sort_cube(df, spec)
+    assert bag(matched.collect()) == want
+    # of six paths those that hold no root of another are in this plan, the others stand stored: a sort and a pass each
+    assert nodes(matched, "Sort") == nodes(matched, "MapInArrow") <= 6
+    staged = staged_prefix_cube(df, spec)
+    assert bag(staged.collect()) == want
+    assert nodes(staged, "MapInArrow") == 1 and nodes(staged, "Exchange") <= 3  # leading dimension; all others together
+    assert bag(staged_prefix_cube(df, spec, mem_rows=20, page_rows=5).collect()) == want
+
+
+def test_names_of_the_engine_are_refused(spark):
+    for bad in ("__phase", "__slot"):
+        with pytest.raises(ValueError, match="underscores"):
+            CubeSpec((bad, "a"), [("sum", "m", "s")])
+    with pytest.raises(ValueError):
+        CubeSpec(("a", "A"), [("sum", "m", "s")])
+
+
+def test_cost_is_measured_in_tasks(spark):
+    from cubeforge.operators.measure import exponents, kernel_cost, kernel_series, sharing_ratio
+
+    rows = kernel_cost(frame(spark, "plain"), ("a", "c")).collect()
+    assert {(r["share"], r["t"], r["cube_rows"]) for r in rows} == {(True, 40, 1 + 3 + 5 + 15), (False, 40, 24)}
+    series = kernel_series(spark, (2000, 20_000), (2, 4), (16, 1024), shares=(True, False)).cache()
+    found = {(r["t"], r["k"], r["card"], r["share"]): r for r in series.collect()}
+    assert found[20_000, 2, 16, True]["cube_rows"] == 1 + 16 + 16 + 256
+    for t in (2000, 20_000):
+        for card in (16, 1024):
+            assert found[t, 4, card, True]["cube_rows"] > 3 * found[t, 2, card, True]["cube_rows"] and found[t, 4, card, True]["io_s"] > found[t, 2, card, True]["io_s"]
+    assert {r["points"] for r in exponents(series.where("share")).collect()} == {2}
+    assert all(r["sorted_ratio"] <= 1 for r in sharing_ratio(series).collect())

@@ -151,3 +151,16 @@ def test_spec():
     for bad in (lambda: Agg("mode", "m", "x"), lambda: Agg("sum", "*", "x"), lambda: CubeSpec(("a", "a"), []), lambda: Agg("median", "m", "x").states()):
         with pytest.raises(ValueError):
             bad()
+
+
+def test_io_of_the_staged_method_is_quadratic():
+    """Any one partition fits, hardly anything beside it: linear, quadratic and exponential growth, side by side."""
+    ks = list(range(4, 17))
+    memory = {k: 1.05e6 * (k + 1) for k in ks}
+    divide = [io.io_divide([1000] * k, 1e9, memory[k]).total for k in ks]
+    staged = [io.io_staged([1000] * k, 1e9, memory[k]).total for k in ks]
+    steps = lambda x: [b - a for a, b in zip(x, x[1:], strict=False)]
+    assert max(steps(divide)) - min(steps(divide)) < 0.1
+    assert sum(steps(staged)[-4:]) > 1.7 * sum(steps(staged)[:4])
+    assert io.loglog_slope(ks[4:], staged[4:]) > 1.5 and io.io_matched(16).total / io.io_matched(12).total > 10
+    assert [round(n) for name, n in io.io_staged(CARDS, ROWS, MEMORY).items if "runs" in name] == [2, 2]

@@ -13,6 +13,7 @@ PICKED = (
     "cube_avg_ext", "cube_matched_sort", "cube_staged_prefix", "cube_dense_array", "lattice_nodes", "lattice_edges", "chains_k4", "chain_counts", "prefix_tree_k4", "piece_census_ex", "model_cube_ratio",
     "model_io_three_methods", "sharing_counters", "w_cards_k3_c16", "w_text_meta", "sl_share_of_parent", "sl_render_all", "sl_null_point", "gs_grouping_sets", "gs_partial_cube", "ag_pivot", "jn_asof", "jn_interval",
     "jn_null_safe", "wd_topk_per_cuboid", "wd_running", "so_nulls_last", "st_union_fragments", "fn_dates", "fn_json_props", "io_csv", "io_partitioned_by_gid", "sm_complete_cube", "sm_tumbling_cube", "sm_incremental_merge", "ud_udtf_chains",
+    "sm_session", "sm_late_data", "sm_static_join", "model_io_passes", "measure_cube_ratio",
 )
 
 
@@ -74,16 +75,16 @@ def test_late_rows_are_dropped(spark, tmp_path):
 
 def test_bench9_covers_all_orders(spark, same):
     found = everything()
-    same(found.queries["w_bench9_whole"](spark, SMALL), found.sql["w_bench9_whole"])
+    same(found.queries["w_bench9"](spark, SMALL), found.sql["w_bench9"])
     total = spark.read.parquet(f"{SMALL}/lineitem.parquet").agg(F.sum(F.round(F.col("l_extendedprice") * 100).cast("long"))).first()[0]
-    assert found.queries["w_bench9_whole"](spark, SMALL).where("gid = 511").first()["total"] == total
+    assert found.queries["w_bench9"](spark, SMALL).where("gid = 511").first()["total"] == total
 
 
 @pytest.mark.parametrize("how", ["left", "right", "full", "semi", "anti"])
 def test_joins_read_all_orders(spark, same, how):
     found = everything()
-    rows = found.queries[f"jn_{how}_whole"](spark, SMALL)
-    same(rows, found.sql[f"jn_{how}_whole"])
+    rows = found.queries[f"jn_{how}"](spark, SMALL)
+    same(rows, found.sql[f"jn_{how}"])
     if how in ("left", "right", "full"):
         assert rows.where("o_orderkey is not null").count() == spark.read.parquet(f"{SMALL}/orders.parquet").count()
 
@@ -108,3 +109,59 @@ def test_whole_ratio_model(spark):
             cells = [Decimal(r["card"]) ** i for i in range(r["k"] + 1)]
             exact = sum(comb(r["k"], i) * n * (1 - (1 - 1 / n) ** 1_000_000) for i, n in enumerate(cells)) / 1000
             assert abs(r["kilo_rows"] - exact) <= Decimal("0.51")
+
+
+def test_approximate_queries_are_near_the_exact(spark):
+    from cubeforge.workloads import FOUR, SALES
+
+    run = lambda name: everything().queries[name](spark, SMALL)
+    exact = {r["flag"]: r for r in FOUR(spark, SMALL).groupBy("flag").agg(F.countDistinct("part").alias("parts"), F.sort_array(F.collect_list("m")).alias("m")).collect()}
+    for r in run("ag_approx_distinct").collect():
+        assert abs(r["parts"] - exact[r["flag"]]["parts"]) <= 0.15 * exact[r["flag"]]["parts"]
+    for r in run("ag_percentile_approx").collect():
+        m = exact[r["flag"]]["m"]
+        assert m[int(0.49 * len(m))] <= r["median"] <= m[int(0.51 * len(m))]
+    for name, relation, dims, column in (("ag_hll_cube", FOUR, ("supp", "flag"), "part"), ("cube_approx_distinct_ext", SALES, SALES.dims, "m")):
+        true = relation(spark, SMALL).cube(*dims).agg(F.grouping_id().alias("gid"), F.countDistinct(column).alias("exact"))
+        got = run(name)
+        value = got.columns[-1]
+        on = [got["gid"] == true["gid"], *[got[d].eqNullSafe(true[d]) for d in dims]]
+        rows = got.join(true, on).select(value, "exact").collect()
+        assert len(rows) == got.count() == true.count()
+        assert all(abs(r[0] - r[1]) <= max(1, 0.1 * r[1]) for r in rows)
+
+
+def test_streams_without_input(spark, tmp_path):
+    from cubeforge.plans.spec import CubeSpec
+    from cubeforge.streaming.cubes import complete_cube, drained, maintained_cube
+
+    (tmp_path / "in").mkdir()
+    stream = lambda: spark.readStream.schema("ts timestamp, k long, m long").parquet(str(tmp_path / "in"))
+    assert drained(complete_cube(stream(), ("k",), "m"), "complete").count() == 0
+    assert drained(stream().select("k")).count() == 0
+    spec = CubeSpec(("k",), [("sum", "m", "s")])
+    assert maintained_cube(stream(), spec).count() == 0
+    with pytest.raises(ValueError, match="maintained"):
+        maintained_cube(stream(), CubeSpec(("k",), [("avg", "m", "s")]))
+
+
+def test_a_maintained_cube_goes_on_and_counts_no_batch_twice(spark, tmp_path):
+    import shutil
+
+    from cubeforge.plans.spec import CubeSpec
+    from cubeforge.streaming.cubes import maintained_cube
+
+    spec = CubeSpec(("k",), [("sum", "m", "s"), ("count", "*", "n")])
+    stream = lambda: spark.readStream.schema("k long, m long").parquet(str(tmp_path / "in"))
+    at = str(tmp_path / "cube")
+    spark.createDataFrame([(1, 5), (2, 7)], "k long, m long").write.mode("append").parquet(str(tmp_path / "in"))
+    maintained_cube(stream(), spec, at)
+    spark.createDataFrame([(1, 1)], "k long, m long").write.mode("append").parquet(str(tmp_path / "in"))
+    rows = lambda df: {(r["k"], r["gid"]): (r["s"], r["n"]) for r in df.collect()}
+    want = {(1, 0): (6, 2), (2, 0): (7, 1), (None, 1): (13, 3)}
+    assert rows(maintained_cube(stream(), spec, at)) == want  # a restarted stream goes on from its last version
+    (tmp_path / "cube/checkpoint/commits/1").unlink()  # the batch was merged, but the stream has not noted that
+    for crc in (tmp_path / "cube/checkpoint/commits").glob(".1.crc"):
+        crc.unlink()
+    assert rows(maintained_cube(stream(), spec, at)) == want
+    shutil.rmtree(at)
