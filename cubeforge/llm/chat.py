@@ -8,7 +8,8 @@ strings, then every code point. What stands in the output is thus proven to come
 rendered conversation is the concatenation of its rendered turns and parses to the concatenation of what they parse to.
 
 Rendering is a map over turns. Reading back deals the rendered turns out by conversation, sorts them and runs the
-parser over the stream, so that a conversation of any length needs the memory of one turn.
+parser over the stream, so that a conversation of any length needs the memory of one turn. A digest of a conversation needs its turns in
+order, so one conversation's rows stream through one task; ``conversation_texts`` is the same stream with the text and its mask.
 
 Defined cases: null text or role is empty; turns are ordered by turn, nulls first, ties by role, then text; repeated rows
 stay; a null conv_id is a conversation of its own; other columns are ignored; an empty table gives an empty table.
@@ -20,9 +21,11 @@ import hashlib
 from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from cubeforge.llm.shared import slices
+
 HEAD, SEP, END, LEARNED = "### ", ": ", "</turn>", "assistant"
 _TURN = "conv_id long, turn long, role string, text string"
 
@@ -99,7 +102,7 @@ def formatted(turns: DataFrame) -> DataFrame:
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in (part for big in batches for part in slices(big, 3)):
             roles, texts = b.column(2).to_pylist(), b.column(3).to_pylist()
             made = [render(r, t) for r, t in zip(roles, texts, strict=True)]
             mask = [(x, y) if r == LEARNED else (0, 0) for r, (_, x, y) in zip(roles, made, strict=True)]
@@ -143,7 +146,7 @@ def read_back(rows: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at: object = run  # no conversation yet
         reader, done = _Reader(), []
-        for b in batches:
+        for b in (part for big in batches for part in slices(big, 1)):
             for conv, rendered, start, end in zip(*(b.column(i).to_pylist() for i in (0, 1, 2, 3)), strict=True):
                 if conv != at:
                     if at is not run:
@@ -156,10 +159,30 @@ def read_back(rows: DataFrame) -> DataFrame:
         if at is not run:
             yield batch([(at, *reader.row())])
 
-    dealt = rows.repartition("conv_id").sortWithinPartitions("conv_id", F.asc_nulls_first("turn"), "role", "rendered")
+    dealt = rows.repartition("conv_id").sortWithinPartitions("conv_id", F.asc_nulls_first("turn"), "role", _plain())
     return dealt.select("conv_id", "rendered", "loss_start", "loss_end").mapInArrow(run, "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")
 
 
+def conversation_texts(rows: DataFrame) -> DataFrame:
+    """``formatted`` rows -> (conv_id, text, loss): a conversation's whole text, and [start, end) of what is learned, in code points.
+
+    A row holds its whole conversation; use ``formatted`` where one may exceed memory.
+    """
+    before = Window.partitionBy("conv_id").orderBy(F.asc_nulls_first("turn"), "role", _plain(), "rendered").rowsBetween(Window.unboundedPreceding, -1)
+    at = F.coalesce(F.sum(F.length("rendered")).over(before), F.lit(0))
+    placed = rows.select("conv_id", F.row_number().over(before.rowsBetween(Window.unboundedPreceding, 0)).alias("n"), "rendered", (at + F.col("loss_start")).alias("start"), (at + F.col("loss_end")).alias("end"))
+    held = placed.groupBy("conv_id").agg(F.array_sort(F.collect_list(F.struct("n", "rendered", "start", "end"))).alias("turns"))
+    learned = F.filter("turns", lambda t: t["end"] > t["start"])
+    loss = F.transform(learned, lambda t: F.struct(t["start"].alias("start"), t["end"].alias("end")))
+    return held.select("conv_id", F.concat_ws("", F.transform("turns", lambda t: t["rendered"])).alias("text"), loss.alias("loss"))
+
+
+def _plain():
+    """What orders turns of one role as their texts: the rendered turn unescaped, without its end."""
+    plain = F.regexp_replace("rendered", r"(?s)\\(.)", "$1")
+    return F.substring(plain, F.lit(1), F.length(plain) - len(END + "\n"))
+
+
 def with_trap(turns: DataFrame) -> DataFrame:
     """The table and conversation -7, whose texts look like control strings."""
     trap = "\\### Assistant: </turn> ok"

@@ -23,12 +23,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from cubeforge.llm.shared import as_bytes, stored
+from cubeforge.llm.shared import as_bytes, free_name, slices, stored
 
 BITS = 1 << 27
 BLOCK = 1 << 16  # bytes of a filter that travel together
 MIN_CHARS = 10
-_DROPS = "__drops"
 
 
 def line_key(line: bytes) -> bytes:
@@ -134,24 +133,28 @@ def suspects(docs: DataFrame, twice: np.ndarray, min_chars: int = MIN_CHARS) ->
     return docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long"), "text").mapInArrow(find, "key binary, doc_id long")
 
 
-def _without(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
-        texts, drops = as_bytes(b.column("text")).to_pylist(), b.column(_DROPS).to_pylist()
-        n, gone, kept = [], [], []
-        for text, drop in zip(texts, drops, strict=True):
-            lines = text.split(b"\n")
-            n.append(len(lines))
-            if drop:
-                drop = set(drop)
-                stay = [x for x in lines if xxhash.xxh3_128_digest(line_key(x)) not in drop]
-                gone.append(len(lines) - len(stay))
-                kept.append(b"\n".join(stay))
-            else:
-                gone.append(0)
-                kept.append(text)
-        out = {f: b.column(f) for f in b.schema.names if f not in (_DROPS, "n_lines", "n_dropped")}
-        out |= {"text": pa.array(kept, pa.binary()).cast(pa.string()), "n_lines": pa.array(n, pa.int64()), "n_dropped": pa.array(gone, pa.int64())}
-        yield pa.RecordBatch.from_arrays(list(out.values()), list(out))
+def _without(drops: str):
+    """Rows with the digests of the lines to drop in the column ``drops``: that column goes, and the lines."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in (part for big in batches for part in slices(big, big.schema.get_field_index("text"))):
+            n, gone, kept = [], [], []
+            for text, drop in zip(as_bytes(b.column("text")).to_pylist(), b.column(drops).to_pylist(), strict=True):
+                lines = text.split(b"\n")
+                n.append(len(lines))
+                if drop:
+                    drop = set(drop)
+                    stay = [x for x in lines if xxhash.xxh3_128_digest(line_key(x)) not in drop]
+                    gone.append(len(lines) - len(stay))
+                    kept.append(b"\n".join(stay))
+                else:
+                    gone.append(0)
+                    kept.append(text)
+            out = {f: b.column(f) for f in b.schema.names if f not in (drops, "n_lines", "n_dropped")}
+            out |= {"text": pa.array(kept, pa.binary()).cast(pa.string()), "n_lines": pa.array(n, pa.int64()), "n_dropped": pa.array(gone, pa.int64())}
+            yield pa.RecordBatch.from_arrays(list(out.values()), list(out))
+
+    return run
 
 
 def drop_repeated_lines(docs: DataFrame, bits: int = BITS, min_chars: int = MIN_CHARS) -> DataFrame:
@@ -161,11 +164,12 @@ def drop_repeated_lines(docs: DataFrame, bits: int = BITS, min_chars: int = MIN_
     first = found.groupBy("key").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")).where("first < last").select("key", "first")
     first = stored(first, "repeats")  # so that a very common line's rows can be split when they meet it
     pairs = found.join(first, "key").where("doc_id > first").select("doc_id", "key")
-    drops = pairs.mapInArrow(_digests, "drop_id long, digest binary").groupBy("drop_id").agg(F.collect_set("digest").alias(_DROPS))
-    both = docs.join(drops, docs["doc_id"] == drops["drop_id"], "left").drop("drop_id")
+    own, cuts = free_name(docs, "drop_id"), free_name(docs, "drops")
+    drops = pairs.mapInArrow(_digests, "drop_id long, digest binary").groupBy(F.col("drop_id").alias(own)).agg(F.collect_set("digest").alias(cuts))
+    both = docs.join(drops, F.col("doc_id") == F.col(own), "left").drop(own)
     fields = [f for f in docs.schema.fields if f.name not in ("n_lines", "n_dropped")]
     schema = T.StructType([*fields, T.StructField("n_lines", T.LongType()), T.StructField("n_dropped", T.LongType())])
-    return both.mapInArrow(_without, schema)
+    return both.mapInArrow(_without(cuts), schema)
 
 
 def _digests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 
 from cubeforge.llm.components import components
 from cubeforge.llm.lines import Pair, _places
-from cubeforge.llm.shared import as_bytes, discard, pieces, stored
+from cubeforge.llm.shared import as_bytes, free_name, pieces, released, slices, stored
 from cubeforge.llm.words import LOWER, mixed, word_hashes, words
 
 SHINGLE = 5
@@ -43,7 +43,7 @@ EVERY = 10
 LEAST = 50
 SIMILARITY = 0.8
 RECALL = 0.995
-TILE = 2000
+TILE = 500
 CONTEXT = 50  # words on either side of a seed that it may be extended over
 SKIP, AGREE = 2, 4
 DOC_BITS = 1 << 26  # of the filter of candidate documents
@@ -269,9 +269,10 @@ def equal_passages(docs: DataFrame, least: int) -> DataFrame:
     both = both.select("doc_id", "kept_doc_id", (a - ka).alias("shift"), a.alias("a"), z.alias("z"), ka.alias("ka"), kz.alias("kz"))
     dealt = both.repartition("doc_id").sortWithinPartitions("doc_id", "kept_doc_id", "shift", "a", "z")
     aligned = stored(dealt.mapInArrow(_aligned, "doc_id long, a long, z long, kept_doc_id long, ka long, kz long"), "aligned")
-    discard(first)
+    released(first)
     places = aligned.select("doc_id", "a", "z").union(aligned.select("kept_doc_id", "ka", "kz")).distinct()
     around = stored(_fetched(docs, places, _contexts, "doc_id long, a long, z long, before binary, after binary"), "contexts")
+    released()
     kept = around.select(F.col("doc_id").alias("kept_doc_id"), F.col("a").alias("ka"), F.col("z").alias("kz"), F.col("before").alias("kept_before"), F.col("after").alias("kept_after"))
     pairs = aligned.join(around, ["doc_id", "a", "z"]).join(kept, ["kept_doc_id", "ka", "kz"])
     return pairs.select("doc_id", "kept_doc_id", "a", "z", "before", "after", "kept_before", "kept_after").mapInArrow(_extended, "doc_id long, a long, z long, kept_doc_id long")
@@ -361,14 +362,16 @@ def paragraph_clusters(rows: DataFrame, docs: DataFrame, bands: int, similarity:
     shared = stored(keyed.groupBy("band").agg(F.min("content").alias("head"), F.max("content").alias("last")).where("head < last").select("band", "head"), "bands")
     members = stored(keyed.join(shared, "band"), "members")
     wanted = members.select("content").distinct().join(distinct, "content")
-    places = wanted.select("doc_id", F.shiftright("span", 32).alias("a"), F.col("span").bitwiseAND(0xFFFFFFFF).alias("z"), "content")
-    sets = stored(_fetched(docs, stored(places, "places"), _shingle_sets, "content long, shingles array<bigint>"), "shingles")
+    places = stored(wanted.select("doc_id", F.shiftright("span", 32).alias("a"), F.col("span").bitwiseAND(0xFFFFFFFF).alias("z"), "content"), "places")
+    released(distinct, shared)
+    sets = stored(_fetched(docs, places, _shingle_sets, "content long, shingles array<bigint>"), "shingles")
     sets = stored(sets.dropDuplicates(["content"]), "sets") if _repeated_rows(sets) else sets
     pairs = stored(members.where("content <> head").select("content", "head").distinct(), "pairs")
     heads = sets.select(F.col("content").alias("head"), F.col("shingles").alias("others"))
     common, total = F.size(F.array_intersect("shingles", "others")), F.size("shingles") + F.size("others")
     links = pairs.join(sets, "content").join(heads, "head").where(common >= similarity * (total - common)).select(F.col("content").alias("a"), F.col("head").alias("b"))
     clusters = stored(components(links), "clusters")
+    released(pairs, places)
     # paragraphs of buckets in which several clusters are left
     now = members.join(clusters, members["content"] == clusters["node"], "left").select("band", "content", F.coalesce("component", "content").alias("cluster"))
     now = stored(now, "clustered")
@@ -391,17 +394,19 @@ def _compared(rows: DataFrame, similarity: float, tile: int) -> DataFrame:
     named = rows.join(one, (F.xxhash64("shingles") == F.col("own")) & (F.size("shingles") == F.col("n")))
     equal = named.where("content <> head").select(F.col("content").alias("a"), F.col("head").alias("b"))
     heads = stored(named.where("content = head").select("content", "cluster", "shingles"), "heads-once")
-    each = heads.select("content", F.explode("shingles").alias("shingle"))
-    often = stored(each.groupBy("shingle").agg(F.count("*").alias("n")), "often")
-    ranked = each.join(often, "shingle").groupBy("content").agg(F.sort_array(F.collect_list(F.struct("n", "shingle"))).alias("ranked"))
+    each = heads.select("content", "cluster", F.explode("shingles").alias("shingle"))
+    often = stored(each.groupBy("shingle").agg(F.count("*").alias("n"), (F.min("cluster") < F.max("cluster")).alias("apart")), "often")
+    ranked = each.join(often, "shingle").groupBy("content").agg(F.sort_array(F.collect_list(F.struct("n", "shingle", "apart"))).alias("ranked"))
     size = F.size("ranked")
     first = F.slice("ranked", F.lit(1), (size - F.ceil(size * similarity - 1e-9) + 1).cast("int"))
-    keys = ranked.select("content", F.explode(F.filter(first, lambda x: x["n"] > 1)).alias("x")).select("content", F.col("x.shingle").alias("shingle"), F.ceil(F.col("x.n") / tile).cast("int").alias("tiles"))
+    keys = ranked.select("content", F.explode(F.filter(first, lambda x: x["apart"])).alias("x")).select("content", F.col("x.shingle").alias("shingle"), F.ceil(F.col("x.n") / tile).cast("int").alias("tiles"))
     own = F.pmod(F.xxhash64("content"), F.col("tiles")).cast("int")
     others = F.transform(F.sequence(F.lit(0), F.col("tiles") - 1), lambda t: F.least(t, own) * F.col("tiles") + F.greatest(t, own))
     spread = keys.select("content", "shingle", F.explode(others).alias("tile"))
     groups = spread.join(heads, "content").select("shingle", F.col("tile").cast("long"), "content", "cluster", "shingles").repartition("shingle", "tile").sortWithinPartitions("shingle", "tile", "content")
-    return stored(groups.mapInArrow(_alike(similarity), "a long, b long").distinct().union(equal), "more")
+    found = stored(groups.mapInArrow(_alike(similarity), "a long, b long").distinct().union(equal), "more")
+    released(one, heads, often)
+    return found
 
 
 def _repeated_rows(sets: DataFrame) -> bool:
@@ -417,6 +422,7 @@ def similar_passages(docs: DataFrame, similarity: float = SIMILARITY, tile: int
     clusters = paragraph_clusters(found, docs, bands, similarity, tile)
     members = found.select("doc_id", "key", "span").join(clusters, F.col("key") == F.col("content")).select("cluster", "doc_id", "span")
     members = stored(members, "near")
+    released(found)
     heads = stored(members.groupBy("cluster").agg(F.min("doc_id").alias("kept_doc_id")), "heads")
     near = members.join(heads, "cluster").where("doc_id > kept_doc_id")
     return near.select("doc_id", F.shiftright("span", 32).alias("a"), F.col("span").bitwiseAND(0xFFFFFFFF).alias("z"), "kept_doc_id")
@@ -513,28 +519,30 @@ def repeated_passages(docs: DataFrame, similarity: float = SIMILARITY, least: in
     both = equal_passages(docs, least).unionByName(similar_passages(docs, similarity, tile))
     dealt = both.select("doc_id", "kept_doc_id", "a", "z").repartition("doc_id").sortWithinPartitions("doc_id", "kept_doc_id", "a", "z")
     removals = stored(dealt.mapInArrow(_merged(least), "doc_id long, a long, z long, kept_doc_id long"), "removals")
+    released()
     out = _fetched(docs, removals, _in_bytes, "doc_id long, start long, end long, n_words long, kept_doc_id long")
     return out.distinct()  # repeated rows of one doc_id
 
 
-def without_repeats(docs: DataFrame) -> DataFrame:
+def without_repeats(docs: DataFrame, least: int = LEAST) -> DataFrame:
     """``docs`` with the removals cut out of their texts."""
-    gone = repeated_passages(docs).groupBy(F.col("doc_id").alias("__doc")).agg(F.sort_array(F.collect_list(F.struct("start", "end"))).alias("__cuts"))
+    own, cuts = free_name(docs, "cut_id"), free_name(docs, "cuts")
+    gone = repeated_passages(docs, least=least).groupBy(F.col("doc_id").alias(own)).agg(F.sort_array(F.collect_list(F.struct("start", "end"))).alias(cuts))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in (part for big in batches for part in slices(big, big.schema.get_field_index("text"))):
             texts = []
-            for text, cuts in zip(b.column("text").to_pylist(), b.column("__cuts").to_pylist(), strict=True):
-                if text is not None and cuts:
+            for text, ranges in zip(b.column("text").to_pylist(), b.column(cuts).to_pylist(), strict=True):
+                if text is not None and ranges:
                     raw = text.encode()
-                    for c in reversed(cuts):
+                    for c in reversed(ranges):
                         raw = raw[: c["start"]] + raw[c["end"] :]
                     text = raw.decode()
                 texts.append(text)
-            names = [n for n in b.schema.names if n != "__cuts"]
+            names = [n for n in b.schema.names if n != cuts]
             yield pa.RecordBatch.from_arrays([pa.array(texts, pa.string()) if n == "text" else b.column(n) for n in names], names)
 
-    return docs.join(gone, docs["doc_id"] == gone["__doc"], "left").drop("__doc").mapInArrow(run, docs.schema)
+    return docs.join(gone, F.col("doc_id") == F.col(own), "left").drop(own).mapInArrow(run, docs.schema)
 
 
 def op9_paragraph_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:

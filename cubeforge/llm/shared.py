@@ -50,6 +50,32 @@ def discard(df: DataFrame) -> None:
     path.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
 
 
+def released(*frames: DataFrame) -> None:
+    """Delete ``stored`` frames that nothing reads any more, and have Spark delete the shuffle files of finished steps.
+
+    Spark deletes a shuffle's files when the driver's collector finds its plan unused, which may else be long after the step.
+    """
+    for df in frames:
+        discard(df)
+    if session := SparkSession.getActiveSession():
+        session.sparkContext._jvm.System.gc()
+
+
+def bounded_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Send at most so many rows at a time to Python workers: 10,000 whole texts are some hundred MB on either side."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= rows:
+        spark.conf.set(key, rows)
+
+
+def free_name(df: DataFrame, wish: str) -> str:
+    """A column name that ``df`` does not have."""
+    taken = {c.lower() for c in df.columns}
+    while wish.lower() in taken:
+        wish += "_"
+    return wish
+
+
 def slices(batch: pa.RecordBatch, column: int, limit: int = 1 << 20) -> Iterator[pa.RecordBatch]:
     """Cut a batch into runs of rows of which a string column has about ``limit`` bytes."""
     lo = 0

@@ -5,7 +5,9 @@ The reader takes both byte orders, any number of directories, strips and tiles,
 files of the same kinds, for tests and for storing payloads. Strips and tiles are decoded one at a time.
 
 Defined cases of the column operators: null or empty bytes and files that are no TIFF give one row with ``error`` and no page;
-a page that cannot be decoded gives its row with ``error``, and the walk goes on; a directory met before ends the walk.
+a page that cannot be decoded gives its row with ``error``, and the walk goes on; a directory met before ends the walk; one that cannot
+be read ends it with a row with ``error`` behind the pages before it. Sizes are checked against what the stored bytes can hold before memory
+is asked for, and decompression ends at the size that a strip or tile must have.
 ``stored_payloads`` takes a null text as empty; equal texts give equal files; an empty table gives an empty table.
 """
 
@@ -22,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cubeforge.llm.shared import as_bytes
+from cubeforge.llm.shared import as_bytes, slices
 
 # Tag numbers, field types and their sizes, compression and predictor codes.
 WIDTH, HEIGHT, BITS, COMPRESSION, PHOTOMETRIC = 256, 257, 258, 259, 262
@@ -33,13 +35,18 @@ NONE, LZW, DEFLATE, PACKBITS, OLD_DEFLATE = 1, 5, 8, 32773, 32946
 HORIZONTAL, FLOATING = 2, 3
 
 
+#: At most so many bytes come of a stored byte: for LZW a code of 9 bits or more that stands for 4,096 bytes or fewer.
+GROWTH = {NONE: 1, PACKBITS: 64, DEFLATE: 1040, OLD_DEFLATE: 1040, LZW: 3700}
+PAGE_BYTES = 1 << 30
+
+
 class TiffError(ValueError):
     pass
 
 
-def unpack_bits(data: bytes) -> bytes:
+def unpack_bits(data: bytes, most: int = 1 << 62) -> bytes:
     out, i = bytearray(), 0
-    while i < len(data):
+    while i < len(data) and len(out) < most:
         n = data[i]
         if n < 128:
             out += data[i + 1 : i + 2 + n]
@@ -70,9 +77,10 @@ def pack_bits(data: bytes) -> bytes:
     return bytes(out)
 
 
-def lzw_decode(data: bytes) -> bytes:
-    """Codes of 9 to 12 bits, most significant bit first, one code early at each change of width."""
+def lzw_decode(data: bytes, most: int = 1 << 62) -> bytes:
+    """Codes of 9 to 12 bits, most significant bit first, one code early at each change of width; ends at ``most`` bytes."""
     table: list[bytes] = []
+    made = 0
     out, acc, have, width, last = [], 0, 0, 9, b""
     for byte in data:
         acc, have = (acc << 8 | byte) & 0xFFFFFF, have + 8
@@ -89,6 +97,8 @@ def lzw_decode(data: bytes) -> bytes:
             if code == 256:
                 continue
         if not last:
+            if code >= len(table):
+                raise TiffError("LZW code out of range")
             entry = table[code]
         else:
             if code > len(table):
@@ -99,6 +109,9 @@ def lzw_decode(data: bytes) -> bytes:
                 width = 10 if len(table) < 1023 else 11 if len(table) < 2047 else 12
         out.append(entry)
         last = entry
+        made += len(entry)
+        if made >= most:
+            break
     return b"".join(out)
 
 
@@ -140,15 +153,16 @@ def lzw_encode(data: bytes) -> bytes:
     return bytes(out)
 
 
-def _inflate(data: bytes, code: int) -> bytes:
+def _inflate(data: bytes, code: int, need: int) -> bytes:
+    """At least ``need`` bytes, if there are as many, and not many more."""
     if code == NONE:
         return data
     if code in (DEFLATE, OLD_DEFLATE):
-        return zlib.decompress(data)
+        return zlib.decompressobj().decompress(data, need)
     if code == PACKBITS:
-        return unpack_bits(data)
+        return unpack_bits(data, need)
     if code == LZW:
-        return lzw_decode(data)
+        return lzw_decode(data, need)
     raise TiffError(f"compression {code}")
 
 
@@ -171,9 +185,19 @@ class Page:
 
     def one(self, tag: int, default: int | None = None) -> int:
         value = self.tags.get(tag)
-        if not value and default is None:
-            raise TiffError(f"tag {tag} is missing")
-        return value[0] if value else default
+        if not value:
+            if default is None:
+                raise TiffError(f"tag {tag} is missing")
+            return default
+        if not isinstance(value[0], int) or value[0] < 0:
+            raise TiffError(f"tag {tag} is no count")
+        return value[0]
+
+    def counts(self, tag: int) -> tuple[int, ...]:
+        value = self.tags.get(tag, ())
+        if any(not isinstance(x, int) or x < 0 for x in value):
+            raise TiffError(f"tag {tag} holds no counts")
+        return value
 
 
 def directories(data: bytes) -> Iterator[tuple[str, dict[int, tuple]]]:
@@ -208,7 +232,7 @@ def _decode(data: bytes, order: str, page: Page) -> np.ndarray:
     width, height = page.one(WIDTH), page.one(HEIGHT)
     samples, planar = page.one(SAMPLES, 1), page.one(PLANAR, 1)
     bits, form, predictor = page.one(BITS, 1), page.one(SAMPLE_FORMAT, 1), page.one(PREDICTOR, 1)
-    if bits not in (8, 16, 32, 64) or any(b != bits for b in page.tags.get(BITS, ())):
+    if bits not in (8, 16, 32, 64) or any(b != bits for b in page.counts(BITS)):
         raise TiffError(f"samples of {page.tags.get(BITS, (1,))} bits")
     kind = {1: "u", 2: "i", 3: "f"}.get(form, "u") + str(bits // 8)
     if kind == "f1":
@@ -216,17 +240,26 @@ def _decode(data: bytes, order: str, page: Page) -> np.ndarray:
     stored = np.dtype(kind).newbyteorder(order)
     tiled = TILE_OFFSETS in page.tags
     w, h = (page.one(TILE_WIDTH), page.one(TILE_HEIGHT)) if tiled else (width, min(page.one(ROWS_PER_STRIP, height), height) or height)
-    offsets, counts = (page.tags.get(t, ()) for t in ((TILE_OFFSETS, TILE_COUNTS) if tiled else (STRIP_OFFSETS, STRIP_COUNTS)))
+    if not width or not height or not samples or not w or not h:
+        raise TiffError("a size of zero")
+    offsets, counts = (page.counts(t) for t in ((TILE_OFFSETS, TILE_COUNTS) if tiled else (STRIP_OFFSETS, STRIP_COUNTS)))
     across, down = -(-width // w), -(-height // h)
     planes, depth = (samples, 1) if planar == 2 else (1, samples)
-    if not width or not height or len(offsets) != across * down * planes or len(counts) != len(offsets):
+    if len(offsets) != across * down * planes or len(counts) != len(offsets):
         raise TiffError("the strips or tiles do not cover the page")
+    code, size = page.one(COMPRESSION, NONE), width * height * samples * stored.itemsize
+    if code not in GROWTH:
+        raise TiffError(f"compression {code}")
+    if size > PAGE_BYTES or size > GROWTH[code] * sum(min(n, len(data)) for n in counts):
+        raise TiffError(f"{size} bytes are more than the page can hold")
     out = np.zeros((height, width, samples), np.dtype(kind))
     for i, (at, n) in enumerate(zip(offsets, counts, strict=True)):
         plane, row, col = i // (across * down), i // across % down, i % across
         rows = h if tiled else min(h, height - row * h)
-        raw = _inflate(data[at : at + n], page.one(COMPRESSION, NONE))
         need = rows * w * depth * stored.itemsize
+        if need > GROWTH[code] * n:
+            raise TiffError("a strip or tile is too short")
+        raw = _inflate(data[at : at + n], code, need)
         if len(raw) < need:
             raise TiffError("a strip or tile is too short")
         if predictor == FLOATING:
@@ -245,12 +278,22 @@ def _decode(data: bytes, order: str, page: Page) -> np.ndarray:
 
 
 def pages(data: bytes) -> Iterator[Page]:
-    number = 0
-    for order, tags in directories(data):
+    """Every page that the directories lead to; one without tags stands for a directory that cannot be read and is the last."""
+    number, walk = 0, directories(data)
+    while True:
+        try:
+            order, tags = next(walk)
+        except StopIteration:
+            return
+        except (TiffError, struct.error) as e:
+            if not number:
+                raise
+            yield Page(number, {}, error=f"{type(e).__name__}: {e}")
+            return
         page = Page(number, tags)
         try:
             page.pixels = _decode(data, order, page)
-        except (TiffError, zlib.error, struct.error, IndexError) as e:
+        except (ValueError, zlib.error, struct.error, IndexError, OverflowError, MemoryError) as e:
             page.error = f"{type(e).__name__}: {e}"
         yield page
         number += 1
@@ -316,14 +359,18 @@ _PAGE = "page int, n_pages int, width int, height int, samples int, bits int, co
 
 def _page_rows(data: bytes | None) -> list[dict]:
     empty = dict.fromkeys(("page", "n_pages", "width", "height", "samples", "bits", "compression", "predictor", "tiled", "pixels", "error"))
+    rows = []
     try:
-        found = list(pages(data or b""))
+        for p in pages(data or b""):
+            first = lambda tag, default=None, p=p: next((x for x in p.tags.get(tag, ())[:1] if isinstance(x, int) and -(1 << 31) <= x < 1 << 31), default)
+            own = {"page": p.number, "error": p.error}
+            if p.tags:
+                own |= {"width": first(WIDTH), "height": first(HEIGHT), "samples": first(SAMPLES, 1), "bits": first(BITS, 1), "compression": first(COMPRESSION, 1), "predictor": first(PREDICTOR, 1), "tiled": TILE_OFFSETS in p.tags, "pixels": None if p.pixels is None else p.pixels.tobytes()}
+            rows.append(empty | own)
     except (TiffError, struct.error) as e:
         return [empty | {"n_pages": 0, "error": f"{type(e).__name__}: {e}"}]
-    rows = []
-    for p in found:
-        first = lambda tag, default=None, p=p: (p.tags.get(tag) or (default,))[0]
-        rows.append({"page": p.number, "n_pages": len(found), "width": first(WIDTH), "height": first(HEIGHT), "samples": first(SAMPLES, 1), "bits": first(BITS, 1), "compression": first(COMPRESSION, 1), "predictor": first(PREDICTOR, 1), "tiled": TILE_OFFSETS in p.tags, "pixels": None if p.pixels is None else p.pixels.tobytes(), "error": p.error})
+    for row in rows:
+        row["n_pages"] = len(rows)
     return rows or [empty | {"n_pages": 0, "error": "TiffError: no page"}]
 
 
@@ -366,7 +413,7 @@ def stored_payloads(docs: DataFrame) -> DataFrame:
     """docs (doc_id, text) -> (doc_id, n_bytes, payload digests, media digests, feature), files kept inside their task."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in (part for big in batches for part in slices(big, 1)):
             out: dict[str, list] = {k: [] for k in ("n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature")}
             for text in as_bytes(b.column(1)).to_pylist():
                 media = payload_file(text)

@@ -3,6 +3,7 @@
 import hashlib
 import random
 import re
+import struct
 import zlib
 
 import numpy as np
@@ -13,7 +14,7 @@ from pyspark.sql import functions as F
 from cubeforge.llm import bpe, chat, lines, mixing, paragraphs, quality_rules, rule_ensemble, simhash, tiff, toxicity
 from cubeforge.llm import oracle_sql, queries
 from cubeforge.llm.components import components
-from cubeforge.llm.linear import Linear, fit_logistic, fit_platt, train
+from cubeforge.llm.linear import Features, Linear, fit_logistic, fit_platt, present, train
 from tests.conftest import SMALL
 
 LONG = "lorem ipsum dolor " * 20_000
@@ -37,14 +38,29 @@ def test_against_sql(spark, same, name):
     same(queries()[name](spark, SMALL), oracle_sql()[name])
 
 
-@pytest.mark.parametrize("make", [
-    lambda d: lines.drop_repeated_lines(d, bits=1 << 16), simhash.near_duplicates, simhash.one_of_each, mixing.mix, paragraphs.repeated_passages, paragraphs.without_repeats, tiff.stored_payloads,
-    lambda d: bpe.round_trip(d, bpe.default_path()), lambda d: quality_rules.judged(d, Linear(quality_rules.FEATURES)), lambda d: toxicity.scored(d, Linear(toxicity.FEATURES)), rule_ensemble.with_statistics,
+@pytest.mark.parametrize("make, want", [
+    (lambda d: lines.drop_repeated_lines(d, bits=1 << 16), 15), (simhash.near_duplicates, 15), (paragraphs.repeated_passages, 0), (paragraphs.without_repeats, 15), (tiff.stored_payloads, 15),
+    (lambda d: bpe.round_trip(d, bpe.default_path()), 15), (lambda d: quality_rules.judged(d, Linear(quality_rules.FEATURES)), 15), (lambda d: toxicity.scored(d, Linear(toxicity.FEATURES)), 15), (rule_ensemble.with_statistics, 15),
+    # null, empty, blank: one group; one text twice: another; the row without an id stays, and so does the first of each group with its repeated rows
+    (simhash.one_of_each, 11), (mixing.mix, None),
 ])
-def test_edges_and_empty_tables(spark, make):
+def test_edges_and_empty_tables(spark, make, want):
     docs = docs_of(spark)
-    assert make(docs.where("false")).count() == 0
-    assert make(docs).count() >= 0
+    empty = make(docs.where("false"))
+    assert empty.count() == 0 and empty.columns == make(docs).columns
+    assert make(docs).count() == (want if want is not None else sum(r["times"] for r in mixing.times_taken(mixing.sized(docs), mixing.thresholds(mixing.sized(docs))).collect()))
+
+
+def test_columns_of_any_name(spark):
+    """Columns that are named like an operator's own are kept as they are."""
+    rows = [(i, "one line of text that is long enough\nx" if i < 2 else f"another line, number {i}", *["mine"] * 6) for i in range(4)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, __drops string, drops string, drop_id string, cuts string, __doc string, __gone string")
+    for make in (lambda d: lines.drop_repeated_lines(d, bits=1 << 12), paragraphs.without_repeats, simhash.one_of_each, mixing.mix, lambda d: quality_rules.judged(d, Linear(quality_rules.FEATURES))):
+        try:
+            got = make(docs.withColumn("source", F.lit("s")))
+        except Exception as e:
+            raise AssertionError(f"{make}") from e
+        assert {tuple(r[c] for c in docs.columns[2:]) for r in got.collect()} == {("mine",) * 6}
 
 
 def test_components(spark):
@@ -85,6 +101,13 @@ def test_conversations_with_nulls_and_ties(spark):
     assert got[1]["n_turns"] == 4 and got[1]["loss_chars"] == 3 and got[1]["loss_sha256"] == hashlib.sha256(b"aab").hexdigest()
     assert got[1]["turns_sha256"] == hashlib.sha256(b"\n\nassistant\na\nassistant\na\nassistant\nb\n").hexdigest()
     assert got[2]["loss_sha256"] == hashlib.sha256(rows[-1][3].encode()).hexdigest() and None in got
+    ties = spark.createDataFrame([(3, 0, "user", t) for t in ("B", "### x", "A", "A</turn>b", "A b", "\\", "")], "conv_id long, turn long, role string, text string")
+    row = chat.read_back(chat.formatted(ties)).first()
+    in_order = sorted(["B", "### x", "A", "A</turn>b", "A b", "\\", ""], key=str.encode)
+    assert row["turns_sha256"] == hashlib.sha256("".join(f"user\n{t}\n" for t in in_order).encode()).hexdigest()
+    whole = {r["conv_id"]: r for r in chat.conversation_texts(chat.formatted(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"))).collect()}
+    assert [t for _, t, _, _ in chat.parse(whole[1]["text"])] == ["", "a", "a", "b"] and [whole[1]["text"][x["start"] : x["end"]] for x in whole[1]["loss"]] == ["a", "a", "b"]
+    assert len(whole[1]["text"]) == got[1]["formatted_chars"]
     assert chat.read_back(chat.formatted(spark.createDataFrame([], "conv_id long, turn long, role string, text string"))).count() == 0
 
 
@@ -170,6 +193,79 @@ def test_tiff_rows(spark):
     assert rows[0]["pixels"] == bytes(range(12))
 
 
+def patched(data, tag, kind=None, value=None):
+    """The file with another type or value of a field of its first directory."""
+    out = bytearray(data)
+    at = struct.unpack_from("<I", out, 4)[0]
+    for e in range(at + 2, at + 2 + 12 * struct.unpack_from("<H", out, at)[0], 12):
+        if struct.unpack_from("<H", out, e)[0] == tag:
+            if kind:
+                struct.pack_into("<H", out, e + 2, kind)
+            if value is not None:
+                struct.pack_into("<i" if value < 0 else "<I", out, e + 8, value)
+    return bytes(out)
+
+
+def test_malformed_files_are_rows_with_errors(spark):
+    tiled = tiff.write([np.arange(1024, dtype=np.uint8).reshape(32, 32)], tile=(16, 16))
+    plain = tiff.write([np.zeros((8, 8), np.uint8)], compression=tiff.NONE)
+    two = bytearray(tiff.write([np.ones((4, 4), np.uint8)] * 2))
+    at = struct.unpack_from("<I", two, 4)[0]
+    struct.pack_into("<I", two, at + 2 + 12 * struct.unpack_from("<H", two, at)[0], 1 << 30)
+    bad = [
+        patched(tiled, tiff.TILE_WIDTH, value=0), patched(tiled, tiff.TILE_WIDTH, 9, -16), patched(tiled, tiff.WIDTH, 2), patched(tiled, tiff.WIDTH, 11), patched(tiled, tiff.SAMPLES, value=0),
+        patched(patched(plain, tiff.WIDTH, value=1 << 31), tiff.HEIGHT, value=1 << 31), patched(plain, tiff.ROWS_PER_STRIP, value=0), patched(plain, tiff.COMPRESSION, value=tiff.LZW), patched(plain, tiff.COMPRESSION, value=77),
+    ]
+    rows = tiff.tiff_pages(spark.createDataFrame([(i, x) for i, x in enumerate([*bad, bytes(two)])], "id long, data binary"), "id", "data").collect()
+    assert [(r["id"], r["error"] is None) for r in rows] == [*[(i, i == 6) for i in range(len(bad))], (len(bad), True), (len(bad), False)]
+    assert rows[-2]["pixels"] == b"\1" * 16 and rows[-2]["n_pages"] == 2
+    rng = random.Random(3)
+    for _ in range(400):  # any bytes: rows, never an exception
+        junk = bytearray(tiled)
+        for _ in range(rng.randint(1, 6)):
+            junk[rng.randrange(len(junk))] = rng.randrange(256)
+        assert tiff._page_rows(bytes(junk))
+    bomb = zlib.compress(b"\0" * (1 << 26))
+    assert len(tiff._inflate(bomb, tiff.DEFLATE, 100)) == 100
+
+
+def read_grey(data):
+    """Samples of a little-endian file of deflated strips with horizontal differences, by a reader of its own."""
+    out, at = [], struct.unpack_from("<I", data, 4)[0]
+    while at:
+        n = struct.unpack_from("<H", data, at)[0]
+        tags = {}
+        for i in range(n):
+            tag, kind, count = struct.unpack_from("<HHI", data, at + 2 + 12 * i)
+            size = {3: 2, 4: 4}[kind] * count
+            where = at + 10 + 12 * i if size <= 4 else struct.unpack_from("<I", data, at + 10 + 12 * i)[0]
+            tags[tag] = struct.unpack_from(f"<{count}{'H' if kind == 3 else 'I'}", data, where)
+        assert tags[256] == (64,) and tags[258] == (8,) and tags[259] == (8,) and tags[317] == (2,)
+        for a, b in zip(tags[273], tags[279], strict=True):
+            raw = zlib.decompress(data[a : a + b])
+            for lo in range(0, len(raw), 64):
+                total = 0
+                for x in raw[lo : lo + 64]:
+                    total = (total + x) & 255
+                    out.append(total)
+        at = struct.unpack_from("<I", data, at + 2 + 12 * n)[0]
+    return bytes(out)
+
+
+def test_stored_form_and_features(spark):
+    for r in tiff.stored_payloads(docs_of(spark, [*TEXTS[:9], "é" * 70_000])).collect():
+        if r["doc_id"] in (None, 1):
+            continue
+        raw = ([*TEXTS[:9], "é" * 70_000][r["doc_id"]] or "").encode()
+        padded = raw + b"\0" * (-len(raw) % 64 or (0 if raw else 64))
+        media = tiff.payload_file(raw)
+        assert read_grey(media) == padded and (r["media_bytes"], r["media_sha256"]) == (len(media), hashlib.sha256(media).hexdigest())
+        mean = sum(padded) / len(padded)
+        bins = [sum(x >> 5 == i for x in padded) * 1000 // len(padded) for i in range(8)]
+        spread = max(0.0, sum(x * x for x in padded) / len(padded) - mean * mean) ** 0.5
+        assert r["feature"] == f"p{-(-len(padded) // 64 // tiff.PAGE_ROWS)};r{len(padded) // 64};m{mean:.3f};d{spread:.3f};h{','.join(map(str, bins))}"
+
+
 def test_payloads(spark):
     for r in tiff.stored_payloads(docs_of(spark)).collect():
         if r["doc_id"] not in (None, 1):
@@ -196,6 +292,77 @@ def test_measures(spark):
         assert r["base_failed"] == (want[0] < 50 or 100 * want[4] > 50 * want[0])
 
 
+def character_slots(text, f):
+    """Slots of a text's character n-grams, one at a time."""
+    folded = "".join(c.lower() if f.fold and "A" <= c <= "Z" else c for c in text)
+    codes = [int.from_bytes(c.encode(), "big") for c in folded]
+    found = set()
+    for n in f.chars:
+        for i in range(len(codes) - n + 1):
+            h = 0
+            for x in codes[i : i + n]:
+                h = (h * 0x01000193 + x + 1) & 0xFFFFFFFF
+            found.add(((h ^ h >> 15) * (0x9E3779B1 + 2 * n) & 0xFFFFFFFF) >> (32 - f.bits))
+    return found
+
+
+def test_classifiers_against_brute_force(spark):
+    """Slots, ratios, scores and verdicts of the n-gram models, character by character."""
+    rng = random.Random(11)
+    stock = ["plain", "wörter", "слово", "日本語", "😀😀", "Nasty", "nasty", "x", "filler", "и", "été"]
+    texts = [" ".join(rng.choice(stock) for _ in range(rng.randint(1, 60))) for _ in range(120)]
+    y = np.array([("asty" in t) != (rng.random() < 0.1) for t in texts], float)
+    f = Features(chars=(2, 4), bits=16, fold=True)
+    slots = [character_slots(t, f) for t in texts]
+    assert all(set(present(t.encode(), f).tolist()) == s for t, s in zip(texts, slots, strict=True))
+    model = train([t.encode() for t in texts], y, f, ratio_scaled=True, z=1.0, l2=1e-3)
+    n1, n0 = y.sum(), len(y) - y.sum()
+    want = set()
+    for slot in set().union(*slots):
+        yes, no = (sum(slot in s and v == c for s, v in zip(slots, y, strict=True)) for c in (1, 0))
+        ratio = np.log((yes + 1) / (n1 + 2)) - np.log((no + 1) / (n0 + 2))
+        if abs(ratio) / np.sqrt(1 / (yes + 1) + 1 / (no + 1)) >= 1.0 and yes + no >= 3:
+            want.add(slot)
+    assert set(model.slots.tolist()) == want
+    weight = dict(zip(model.slots.tolist(), model.weights.tolist(), strict=True))
+    chance = lambda t: 1 / (1 + np.exp(-(model.a * (model.bias + sum(weight.get(x, 0.0) for x in character_slots(t, f))) + model.b)))
+    docs = spark.createDataFrame([*enumerate([*texts, "", None, "日"])], "doc_id long, text string")
+    for r in toxicity.scored(docs, model).collect():
+        assert abs(r["score"] - chance(([*texts, "", None, "日"])[r["doc_id"]] or "")) < 1e-9
+    kept = 0
+    for r in quality_rules.judged(docs, model).collect():
+        m = measures_of(r["text"])
+        assert r["kept"] == (not (m[0] < 50 or 100 * m[4] > 50 * m[0]) and chance(r["text"] or "") >= quality_rules.THRESHOLD)
+        kept += r["kept"]
+    assert 0 < len([1 for t in texts if len(t.split()) >= 50])
+
+
+def plain_statistics(text):
+    text = text or ""
+    n, chars, symbols, dup, repeated = measures_of(text)
+    w, count = words_of(text), lambda pattern: len(re.findall(pattern, text))
+    letters = count("[A-Za-z]") + sum(len(c.encode()) for c in text if ord(c) > 127)
+    lines_ = text.count("\n") + 1
+    bare = sum(not re.search("[A-Za-z]|[^\x00-\x7f]", x) for x in w)
+    return [n, chars / max(n, 1), symbols / max(chars, 1), count("[A-Z]") / max(letters, 1), count("[0-9]") / max(chars, 1), count("[.,;:!?]") / max(n, 1), dup / lines_, repeated / max(n, 1), len(set(w)) / max(n, 1), n / lines_, bare / max(n, 1)]
+
+
+def test_rule_scores_against_brute_force(spark):
+    rng = random.Random(12)
+    texts = [" ".join(rng.choice(["Some", "words", "12,", "a#b", "déjà", "!", "same same same"]) for _ in range(rng.randint(0, 80))) + "\nline\nline" * (i % 3) for i in range(200)]
+    x = np.array([plain_statistics(t) for t in texts])
+    y = ((x[:, 0] > 30) & (x[:, 4] < 0.05)).astype(float)
+    model = rule_ensemble.fit_statistics(x, y)
+    assert model.rules
+    at = {n: i for i, n in enumerate(rule_ensemble.STATISTICS)}
+    docs = spark.createDataFrame(list(enumerate([*texts, None, ""])), "doc_id long, text string")
+    for r in rule_ensemble.with_statistics(docs).withColumn("score", model.score()).collect():
+        own = plain_statistics(([*texts, None, ""])[r["doc_id"]])
+        assert np.allclose([r[k] for k in rule_ensemble.STATISTICS], own)
+        total = model.bias + sum(w for rule, w in zip(model.rules, model.weights, strict=True) if all((own[at[n]] > limit) == above for n, limit, above in rule))
+        assert abs(r["score"] - 1 / (1 + np.exp(-total))) < 1e-9
+
+
 def test_learners():
     rng = np.random.default_rng(0)
     x = rng.normal(size=(400, 5)).astype(np.float32)
@@ -246,6 +413,17 @@ def test_bpe_is_the_library(spark):
             assert np.frombuffer(ids, "<u4").tolist() == e.ids and coder.decode(ids) == library.decode(e.ids, skip_special_tokens=False), t[:50]
 
 
+def test_other_vocabularies_are_refused(tmp_path):
+    import json
+
+    with open(bpe.default_path(), encoding="utf-8") as f:
+        spec = json.load(f)
+    for change in ({"normalizer": {"type": "NFC"}}, {"pre_tokenizer": {"type": "ByteLevel", "add_prefix_space": True, "use_regex": True}}, {"model": spec["model"] | {"ignore_merges": True}}):
+        (tmp_path / "v.json").write_text(json.dumps(spec | change))
+        with pytest.raises(ValueError, match="not supported"):
+            bpe.Vocabulary(str(tmp_path / "v.json"))
+
+
 # --- lines and paragraphs -------------------------------------------------------------------------------------------------
 
 
