@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import json
 import os
+import shutil
 import sys
+import tempfile
 import time
 from pathlib import Path
 
@@ -32,7 +34,14 @@ CASES = {
     "five_expand": (FIVE, "expand", {}),
     "uniform5_divide": (uniform(5, 100), "divide", {"budget_rows": 100_000}),
     "uniform5_expand": (uniform(5, 100), "expand", {}),
+    "four_independent": (FOUR, "independent", {}),
+    "four_expand": (FOUR, "expand", {}),
     "star_divide": (STAR, "divide", {}),
+    "star_dense": (STAR, "dense", {}),
+    "star_chunked": (STAR, "chunked", {"chunk": 4}),
+    "star_expand": (STAR, "expand", {}),
+    "uniform7_divide": (uniform(7, 100), "divide", {"budget_rows": 200_000}),
+    "uniform7_expand": (uniform(7, 100), "expand", {}),
     "ocean5_divide": (observations("ocean"), "divide", {"budget_rows": 50_000}),
 }
 
@@ -40,15 +49,18 @@ CASES = {
 def main() -> None:
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
     cpus = os.environ.get("BENCH_CPUS", "8")
+    shared = tempfile.mkdtemp(prefix="cubeforge-bench-")  # one machine: all workers see it
     spark = (
         SparkSession.builder.master(f"local[{cpus}]").config("spark.driver.memory", "12g").config("spark.sql.shuffle.partitions", cpus).config("spark.sql.session.timeZone", "UTC")
-        .config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").getOrCreate()
+        .config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false")
+        .config("spark.checkpoint.dir", shared).config("spark.cleaner.referenceTracking.cleanCheckpoints", "true").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    suppress(SALES(spark, sf_dir))
+    for method in ("divide", "expand"):  # compiles, and starts the Python workers
+        suppress(cube(SALES(spark, sf_dir), CubeSpec(SALES.dims, SUM), method))
     took = {}
     for name, (relation, method, options) in CASES.items():
-        dims = relation.dims[:5]
+        dims = relation.dims
         if name == "ocean5_divide":
             dims, options = ("day", "hour", "lat", "station", "weather"), {"budget_rows": 50_000}
         began = time.time()
@@ -57,6 +69,7 @@ def main() -> None:
     total = round(sum(took.values()), 3)
     print(json.dumps({"metric": "cube_suite_seconds", "value": total, "unit": "sec", "queries": took, "sf": Path(sf_dir).name.removeprefix("sf")}))
     spark.stop()
+    shutil.rmtree(shared, ignore_errors=True)
 
 
 if __name__ == "__main__":
