@@ -23,13 +23,13 @@ def layout(spec: CubeSpec, states: DataFrame) -> T.StructType:
 def kernel_serves(spec: CubeSpec, states: DataFrame) -> bool:
     """Can the array kernel hold these states? Otherwise the JVM kernel does the work."""
     types = {f.name: f.dataType for f in states.schema.fields}
-    return bool(spec.states()) and all(how != "hll" and isinstance(types[n], _KERNEL_STATES) for n, how in spec.states())
+    return bool(spec.states()) and all(how not in ("hll", "theta", "kll") and isinstance(types[n], _KERNEL_STATES) for n, how in spec.states())
 
 
 def array_pieces(states: DataFrame, spec: CubeSpec, schema: T.StructType, dims, pinned, gids, *, cut=(), target=1 << 62, share=True, how="lex", plan: list[SortStep] | None = None) -> DataFrame:
     """Run the array kernel on every partition: groupings ``gids`` over ``dims``, all of which contain ``pinned``. plan: the sorts, if not the fewest."""
     wanted = [frozenset(spec.present(g)) for g in gids]
-    plan = plan or sort_plan(tuple(dims), tuple(pinned), how, wanted)
+    plan = plan or sort_plan(tuple(dims), tuple(pinned), how, wanted, follow=True)
     gid_of = {tuple(sorted(spec.present(g))): g for g in gids}
     mapper = piece_mapper(to_arrow_schema(schema), tuple(dims), spec.states(), plan, gid_of, spec.dims, tuple(cut), target, share)
     return states.mapInArrow(mapper, schema)

@@ -81,8 +81,11 @@ def sequence(orders: list[tuple], how: str = "lex", dims: tuple = ()) -> list[in
     return list(max(permutations(at), key=lambda p: sum(shared_prefix(orders[a], orders[b]) for a, b in zip(p, p[1:], strict=False))))
 
 
-def sort_plan(dims, pinned: tuple = (), how: str = "lex", wanted=None) -> list[SortStep]:
-    """Steps that put out every grouping which contains ``pinned`` (and is in ``wanted``, sets of dimensions, if given)."""
+def sort_plan(dims, pinned: tuple = (), how: str = "lex", wanted=None, follow: bool = False) -> list[SortStep]:
+    """Steps that put out every grouping which contains ``pinned`` (and is in ``wanted``, sets of dimensions, if given).
+
+    follow: the dimensions of a chain's coarsest node, which may stand in any order, take that of the step before as far as they can.
+    """
     free = tuple(d for d in dims if d not in pinned)
     chains = chain_cover(free)
     if wanted is not None:
@@ -92,6 +95,7 @@ def sort_plan(dims, pinned: tuple = (), how: str = "lex", wanted=None) -> list[S
     orders = [pinned + chain_order(c, free) for c in chains]
     steps, before = [], ()
     for i in sequence(orders, how, tuple(dims)):
-        steps.append(SortStep(orders[i], tuple(len(pinned) + len(n) for n in chains[i]), shared_prefix(before, orders[i])))
-        before = orders[i]
+        order = max(orders[i], pinned + chain_order(chains[i], free, before[len(pinned) :]), key=lambda o: shared_prefix(before, o)) if follow else orders[i]
+        steps.append(SortStep(order, tuple(len(pinned) + len(n) for n in chains[i]), shared_prefix(before, order)))
+        before = order
     return steps

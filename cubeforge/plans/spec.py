@@ -11,7 +11,7 @@ from pyspark.sql import types as T
 #: kind -> (partial kinds by suffix, class). The partial states merge with their own kind; count merges by sum.
 DISTRIBUTIVE = ("sum", "count", "min", "max", "bool_or", "bool_and", "bit_or", "bit_and", "bit_xor")
 ALGEBRAIC = ("avg", "var_pop", "stddev_pop")
-SKETCHED = ("approx_distinct",)
+SKETCHED = {"approx_distinct": "hll", "approx_distinct_theta": "theta", "approx_median": "kll"}  # and the sketch that is its state
 HOLISTIC = ("count_distinct", "median")
 
 
@@ -27,7 +27,7 @@ class Agg:
     name: str
 
     def __post_init__(self) -> None:
-        if self.kind not in DISTRIBUTIVE + ALGEBRAIC + SKETCHED + HOLISTIC:
+        if self.kind not in (*DISTRIBUTIVE, *ALGEBRAIC, *SKETCHED, *HOLISTIC):
             raise ValueError(f"unknown aggregate {self.kind!r}")
         if self.column == "*" and self.kind != "count":
             raise ValueError("only count takes *")
@@ -43,7 +43,7 @@ class Agg:
             both = [(n + "_n", "sum"), (n + "_s", "sum")]
             return both if self.kind == "avg" else [*both, (n + "_q", "sum")]
         if self.kind in SKETCHED:
-            return [(n, "hll")]
+            return [(n, SKETCHED[self.kind])]
         if not self.mergeable:
             raise ValueError(f"{self.kind} does not follow from finer groupings; use method='independent'")
         return [(n, "sum" if self.kind == "count" else self.kind)]
@@ -55,11 +55,22 @@ class Agg:
             d = c.cast("double")
             return [e.alias(n) for e, n in zip([F.count(c), F.sum(d), F.sum(d * d)], names, strict=False)]
         if self.kind in SKETCHED:
-            return [F.hll_sketch_agg(c).alias(names[0])]
+            return [self._sketch(c).alias(names[0])]
         return [_apply(self.kind, c).alias(names[0])]
 
     def merge(self) -> list[Column]:
-        return [(F.hll_union_agg(n) if how == "hll" else _apply(how, F.col(n))).alias(n) for n, how in self.states()]
+        unions = {"hll": F.hll_union_agg, "theta": F.theta_union_agg, "kll": F.kll_merge_agg_double}
+        return [(unions[how](n) if how in unions else _apply(how, F.col(n))).alias(n) for n, how in self.states()]
+
+    def _sketch(self, c: Column) -> Column:
+        how = SKETCHED[self.kind]
+        return F.hll_sketch_agg(c) if how == "hll" else F.theta_sketch_agg(c) if how == "theta" else F.kll_sketch_agg_double(c.cast("double"))
+
+    def _estimate(self, sketch: Column) -> Column:
+        how = SKETCHED[self.kind]
+        if how == "kll":
+            return F.when(F.kll_sketch_get_n_double(sketch) > 0, F.kll_sketch_get_quantile_double(sketch, F.lit(0.5)))
+        return F.hll_sketch_estimate(sketch) if how == "hll" else F.theta_sketch_estimate(sketch)
 
     def final(self) -> Column:
         s = [F.col(n) for n, _ in self.states()]
@@ -69,12 +80,14 @@ class Agg:
             var = F.when(s[0] > 0, F.greatest(s[2] / s[0] - (s[1] / s[0]) * (s[1] / s[0]), F.lit(0.0)))
             return (F.sqrt(var) if self.kind == "stddev_pop" else var).alias(self.name)
         if self.kind in SKETCHED:
-            return F.hll_sketch_estimate(s[0]).alias(self.name)
+            return self._estimate(s[0]).alias(self.name)
         return s[0].alias(self.name)
 
     def direct(self) -> Column:
         """From rows at once, with Spark's own aggregate."""
         c = F.lit(1) if self.column == "*" else F.col(self.column)
+        if self.kind in SKETCHED and self.kind != "approx_distinct":
+            return self._estimate(self._sketch(c)).alias(self.name)
         own = {"avg": F.avg, "var_pop": F.var_pop, "stddev_pop": F.stddev_pop, "approx_distinct": F.approx_count_distinct, "count_distinct": F.countDistinct, "median": F.median}
         return (own[self.kind](c) if self.kind in own else _apply(self.kind, c)).alias(self.name)
 

@@ -85,6 +85,8 @@ def register(r) -> None:
     r.add("cube_var_ext", lambda spark, d: _rounded(cube(NULLED(spark, d).withColumn("m", F.col("m") / 100000), _spec(NULLED, [("stddev_pop", "m", "a")]), budget_rows=BUDGET), "a", 3), f"select part, line, flag, gid, round(a, 3) as a from ({cube_sql(NULLED, 'stddev_pop(m / 100000.0) as a')})")
     r.add("cube_count_distinct_ext", _by(NULLED, "independent", [("count_distinct", "m", "n")]), cube_sql(NULLED, "count(distinct m) as n"))
     r.add("cube_approx_distinct_ext", _divide(SALES, [("approx_distinct", "m", "n")]))
+    r.add("cube_theta_ext", _divide(SALES, [("approx_distinct_theta", "m", "n")]))
+    r.add("cube_kll_ext", _divide(NULLED, [("approx_median", "m", "median"), ("count", "m", "n")]))
     r.add("cube_sql_source", _sql_source, cube_sql(SALES, SUM_SQL))
     r.add("cube_filtered_spec", lambda spark, d: cube(FOUR(spark, d), CubeSpec(("supp", "flag"), SUM, where="line = 1"), budget_rows=BUDGET), cube_sql(FOUR, SUM_SQL, ("supp", "flag"), f"select * from ({FOUR.sql}) where line = 1"))
     r.add("cube_independent", _by(SALES, "independent"), cube_sql(SALES, SUM_SQL))

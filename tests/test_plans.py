@@ -1,6 +1,6 @@
 """Lattice, chains, sort plans, matching, prefix tree, size and cost models: no Spark."""
 
-from itertools import permutations
+from itertools import combinations, permutations
 from math import comb, isclose
 
 import pytest
@@ -164,3 +164,13 @@ def test_io_of_the_staged_method_is_quadratic():
     assert sum(steps(staged)[-4:]) > 1.7 * sum(steps(staged)[:4])
     assert io.loglog_slope(ks[4:], staged[4:]) > 1.5 and io.io_matched(16).total / io.io_matched(12).total > 10
     assert [round(n) for name, n in io.io_staged(CARDS, ROWS, MEMORY).items if "runs" in name] == [2, 2]
+
+
+def test_free_dimensions_follow_the_step_before():
+    """The coarsest node's dimensions take the order of the step before: the same groupings, never less shared."""
+    for k in range(3, 8):
+        for wanted in (None, [c for n in (1, 2) for c in combinations(range(k), n)]):
+            plain, free = (sort_plan(tuple(range(k)), (), "lex", wanted, follow=f) for f in (False, True))
+            nodes = lambda plan: sorted(sorted(s.order[:n]) for s in plan for n in s.sizes)
+            assert nodes(plain) == nodes(free) and sum(s.shared for s in free) >= sum(s.shared for s in plain)
+    assert chain_order((frozenset("ABC"), frozenset("AB")), "ABC", prefer=("B", "A")) == ("B", "A", "C")

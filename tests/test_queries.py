@@ -121,7 +121,7 @@ def test_approximate_queries_are_near_the_exact(spark):
     for r in run("ag_percentile_approx").collect():
         m = exact[r["flag"]]["m"]
         assert m[int(0.49 * len(m))] <= r["median"] <= m[int(0.51 * len(m))]
-    for name, relation, dims, column in (("ag_hll_cube", FOUR, ("supp", "flag"), "part"), ("cube_approx_distinct_ext", SALES, SALES.dims, "m")):
+    for name, relation, dims, column in (("ag_hll_cube", FOUR, ("supp", "flag"), "part"), ("cube_approx_distinct_ext", SALES, SALES.dims, "m"), ("cube_theta_ext", SALES, SALES.dims, "m")):
         true = relation(spark, SMALL).cube(*dims).agg(F.grouping_id().alias("gid"), F.countDistinct(column).alias("exact"))
         got = run(name)
         value = got.columns[-1]
@@ -131,6 +131,20 @@ def test_approximate_queries_are_near_the_exact(spark):
         assert all(abs(r[0] - r[1]) <= max(1, 0.1 * r[1]) for r in rows)
 
 
+def test_approximate_medians(spark):
+    from cubeforge.workloads import NULLED
+
+    got = everything().queries["cube_kll_ext"](spark, SMALL)
+    true = NULLED(spark, SMALL).cube(*NULLED.dims).agg(F.grouping_id().alias("gid"), F.sort_array(F.array_compact(F.collect_list("m"))).alias("m"))
+    on = [got["gid"] == true["gid"], *[got[d].eqNullSafe(true[d]) for d in NULLED.dims]]
+    rows = got.join(true, on).select("median", "n", true["m"]).collect()
+    assert len(rows) == got.count()
+    for median, n, m in rows:
+        assert n == len(m) and (median is None) == (not m)
+        if m:
+            assert m[max(0, int(0.45 * n) - 2)] <= median <= m[min(n - 1, int(0.55 * n) + 2)]
+
+
 def test_streams_without_input(spark, tmp_path):
     from cubeforge.plans.spec import CubeSpec
     from cubeforge.streaming.cubes import complete_cube, drained, maintained_cube
