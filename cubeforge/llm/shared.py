@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -11,43 +9,11 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
+from cubeforge.sources.store import discard, shared_dir
+from cubeforge.sources.store import kept as stored
 
-_own = ""
 
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that the driver and all executors see: ``spark.checkpoint.dir``.
-
-    Only on one machine whose session names none, as in tests, a temporary folder is made.
-    """
-    global _own
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if found:
-        return found
-    if not spark.sparkContext.master.startswith("local["):
-        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
-    _own = _own or tempfile.mkdtemp(prefix="cubeforge-")
-    return _own
-
-
-def stored(df: DataFrame, name: str) -> DataFrame:
-    """Cut lineage: write ``df`` as Parquet into the shared folder and read it back.
-
-    A lost executor costs a re-read of shared files, not a recomputation of what stands above.
-    """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark).rstrip('/')}/cubeforge/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    back = spark.read.schema(df.schema).parquet(path)
-    back._cubeforge_path = path
-    return back
-
-
-def discard(df: DataFrame) -> None:
-    """Delete the files of a ``stored`` frame that nothing reads any more."""
-    jvm, spark = df.sparkSession._jvm, df.sparkSession
-    path = jvm.org.apache.hadoop.fs.Path(df._cubeforge_path)
-    path.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
+__all__ = ["as_bytes", "bounded_batches", "discard", "free_name", "pieces", "released", "shared_dir", "slices", "stored"]
 
 
 def released(*frames: DataFrame) -> None:
