@@ -49,7 +49,13 @@ def independent_cube(df: DataFrame, spec: CubeSpec) -> DataFrame:
         dims = spec.present(gid)
         rows = base.groupBy(*dims) if dims else base.groupBy(F.lit(0).alias("__one"))
         rows = rows.agg(*[a.direct() for a in spec.aggs])
-        out.append(rows.select(*[F.col(d) if d in dims else F.lit(None).cast(types[d]).alias(d) for d in spec.dims], F.lit(gid).cast("long").alias("gid"), *[a.name for a in spec.aggs]))
+        out.append(
+            rows.select(
+                *[F.col(d) if d in dims else F.lit(None).cast(types[d]).alias(d) for d in spec.dims],
+                F.lit(gid).cast("long").alias("gid"),
+                *[a.name for a in spec.aggs],
+            )
+        )
     return _union(out)
 
 
@@ -58,7 +64,10 @@ def expand_cube(df: DataFrame, spec: CubeSpec) -> DataFrame:
     base = spec.project(df)
     if not spec.k:
         return independent_cube(df, spec)
-    return base.cube(*spec.dims).agg(F.grouping_id().alias("gid"), *[a.direct() for a in spec.aggs]).select(*spec.dims, "gid", *[a.name for a in spec.aggs])
+    return base.cube(*spec.dims).agg(
+        F.grouping_id().alias("gid"),
+        *[a.direct() for a in spec.aggs],
+    ).select(*spec.dims, "gid", *[a.name for a in spec.aggs])
 
 
 PIECE = 1 << 16  # rows that a pass gathers before it puts groups out, if the leading dimension's values allow
@@ -74,7 +83,17 @@ def _passed(states: DataFrame, spec: CubeSpec, schema, order: list[str], gids: l
     if not kernel_serves(spec, states):
         return pieces(dealt, spec, schema, order, (lead,), gids, kernel="native")
     plan = [SortStep(tuple(order), tuple(sorted((len(spec.present(g)) for g in gids), reverse=True)), 0)] if one_sort else None
-    return array_pieces(dealt.sortWithinPartitions(*(order if one_sort else [lead])), spec, schema, order, (lead,), gids, cut=(lead,), target=PIECE, plan=plan)
+    return array_pieces(
+        dealt.sortWithinPartitions(*(order if one_sort else [lead])),
+        spec,
+        schema,
+        order,
+        (lead,),
+        gids,
+        cut=(lead,),
+        target=PIECE,
+        plan=plan,
+    )
 
 
 def matched_sort_cube(df: DataFrame, spec: CubeSpec, stats: Stats | None = None, cost: EdgeCost | None = None) -> DataFrame:
@@ -117,7 +136,10 @@ def staged_prefix_cube(df: DataFrame, spec: CubeSpec, mem_rows: int = 1_000_000,
     base = spec.project(df)
     stats = stats or profile(base, spec.dims)
     tree = prefix_tree(spec.k)
-    finest = kept(spec.partials(base), "finest") if spec.k else spec.merged(spec.as_states(base).withColumn("__one", F.lit(0)), ["__one"]).drop("__one")
+    finest = kept(spec.partials(base), "finest") if spec.k else spec.merged(
+        spec.as_states(base).withColumn("__one", F.lit(0)),
+        ["__one"],
+    ).drop("__one")
     schema, types = layout(spec, spec.as_states(base)), dict(base.dtypes)
     done, above = {0: finest}, {0: 0}  # stored cuboids; of each cuboid, its nearest stored ancestor or itself
     out = [spec.with_gid(finest, 0, types)]
@@ -160,7 +182,9 @@ def _cube_of_cells(index: np.ndarray, shape: list[int], states, all_axes: bool =
     cells = math.prod(shape)
     arrays = []
     for how, v, ok in states:
-        empty = 0 if how == "sum" else (np.inf if how == "min" else -np.inf) if v.dtype.kind == "f" else (np.iinfo(v.dtype).max if how == "min" else np.iinfo(v.dtype).min)
+        empty = 0 if how == "sum" else (np.inf if how == "min" else -np.inf) if v.dtype.kind == "f" else (
+            np.iinfo(v.dtype).max if how == "min" else np.iinfo(v.dtype).min
+        )
         a, has = np.full(cells, empty, v.dtype), np.zeros(cells, bool)
         use = slice(None) if ok is None else ok
         {"sum": np.add, "min": np.minimum, "max": np.maximum}[how].at(a, index[use], v[use])
@@ -207,7 +231,13 @@ def _array_states(data: pa.Table, spec: CubeSpec):
 
 def _coded_schema(spec: CubeSpec, states: DataFrame) -> T.StructType:
     types = {f.name: f.dataType for f in states.schema.fields}
-    return T.StructType([*[T.StructField(f"__c_{d}", T.LongType()) for d in spec.dims], T.StructField("gid", T.LongType()), *[T.StructField(n, types[n]) for n, _ in spec.states()]])
+    return T.StructType(
+        [
+            *[T.StructField(f"__c_{d}", T.LongType()) for d in spec.dims],
+            T.StructField("gid", T.LongType()),
+            *[T.StructField(n, types[n]) for n, _ in spec.states()],
+        ]
+    )
 
 
 def dense_array_cube(df: DataFrame, spec: CubeSpec, max_cells: int = 5_000_000) -> DataFrame:

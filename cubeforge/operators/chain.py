@@ -17,7 +17,13 @@ _KERNEL_STATES = (T.LongType, T.DoubleType, T.BooleanType, T.IntegerType)
 def layout(spec: CubeSpec, states: DataFrame) -> T.StructType:
     """dims, gid, states: the schema of cube rows before results are made of states."""
     types = {f.name: f.dataType for f in states.schema.fields}
-    return T.StructType([*[T.StructField(d, types[d]) for d in spec.dims], T.StructField("gid", T.LongType()), *[T.StructField(n, types[n]) for n, _ in spec.states()]])
+    return T.StructType(
+        [
+            *[T.StructField(d, types[d]) for d in spec.dims],
+            T.StructField("gid", T.LongType()),
+            *[T.StructField(n, types[n]) for n, _ in spec.states()],
+        ]
+    )
 
 
 def kernel_serves(spec: CubeSpec, states: DataFrame) -> bool:
@@ -26,7 +32,20 @@ def kernel_serves(spec: CubeSpec, states: DataFrame) -> bool:
     return bool(spec.states()) and all(how not in ("hll", "theta", "kll") and isinstance(types[n], _KERNEL_STATES) for n, how in spec.states())
 
 
-def array_pieces(states: DataFrame, spec: CubeSpec, schema: T.StructType, dims, pinned, gids, *, cut=(), target=1 << 62, share=True, how="lex", plan: list[SortStep] | None = None) -> DataFrame:
+def array_pieces(
+    states: DataFrame,
+    spec: CubeSpec,
+    schema: T.StructType,
+    dims,
+    pinned,
+    gids,
+    *,
+    cut=(),
+    target=1 << 62,
+    share=True,
+    how="lex",
+    plan: list[SortStep] | None = None,
+) -> DataFrame:
     """Run the array kernel on every partition: groupings ``gids`` over ``dims``, all of which contain ``pinned``. plan: the sorts, if not the fewest."""
     wanted = [frozenset(spec.present(g)) for g in gids]
     plan = plan or sort_plan(tuple(dims), tuple(pinned), how, wanted, follow=True)
@@ -68,5 +87,14 @@ def chain_cube(df: DataFrame, spec: CubeSpec, pinned=(), share: bool = True, ord
     states = spec.partials(spec.project(df))
     wanted = [g for g in (range(1 << spec.k) if gids is None else gids) if set(pinned) <= set(spec.present(g))]
     schema = layout(spec, states)
-    rows = pieces(states.coalesce(1) if kernel != "native" else states, spec, schema, spec.dims, tuple(pinned), wanted, kernel=kernel, **({} if kernel == "native" else {"share": share, "how": order}))
+    rows = pieces(
+        states.coalesce(1) if kernel != "native" else states,
+        spec,
+        schema,
+        spec.dims,
+        tuple(pinned),
+        wanted,
+        kernel=kernel,
+        **({} if kernel == "native" else {"share": share, "how": order}),
+    )
     return spec.finished(rows)

@@ -18,7 +18,10 @@ def dictionary(df: DataFrame, dim: str) -> DataFrame:
     parts = kept(values.repartitionByRange("value").sortWithinPartitions("value").withColumn("part", F.spark_partition_id()), "values")
     own = parts.withColumn("n", F.row_number().over(Window.partitionBy("part").orderBy("value")))
     counts = parts.groupBy("part").count()
-    shift = counts.select("part", (F.coalesce(F.sum("count").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).alias("shift"))
+    shift = counts.select(
+        "part",
+        (F.coalesce(F.sum("count").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).alias("shift"),
+    )
     return kept(own.join(F.broadcast(shift), "part").select("value", (F.col("n") + F.col("shift")).cast("long").alias("code")), "dictionary")
 
 

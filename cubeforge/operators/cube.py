@@ -20,7 +20,15 @@ def cube(df: DataFrame, spec: CubeSpec, method: str = "divide", **options) -> Da
         raise ValueError("holistic aggregates do not follow from finer groupings; use method='independent'")
     if method == "divide":
         return divide_cube(df, spec, **options).all()
-    own = {"chain": chain_cube, "independent": baselines.independent_cube, "matched": baselines.matched_sort_cube, "staged": baselines.staged_prefix_cube, "dense": baselines.dense_array_cube, "chunked": baselines.chunked_array_cube, "expand": baselines.expand_cube}
+    own = {
+        "chain": chain_cube,
+        "independent": baselines.independent_cube,
+        "matched": baselines.matched_sort_cube,
+        "staged": baselines.staged_prefix_cube,
+        "dense": baselines.dense_array_cube,
+        "chunked": baselines.chunked_array_cube,
+        "expand": baselines.expand_cube,
+    }
     if method not in own:
         raise ValueError(f"unknown method {method}; there are {METHODS}")
     return own[method](df, spec, **options)
@@ -50,7 +58,11 @@ def is_all(spec: CubeSpec, dim: str) -> Column:
 
 
 def render_all(cube_rows: DataFrame, spec: CubeSpec, marker: str = "ALL") -> DataFrame:
-    return cube_rows.select(*[F.when(is_all(spec, d), F.lit(marker)).otherwise(F.col(d).cast("string")).alias(d) for d in spec.dims], "gid", *[a.name for a in spec.aggs])
+    return cube_rows.select(
+        *[F.when(is_all(spec, d), F.lit(marker)).otherwise(F.col(d).cast("string")).alias(d) for d in spec.dims],
+        "gid",
+        *[a.name for a in spec.aggs],
+    )
 
 
 def cuboid(cube_rows: DataFrame, spec: CubeSpec, dims) -> DataFrame:
@@ -79,7 +91,13 @@ def digest(cube_rows: DataFrame, spec: CubeSpec, codes: list[Column], value: str
     mix = F.lit(0).cast("long")
     for i, c in enumerate(codes):
         mix = mix + (31 + 6 * i) * F.coalesce(c.cast("long"), F.lit(0))
-    return cube_rows.groupBy("gid").agg(F.count(F.lit(1)).alias("n_rows"), F.sum(value).cast("long").alias("total"), F.min(value).alias("least"), F.max(value).alias("greatest"), F.sum(mix % 1000003).cast("long").alias("fingerprint"))
+    return cube_rows.groupBy("gid").agg(
+        F.count(F.lit(1)).alias("n_rows"),
+        F.sum(value).cast("long").alias("total"),
+        F.min(value).alias("least"),
+        F.max(value).alias("greatest"),
+        F.sum(mix % 1000003).cast("long").alias("fingerprint"),
+    )
 
 
 def share_of_parent(cube_rows: DataFrame, spec: CubeSpec, fine, dropped: str, value: str) -> DataFrame:

@@ -111,7 +111,22 @@ def partition(states: DataFrame, keys, scheme: str, n: int) -> DataFrame:
     raise ValueError(f"unknown scheme {scheme}")
 
 
-def divide_cube(df: DataFrame, spec: CubeSpec, budget_rows: int | None = None, order="card_desc", scheme: str = "value", n_parts: int | None = None, unfold: int | str = 1, kernel: str = "auto", share: bool = True, gids=None, max_output_rows: float | None = None, stats: Stats | None = None, skew: bool = True, task_bytes: int = TASK_BYTES) -> CubeResult:
+def divide_cube(
+    df: DataFrame,
+    spec: CubeSpec,
+    budget_rows: int | None = None,
+    order="card_desc",
+    scheme: str = "value",
+    n_parts: int | None = None,
+    unfold: int | str = 1,
+    kernel: str = "auto",
+    share: bool = True,
+    gids=None,
+    max_output_rows: float | None = None,
+    stats: Stats | None = None,
+    skew: bool = True,
+    task_bytes: int = TASK_BYTES,
+) -> CubeResult:
     """The cube of ``df``. budget_rows: what fits in a task, by default what ``task_bytes`` hold. gids: which groupings to put out, all by default.
 
     scheme "value": a piece per value of the dimension; "hash", "range": a piece per partition. unfold: dimensions dealt out in one
@@ -209,7 +224,16 @@ class _Run:
     def types(self) -> dict[str, str]:
         return {f.name: f.dataType.simpleString() for f in self.schema.fields}
 
-    def phase(self, states: DataFrame, names: list[str], pinned: list[str], inner: list[str], gids: list[int], rows: int, store: bool) -> tuple[list[DataFrame], DataFrame | None, int]:
+    def phase(
+        self,
+        states: DataFrame,
+        names: list[str],
+        pinned: list[str],
+        inner: list[str],
+        gids: list[int],
+        rows: int,
+        store: bool,
+    ) -> tuple[list[DataFrame], DataFrame | None, int]:
         """Groupings ``gids`` over pinned + names, all of which contain pinned + inner, by one shuffle on pinned + inner.
 
         store: also the finest grouping, merged and stored, and its rows.
@@ -240,7 +264,11 @@ class _Run:
         if gids:
             native = self.options["kernel"] == "native"
             target = 1 if self.scheme == "value" and rows // max(1, self.stats.cards[keys[-1]]) > 1000 else min(self.budget, 1 << 16)
-            extra = {} if native else {"cut": tuple(keys), "target": target if self.scheme == "value" else self.budget, "share": self.options["share"]}
+            extra = {} if native else {
+                "cut": tuple(keys),
+                "target": target if self.scheme == "value" else self.budget,
+                "share": self.options["share"],
+            }
             source = dealt if native else dealt.sortWithinPartitions(*keys)
             out.append(pieces(source, spec, self.schema, dims, tuple(keys), gids, kernel=self.options["kernel"], **extra))
         return out, finest, rows

@@ -41,7 +41,9 @@ def _reduce(state: State, starts: np.ndarray) -> State:
         elif how in ("bit_and", "bool_and"):
             v = np.where(ok, v, True if v.dtype == bool else v.dtype.type(-1))
         else:
-            worst = (np.inf if how == "min" else -np.inf) if v.dtype.kind == "f" else (np.iinfo(v.dtype).max if how == "min" else np.iinfo(v.dtype).min) if v.dtype != bool else how == "min"
+            worst = (np.inf if how == "min" else -np.inf) if v.dtype.kind == "f" else (
+                np.iinfo(v.dtype).max if how == "min" else np.iinfo(v.dtype).min
+            ) if v.dtype != bool else how == "min"
             v = np.where(ok, v, v.dtype.type(worst))
         ok = np.logical_or.reduceat(ok, starts)
     if how == "sum":
@@ -51,7 +53,15 @@ def _reduce(state: State, starts: np.ndarray) -> State:
             if any(not -(1 << 63) <= int(x) < 1 << 63 for x in exact):
                 raise OverflowError("a sum exceeds BIGINT; use a DECIMAL(38,0) measure")
         return how, out, ok
-    ufunc = {"min": np.minimum, "max": np.maximum, "bool_or": np.logical_or, "bool_and": np.logical_and, "bit_or": np.bitwise_or, "bit_and": np.bitwise_and, "bit_xor": np.bitwise_xor}[how]
+    ufunc = {
+        "min": np.minimum,
+        "max": np.maximum,
+        "bool_or": np.logical_or,
+        "bool_and": np.logical_and,
+        "bit_or": np.bitwise_or,
+        "bit_and": np.bitwise_and,
+        "bit_xor": np.bitwise_xor,
+    }[how]
     return how, ufunc.reduceat(v, starts), ok
 
 
@@ -83,7 +93,14 @@ def combine_equal(codes: dict[str, np.ndarray], cards: dict[str, int], states: l
     return {d: codes[d][at][starts] for d in names}, [_reduce((h, v[at], None if ok is None else ok[at]), starts) for h, v, ok in states]
 
 
-def scan(steps: list[SortStep], codes: dict[str, np.ndarray], cards: dict[str, int], states: list[State], share: bool = True, counters: Counters | None = None) -> Iterator[tuple[tuple, dict[str, np.ndarray], list[State]]]:
+def scan(
+    steps: list[SortStep],
+    codes: dict[str, np.ndarray],
+    cards: dict[str, int],
+    states: list[State],
+    share: bool = True,
+    counters: Counters | None = None,
+) -> Iterator[tuple[tuple, dict[str, np.ndarray], list[State]]]:
     """(dimensions, their codes, states) of every grouping in ``steps``, each group once."""
     c, began = counters or Counters(), time.process_time()
     c.rows += len(states[0][1]) if states else 0
@@ -160,7 +177,17 @@ def load(data: pa.Table, dims: tuple[str, ...], states: list[tuple[str, str]]):
     return codes, cards, words, held
 
 
-def piece_mapper(schema: pa.Schema, dims: tuple[str, ...], states: list[tuple[str, str]], plan: list[SortStep], gid_of: dict[tuple, int], all_dims: tuple[str, ...], cut: tuple[str, ...] = (), target: int = 1 << 62, share: bool = True) -> Callable:
+def piece_mapper(
+    schema: pa.Schema,
+    dims: tuple[str, ...],
+    states: list[tuple[str, str]],
+    plan: list[SortStep],
+    gid_of: dict[tuple, int],
+    all_dims: tuple[str, ...],
+    cut: tuple[str, ...] = (),
+    target: int = 1 << 62,
+    share: bool = True,
+) -> Callable:
     """For mapInArrow. Rows come sorted by ``cut``; a piece is at least ``target`` rows and ends where ``cut`` changes.
 
     Without ``cut`` the whole partition is one piece. Memory: one piece, as codes and states, and one sorted copy.

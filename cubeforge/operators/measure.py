@@ -18,7 +18,16 @@ from cubeforge.plans.iomodel import cpu_share, io_seconds
 COST = "k long, card long, share boolean, t long, sorts long, positions long, skipped long, moved long, cube_rows long, cpu_s double, wall_s double, io_s double, cpu_share double"
 
 
-def _cost(data: pa.Table, dims: tuple[str, ...], card: int, share: bool, how: str = "lex", value_bytes: int = 4, rate: float = 1.5e6, repeat: int = 1) -> tuple:
+def _cost(
+    data: pa.Table,
+    dims: tuple[str, ...],
+    card: int,
+    share: bool,
+    how: str = "lex",
+    value_bytes: int = 4,
+    rate: float = 1.5e6,
+    repeat: int = 1,
+) -> tuple:
     """One row of ``COST`` for the cube of a sum over ``m``: the least CPU of ``repeat`` runs; I/O of input and output at ``rate``."""
     best = None
     for _ in range(repeat):

@@ -95,7 +95,11 @@ def sort_plan(dims, pinned: tuple = (), how: str = "lex", wanted=None, follow: b
     orders = [pinned + chain_order(c, free) for c in chains]
     steps, before = [], ()
     for i in sequence(orders, how, tuple(dims)):
-        order = max(orders[i], pinned + chain_order(chains[i], free, before[len(pinned) :]), key=lambda o: shared_prefix(before, o)) if follow else orders[i]
+        order = max(
+            orders[i],
+            pinned + chain_order(chains[i], free, before[len(pinned) :]),
+            key=lambda o: shared_prefix(before, o),
+        ) if follow else orders[i]
         steps.append(SortStep(order, tuple(len(pinned) + len(n) for n in chains[i]), shared_prefix(before, order)))
         before = order
     return steps

@@ -88,15 +88,45 @@ class Agg:
         c = F.lit(1) if self.column == "*" else F.col(self.column)
         if self.kind in SKETCHED and self.kind != "approx_distinct":
             return self._estimate(self._sketch(c)).alias(self.name)
-        own = {"avg": F.avg, "var_pop": F.var_pop, "stddev_pop": F.stddev_pop, "approx_distinct": F.approx_count_distinct, "count_distinct": F.countDistinct, "median": F.median}
+        own = {
+            "avg": F.avg,
+            "var_pop": F.var_pop,
+            "stddev_pop": F.stddev_pop,
+            "approx_distinct": F.approx_count_distinct,
+            "count_distinct": F.countDistinct,
+            "median": F.median,
+        }
         return (own[self.kind](c) if self.kind in own else _apply(self.kind, c)).alias(self.name)
 
 
 def _apply(how: str, c: Column) -> Column:
-    return {"sum": F.sum, "count": F.count, "min": F.min, "max": F.max, "bool_or": F.bool_or, "bool_and": F.bool_and, "bit_or": F.bit_or, "bit_and": F.bit_and, "bit_xor": F.bit_xor}[how](c)
-
-
-_GROUPABLE = (T.LongType, T.IntegerType, T.ShortType, T.ByteType, T.StringType, T.BooleanType, T.DateType, T.TimestampType, T.TimestampNTZType, T.DecimalType, T.DoubleType, T.FloatType)
+    return {
+        "sum": F.sum,
+        "count": F.count,
+        "min": F.min,
+        "max": F.max,
+        "bool_or": F.bool_or,
+        "bool_and": F.bool_and,
+        "bit_or": F.bit_or,
+        "bit_and": F.bit_and,
+        "bit_xor": F.bit_xor,
+    }[how](c)
+
+
+_GROUPABLE = (
+    T.LongType,
+    T.IntegerType,
+    T.ShortType,
+    T.ByteType,
+    T.StringType,
+    T.BooleanType,
+    T.DateType,
+    T.TimestampType,
+    T.TimestampNTZType,
+    T.DecimalType,
+    T.DoubleType,
+    T.FloatType,
+)
 
 
 @dataclass(frozen=True)
@@ -187,4 +217,8 @@ class CubeSpec:
     def with_gid(self, cuboid: DataFrame, gid: int, types: dict[str, str]) -> DataFrame:
         """A cuboid's rows in the layout of the cube: dims (null where ALL) of these types, gid, states."""
         kept = set(self.present(gid))
-        return cuboid.select(*[F.col(d) if d in kept else F.lit(None).cast(types[d]).alias(d) for d in self.dims], F.lit(gid).cast("long").alias("gid"), *[n for n, _ in self.states()])
+        return cuboid.select(
+            *[F.col(d) if d in kept else F.lit(None).cast(types[d]).alias(d) for d in self.dims],
+            F.lit(gid).cast("long").alias("gid"),
+            *[n for n, _ in self.states()],
+        )

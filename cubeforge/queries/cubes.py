@@ -58,7 +58,17 @@ def _digested(relation: Relation, kinds: list[str], agg: str = "sum", **options)
 def register(r) -> None:
     full = cube_sql(FOUR, SUM_SQL)
     r.add("cube_intro_sales", sales_cube, cube_sql(SALES, SUM_SQL))
-    for name, options in {"value": {}, "hash": {"scheme": "hash"}, "range": {"scheme": "range"}, "unfold2": {"unfold": 2}, "all_phases": {"unfold": "all_phases"}, "fits": {"budget_rows": 10**9}, "order_given": {"order": "given"}, "native": {"kernel": "native"}, "noshare": {"share": False}}.items():
+    for name, options in {
+        "value": {},
+        "hash": {"scheme": "hash"},
+        "range": {"scheme": "range"},
+        "unfold2": {"unfold": 2},
+        "all_phases": {"unfold": "all_phases"},
+        "fits": {"budget_rows": 10**9},
+        "order_given": {"order": "given"},
+        "native": {"kernel": "native"},
+        "noshare": {"share": False},
+    }.items():
         r.add(f"cube_divide_{name}", _divide(FOUR, **options), full)
     r.add("cube_divide_skew", _divide(SKEWED), cube_sql(SKEWED, SUM_SQL))
     r.add("cube_divide_min_max_group", _min_max_group, full)
@@ -67,13 +77,36 @@ def register(r) -> None:
     r.add("cube_chain_noshare", _by(FOUR, "chain", share=False), full)
     r.add("cube_chain_best_sequence", _by(FOUR, "chain", order="best"), full)
     r.add("cube_chain_pinned", lambda spark, d: chain_cube(FOUR(spark, d), _spec(FOUR), pinned=("part",)), f"select * from ({full}) where gid < 8")
-    r.add("cube_finest_fragment", lambda spark, d: divide_cube(FOUR(spark, d), _spec(FOUR), budget_rows=BUDGET).finest, f"select * from ({full}) where gid = 0")
-    r.add("cube_rest_fragment", lambda spark, d: divide_cube(FOUR(spark, d), _spec(FOUR), budget_rows=BUDGET).rest, f"select * from ({full}) where gid <> 0")
+    r.add(
+        "cube_finest_fragment",
+        lambda spark, d: divide_cube(FOUR(spark, d), _spec(FOUR), budget_rows=BUDGET).finest,
+        f"select * from ({full}) where gid = 0",
+    )
+    r.add(
+        "cube_rest_fragment",
+        lambda spark, d: divide_cube(FOUR(spark, d), _spec(FOUR), budget_rows=BUDGET).rest,
+        f"select * from ({full}) where gid <> 0",
+    )
     r.add("cube_count", _divide(FOUR, [("count", "*", "n")]), cube_sql(FOUR, "count(*) as n"))
     r.add("cube_min", _divide(FOUR, [("min", "m", "lo")]), cube_sql(FOUR, "min(m) as lo"))
     r.add("cube_max", _divide(FOUR, [("max", "m", "hi")]), cube_sql(FOUR, "max(m) as hi"))
-    several = [("sum", "m", "s"), ("count", "m", "n"), ("min", "m", "lo"), ("max", "m", "hi"), ("bit_or", "q", "bits_or"), ("bit_and", "q", "bits_and"), ("bit_xor", "q", "bits_xor")]
-    r.add("cube_multi_agg", _divide(FOUR, several), cube_sql(FOUR, "cast(sum(m) as bigint) as s, count(m) as n, min(m) as lo, max(m) as hi, bit_or(q) as bits_or, bit_and(q) as bits_and, bit_xor(q) as bits_xor"))
+    several = [
+        ("sum", "m", "s"),
+        ("count", "m", "n"),
+        ("min", "m", "lo"),
+        ("max", "m", "hi"),
+        ("bit_or", "q", "bits_or"),
+        ("bit_and", "q", "bits_and"),
+        ("bit_xor", "q", "bits_xor"),
+    ]
+    r.add(
+        "cube_multi_agg",
+        _divide(FOUR, several),
+        cube_sql(
+            FOUR,
+            "cast(sum(m) as bigint) as s, count(m) as n, min(m) as lo, max(m) as hi, bit_or(q) as bits_or, bit_and(q) as bits_and, bit_xor(q) as bits_xor",
+        ),
+    )
     nulls = [("sum", "m", "s"), ("count", "m", "n"), ("min", "m", "lo"), ("count", "*", "rows")]
     nulls_sql = cube_sql(NULLED, 'cast(sum(m) as bigint) as s, count(m) as n, min(m) as lo, count(*) as "rows"')
     r.add("cube_null_dims", _divide(NULLED, nulls), nulls_sql)
@@ -81,21 +114,41 @@ def register(r) -> None:
     r.add("cube_string_dims_coded", lambda spark, d: coded_cube(STAR(spark, d), _spec(STAR), budget_rows=BUDGET), cube_sql(STAR, SUM_SQL))
     r.add("cube_zero_dims", lambda spark, d: cube(FOUR(spark, d), CubeSpec((), SUM)), cube_sql(FOUR, SUM_SQL, ()))
     r.add("cube_one_dim", lambda spark, d: cube(FOUR(spark, d), CubeSpec(("supp",), SUM), budget_rows=BUDGET), cube_sql(FOUR, SUM_SQL, ("supp",)))
-    r.add("cube_avg_ext", lambda spark, d: _rounded(cube(NULLED(spark, d), _spec(NULLED, [("avg", "m", "a")]), budget_rows=BUDGET), "a"), f"select part, line, flag, gid, round(a, 4) as a from ({cube_sql(NULLED, 'avg(m) as a')})")
-    r.add("cube_var_ext", lambda spark, d: _rounded(cube(NULLED(spark, d).withColumn("m", F.col("m") / 100000), _spec(NULLED, [("stddev_pop", "m", "a")]), budget_rows=BUDGET), "a", 3), f"select part, line, flag, gid, round(a, 3) as a from ({cube_sql(NULLED, 'stddev_pop(m / 100000.0) as a')})")
+    r.add(
+        "cube_avg_ext",
+        lambda spark, d: _rounded(cube(NULLED(spark, d), _spec(NULLED, [("avg", "m", "a")]), budget_rows=BUDGET), "a"),
+        f"select part, line, flag, gid, round(a, 4) as a from ({cube_sql(NULLED, 'avg(m) as a')})",
+    )
+    r.add(
+        "cube_var_ext",
+        lambda spark, d: _rounded(
+            cube(NULLED(spark, d).withColumn("m", F.col("m") / 100000), _spec(NULLED, [("stddev_pop", "m", "a")]), budget_rows=BUDGET),
+            "a",
+            3,
+        ),
+        f"select part, line, flag, gid, round(a, 3) as a from ({cube_sql(NULLED, 'stddev_pop(m / 100000.0) as a')})",
+    )
     r.add("cube_count_distinct_ext", _by(NULLED, "independent", [("count_distinct", "m", "n")]), cube_sql(NULLED, "count(distinct m) as n"))
     r.add("cube_approx_distinct_ext", _divide(SALES, [("approx_distinct", "m", "n")]))
     r.add("cube_theta_ext", _divide(SALES, [("approx_distinct_theta", "m", "n")]))
     r.add("cube_kll_ext", _divide(NULLED, [("approx_median", "m", "median"), ("count", "m", "n")]))
     r.add("cube_sql_source", _sql_source, cube_sql(SALES, SUM_SQL))
-    r.add("cube_filtered_spec", lambda spark, d: cube(FOUR(spark, d), CubeSpec(("supp", "flag"), SUM, where="line = 1"), budget_rows=BUDGET), cube_sql(FOUR, SUM_SQL, ("supp", "flag"), f"select * from ({FOUR.sql}) where line = 1"))
+    r.add(
+        "cube_filtered_spec",
+        lambda spark, d: cube(FOUR(spark, d), CubeSpec(("supp", "flag"), SUM, where="line = 1"), budget_rows=BUDGET),
+        cube_sql(FOUR, SUM_SQL, ("supp", "flag"), f"select * from ({FOUR.sql}) where line = 1"),
+    )
     r.add("cube_independent", _by(SALES, "independent"), cube_sql(SALES, SUM_SQL))
     r.add("cube_matched_sort", _by(FOUR, "matched"), full)
     r.add("cube_staged_prefix", _by(FOUR, "staged", mem_rows=3000, page_rows=100), full)
     r.add("cube_dense_array", _by(STAR, "dense"), cube_sql(STAR, SUM_SQL))
     r.add("cube_chunked_array", _by(STAR, "chunked", chunk=4), cube_sql(STAR, SUM_SQL))
     r.add("cube_expand", _by(FOUR, "expand"), full)
-    r.add("measure_cuboid_rows", lambda spark, d: measure_rows(sales_cube(spark, d)), f"select gid, count(*)::bigint as n_rows from ({cube_sql(SALES, SUM_SQL)}) group by gid")
+    r.add(
+        "measure_cuboid_rows",
+        lambda spark, d: measure_rows(sales_cube(spark, d)),
+        f"select gid, count(*)::bigint as n_rows from ({cube_sql(SALES, SUM_SQL)}) group by gid",
+    )
     r.add("model_error", _model_error)
     r.add("measure_cube_ratio", _cube_ratio_measured, _RATIO_MEASURED)
     r.add("model_vs_actual", _model_vs_actual, "select cast(31 as bigint) as n_cuboids, true as within_3_percent")
@@ -112,7 +165,11 @@ def register(r) -> None:
     r.add("w_star", _divide(STAR), cube_sql(STAR, SUM_SQL))
     r.add("w_events", *_digested(EVENTS, ["int", "int", "int", "text", "text"]))
     r.add("w_text_meta", _divide(TEXT_META, [("count", "*", "n"), ("sum", "m", "sum_m")]), cube_sql(TEXT_META, "count(*) as n, " + SUM_SQL))
-    turns = Relation(("role", "turn"), lambda spark, d: table(spark, d, "conversations").select("role", "turn"), "select role, turn from conversations")
+    turns = Relation(
+        ("role", "turn"),
+        lambda spark, d: table(spark, d, "conversations").select("role", "turn"),
+        "select role, turn from conversations",
+    )
     r.add("w_conversations", _divide(turns, [("count", "*", "n")]), cube_sql(turns, "count(*) as n"))
     kinds = Relation(("label",), lambda spark, d: table(spark, d, "embeddings").select("label"), "select label from embeddings")
     r.add("w_embeddings", _divide(kinds, [("count", "*", "n")]), cube_sql(kinds, "count(*) as n"))
@@ -146,7 +203,10 @@ def _model_vs_actual(spark, d):
     actual = measure_rows(divide_cube(base, spec, budget_rows=20_000).all())
     from cubeforge.plans.sizes import expected_rows
 
-    model = spark.createDataFrame([(g, float(expected_rows([stats.cards[c] for c in spec.present(g)], stats.rows))) for g in range(1 << spec.k)], "gid long, expected double")
+    model = spark.createDataFrame(
+        [(g, float(expected_rows([stats.cards[c] for c in spec.present(g)], stats.rows))) for g in range(1 << spec.k)],
+        "gid long, expected double",
+    )
     both = actual.join(F.broadcast(model), "gid").where("gid <> 31")
     close = F.abs(F.col("expected") - F.col("n_rows")) <= F.greatest(F.lit(3.0), 0.03 * F.col("n_rows"))
     return both.agg(F.count("*").alias("n_cuboids"), F.bool_and(close).alias("within_3_percent"))

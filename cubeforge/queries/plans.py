@@ -39,26 +39,82 @@ def _chains_rows() -> list[tuple]:
 
 def register(r) -> None:
     r.add("lattice_nodes", lambda spark, d: lattice_df(spark, 6), "select range as gid, cast(6 - bit_count(range) as int) as width from range(64)")
-    r.add("lattice_edges", lambda spark, d: edges_df(spark, 6), "select g.range as parent, g.range | (1::bigint << b.range) as child from range(64) g, range(6) b where g.range & (1::bigint << b.range) = 0")
-    r.add("jn_theta_lattice", lambda spark, d: _derivable(spark, 5), "select a.range as finer, b.range as coarser from range(32) a, range(32) b where a.range & b.range = a.range and a.range <> b.range")
-    chains = [(0, "ABCD>ABC>AB>A>-", "ABCD"), (1, "ABD>AD>D", "DAB"), (2, "ACD>AC>C", "CAD"), (3, "BCD>BC>B", "BCD"), (4, "BD", "BD"), (5, "CD", "CD")]
-    r.add("chains_k4", lambda spark, d: spark.createDataFrame(_chains_rows(), "n long, chain string, sort_order string"), _values(chains, "n, chain, sort_order"))
-    r.add("chain_counts", lambda spark, d: spark.createDataFrame([(k, len(chain_cover(range(k)))) for k in range(1, 11)], "k long, n_chains long"), _values([(k, comb(k, k // 2)) for k in range(1, 11)], "k, n_chains"))
+    r.add(
+        "lattice_edges",
+        lambda spark, d: edges_df(spark, 6),
+        "select g.range as parent, g.range | (1::bigint << b.range) as child from range(64) g, range(6) b where g.range & (1::bigint << b.range) = 0",
+    )
+    r.add(
+        "jn_theta_lattice",
+        lambda spark, d: _derivable(spark, 5),
+        "select a.range as finer, b.range as coarser from range(32) a, range(32) b where a.range & b.range = a.range and a.range <> b.range",
+    )
+    chains = [
+        (0, "ABCD>ABC>AB>A>-", "ABCD"),
+        (1, "ABD>AD>D", "DAB"),
+        (2, "ACD>AC>C", "CAD"),
+        (3, "BCD>BC>B", "BCD"),
+        (4, "BD", "BD"),
+        (5, "CD", "CD"),
+    ]
+    r.add(
+        "chains_k4",
+        lambda spark, d: spark.createDataFrame(_chains_rows(), "n long, chain string, sort_order string"),
+        _values(chains, "n, chain, sort_order"),
+    )
+    r.add(
+        "chain_counts",
+        lambda spark, d: spark.createDataFrame([(k, len(chain_cover(range(k)))) for k in range(1, 11)], "k long, n_chains long"),
+        _values([(k, comb(k, k // 2)) for k in range(1, 11)], "k, n_chains"),
+    )
     steps = [(0, "ABCD", 0), (1, "BCD", 0), (2, "BD", 1), (3, "CAD", 0), (4, "CD", 1), (5, "DAB", 0)]
-    r.add("sort_plan_k4", lambda spark, d: spark.createDataFrame([(i, "".join(s.order), s.shared) for i, s in enumerate(sort_plan("ABCD"))], "n long, sort_order string, shared long"), _values(steps, "n, sort_order, shared"))
+    r.add(
+        "sort_plan_k4",
+        lambda spark, d: spark.createDataFrame(
+            [(i, "".join(s.order), s.shared) for i, s in enumerate(sort_plan("ABCD"))],
+            "n long, sort_order string, shared long",
+        ),
+        _values(steps, "n, sort_order, shared"),
+    )
     r.add("matched_tree_k4", _matched_tree)
     r.add("matched_levels_k4", _matched_levels, "select cast(15 as bigint) as n_edges, true as one_sorted_edge_a_parent, true as enough_paths")
     r.add("prefix_tree_k4", lambda spark, d: spark.createDataFrame(sorted(prefix_tree(4).items()), "child long, parent long"), _PREFIX_SQL)
-    r.add("piece_census_ex", lambda spark, d: spark.createDataFrame(sorted(iomodel.piece_census(CARDS, ROWS, MEMORY).items()), "dims long, pieces long"), _values([(3, 101), (4, 100), (5, 100), (6, 100)], "dims, pieces"))
+    r.add(
+        "piece_census_ex",
+        lambda spark, d: spark.createDataFrame(sorted(iomodel.piece_census(CARDS, ROWS, MEMORY).items()), "dims long, pieces long"),
+        _values([(3, 101), (4, 100), (5, 100), (6, 100)], "dims, pieces"),
+    )
     r.add("model_cuboid_rows", _cuboid_rows, _CUBOID_ROWS_SQL)
     r.add("model_cube_ratio", _cube_ratio, _RATIO_SQL)
     r.add("model_cube_ratio_whole", lambda spark, d: _cube_ratio(spark, d, range(1, 10), (4, 16, 64, 256, 1024, 4096)))
-    r.add("model_io_three_methods", _three_methods, _values([("divide", 10.4, 11.5), ("matched", 104.9, 105.1), ("staged", 21.0, 21.6)], "method, at_least, at_most").replace("select *", "select method, true as within"))
+    r.add(
+        "model_io_three_methods",
+        _three_methods,
+        _values(
+            [("divide", 10.4, 11.5), ("matched", 104.9, 105.1), ("staged", 21.0, 21.6)],
+            "method, at_least, at_most",
+        ).replace("select *", "select method, true as within"),
+    )
     r.add("model_io_growth", _io_growth, "select true as divide_is_linear, true as matched_is_exponential")
-    r.add("model_cpu_pieces", lambda spark, d: spark.createDataFrame([(iomodel.cpu_divide(iomodel.piece_census(CARDS, ROWS, MEMORY), PIECE_SECONDS), round(iomodel.as_passes(105137, ROWS, 32), 1))], "cpu_s double, passes double"), "select cast(100 * 508 + 100 * 317 + 100 * 189 + 101 * 37 as double) as cpu_s, cast(24.6 as double) as passes")
+    r.add(
+        "model_cpu_pieces",
+        lambda spark, d: spark.createDataFrame(
+            [(iomodel.cpu_divide(iomodel.piece_census(CARDS, ROWS, MEMORY), PIECE_SECONDS), round(iomodel.as_passes(105137, ROWS, 32), 1))],
+            "cpu_s double, passes double",
+        ),
+        "select cast(100 * 508 + 100 * 317 + 100 * 189 + 101 * 37 as double) as cpu_s, cast(24.6 as double) as passes",
+    )
     r.add("model_regimes", _regimes, _values([(16, 5), (64, 4), (1024, 2), (4096, 2)], "card, first_sparse_k"))
-    r.add("sparsity_stats", _sparsity, "select count(*)::bigint as n_rows, count(distinct l_partkey)::bigint as parts, count(distinct l_suppkey)::bigint as supps, count(*) < count(distinct l_partkey) * count(distinct l_suppkey) as sparse from lineitem")
-    r.add("sharing_counters", _sharing, _values([(6, 20, 82, 19), (7, 35, 169, 42), (8, 70, 373, 118), (9, 126, 760, 249)], "k, sorts, positions, shared"))
+    r.add(
+        "sparsity_stats",
+        _sparsity,
+        "select count(*)::bigint as n_rows, count(distinct l_partkey)::bigint as parts, count(distinct l_suppkey)::bigint as supps, count(*) < count(distinct l_partkey) * count(distinct l_suppkey) as sparse from lineitem",
+    )
+    r.add(
+        "sharing_counters",
+        _sharing,
+        _values([(6, 20, 82, 19), (7, 35, 169, 42), (8, 70, 373, 118), (9, 126, 760, 249)], "k, sorts, positions, shared"),
+    )
     r.add("kernel_cost_sharing", _kernel_cost)
     r.add("kernel_cost_growth", lambda spark, d: exponents(_series(spark, (10_000, 30_000, 100_000), (1, 3, 5))))
     r.add("w_cost_series", lambda spark, d: _series(spark, (10_000, 100_000), (1, 3, 5, 7)))
@@ -100,13 +156,19 @@ def _four_cost(spark, d) -> EdgeCost:
 
 
 def _matched_tree(spark, d):
-    return spark.createDataFrame([(e.parent, e.child, e.sorted) for e in matched_tree(4, _four_cost(spark, d))], "parent long, child long, is_sorted boolean")
+    return spark.createDataFrame(
+        [(e.parent, e.child, e.sorted) for e in matched_tree(4, _four_cost(spark, d))],
+        "parent long, child long, is_sorted boolean",
+    )
 
 
 def _matched_levels(spark, d):
     tree = matched_tree(4, _four_cost(spark, d))
     used = [e.parent for e in tree if e.sorted]
-    return spark.createDataFrame([(len(tree), len(used) == len(set(used)), len(paths_of(tree)) >= comb(4, 2))], "n_edges long, one_sorted_edge_a_parent boolean, enough_paths boolean")
+    return spark.createDataFrame(
+        [(len(tree), len(used) == len(set(used)), len(paths_of(tree)) >= comb(4, 2))],
+        "n_edges long, one_sorted_edge_a_parent boolean, enough_paths boolean",
+    )
 
 
 def _cuboid_rows(spark, d):
@@ -119,7 +181,10 @@ def _pandas_scalar(spark, d):
     def expected(cells: pd.Series) -> pd.Series:
         return pd.Series(np.where(cells <= 1, 1.0, -cells * np.expm1(60000 * np.log1p(-1 / np.maximum(cells, 1.5)))))
 
-    return lattice_df(spark, 4).select("gid", F.round(expected(F.pow(F.lit(20.0), (F.lit(4) - F.bit_count("gid")).cast("double")))).cast("long").alias("expected"))
+    return lattice_df(spark, 4).select(
+        "gid",
+        F.round(expected(F.pow(F.lit(20.0), (F.lit(4) - F.bit_count("gid")).cast("double")))).cast("long").alias("expected"),
+    )
 
 
 def _cube_ratio(spark, d, ks=range(1, 4), cards=(4, 16, 64, 256)):
@@ -128,7 +193,11 @@ def _cube_ratio(spark, d, ks=range(1, 4), cards=(4, 16, 64, 256)):
 
 
 def _three_methods(spark, d):
-    got = {"divide": (iomodel.io_divide(CARDS, ROWS, MEMORY).total, 10.4, 11.5), "matched": (iomodel.io_matched(7).total, 104.9, 105.1), "staged": (iomodel.io_staged(CARDS, ROWS, MEMORY).total, 21.0, 21.6)}
+    got = {
+        "divide": (iomodel.io_divide(CARDS, ROWS, MEMORY).total, 10.4, 11.5),
+        "matched": (iomodel.io_matched(7).total, 104.9, 105.1),
+        "staged": (iomodel.io_staged(CARDS, ROWS, MEMORY).total, 21.0, 21.6),
+    }
     return spark.createDataFrame([(m, lo <= x <= hi) for m, (x, lo, hi) in got.items()], "method string, within boolean")
 
 
@@ -137,7 +206,10 @@ def _io_growth(spark, d):
     ks = range(3, 13)
     divide = [iomodel.io_divide([1000] * k, 1e9, 2e9).total for k in ks]
     matched = [iomodel.io_matched(k).total for k in ks]
-    return spark.createDataFrame([(all(a <= 3 * k for a, k in zip(divide, ks, strict=True)), all(b / a > 1.3 for a, b in zip(matched, matched[2:], strict=False)))], "divide_is_linear boolean, matched_is_exponential boolean")
+    return spark.createDataFrame(
+        [(all(a <= 3 * k for a, k in zip(divide, ks, strict=True)), all(b / a > 1.3 for a, b in zip(matched, matched[2:], strict=False)))],
+        "divide_is_linear boolean, matched_is_exponential boolean",
+    )
 
 
 def _regimes(spark, d):
@@ -145,7 +217,11 @@ def _regimes(spark, d):
 
 
 def _sparsity(spark, d):
-    row = table(spark, d, "lineitem").agg(F.count("*").alias("n_rows"), F.countDistinct("l_partkey").alias("parts"), F.countDistinct("l_suppkey").alias("supps"))
+    row = table(spark, d, "lineitem").agg(
+        F.count("*").alias("n_rows"),
+        F.countDistinct("l_partkey").alias("parts"),
+        F.countDistinct("l_suppkey").alias("supps"),
+    )
     return row.withColumn("sparse", F.col("n_rows") < F.col("parts") * F.col("supps"))
 
 

@@ -26,14 +26,40 @@ def _starts(rows):
 def register(r) -> None:
     win = lambda size: f"time_bucket(interval '{size}', ts)"
     daily = f"select {win('1 day')} as start, event_type, user_id, cast(grouping_id(event_type, user_id) as bigint) as gid, count(*) as n, cast(sum({_M}) as bigint) as total from events group by 1, cube (event_type, user_id)"
-    r.add("sm_complete_cube", lambda s, d: drained(complete_cube(_stream(s, d), ("event_type",), "m"), "complete"), f"select event_type, cast(grouping_id(event_type) as bigint) as gid, count(*) as n, cast(sum({_M}) as bigint) as total from events group by cube (event_type)")
-    r.add("sm_tumbling_cube", lambda s, d: _starts(drained(windowed_cube(_stream(s, d), ("event_type", "user_id"), "m", "1 day", "1 hour"))), f"select * from ({daily}) where start + interval 1 day <= {_CLOSED}")
-    r.add("sm_sliding", lambda s, d: _starts(drained(windowed_cube(_stream(s, d), ("event_type",), "m", "2 hours", "1 hour", "1 hour"))), f"select start, event_type, gid, n, total from (select s.start, event_type, cast(grouping_id(event_type) as bigint) as gid, count(*) as n, cast(sum({_M}) as bigint) as total from events, lateral (select {win('1 hour')} - i * interval 1 hour as start from range(2) t(i)) s group by s.start, cube (event_type)) where start + interval 2 hours <= {_CLOSED}")
+    r.add(
+        "sm_complete_cube",
+        lambda s, d: drained(complete_cube(_stream(s, d), ("event_type",), "m"), "complete"),
+        f"select event_type, cast(grouping_id(event_type) as bigint) as gid, count(*) as n, cast(sum({_M}) as bigint) as total from events group by cube (event_type)",
+    )
+    r.add(
+        "sm_tumbling_cube",
+        lambda s, d: _starts(drained(windowed_cube(_stream(s, d), ("event_type", "user_id"), "m", "1 day", "1 hour"))),
+        f"select * from ({daily}) where start + interval 1 day <= {_CLOSED}",
+    )
+    r.add(
+        "sm_sliding",
+        lambda s, d: _starts(drained(windowed_cube(_stream(s, d), ("event_type",), "m", "2 hours", "1 hour", "1 hour"))),
+        f"select start, event_type, gid, n, total from (select s.start, event_type, cast(grouping_id(event_type) as bigint) as gid, count(*) as n, cast(sum({_M}) as bigint) as total from events, lateral (select {win('1 hour')} - i * interval 1 hour as start from range(2) t(i)) s group by s.start, cube (event_type)) where start + interval 2 hours <= {_CLOSED}",
+    )
     r.add("sm_late_data", _late, f"select * from ({daily}) where start + interval 1 day <= {_CLOSED}")
     r.add("sm_session", _session, _SESSION_SQL)
-    r.add("sm_chain_cascade", lambda s, d: _starts(drained(chain_cascade(_stream(s, d), ["event_type", "user_id"], "m", "1 day", "1 hour"))), f"select {win('1 day')} as start, event_type, count(*) as n, cast(sum({_M}) as bigint) as total from events group by 1, 2 having start + interval 1 day <= {_CLOSED}")
-    r.add("sm_incremental_merge", lambda s, d: maintained_cube(_stream(s, d), CubeSpec(("event_type", "user_id"), [("sum", "m", "total"), ("count", "*", "n")])), f"select event_type, user_id, cast(grouping_id(event_type, user_id) as bigint) as gid, cast(sum({_M}) as bigint) as total, count(*) as n from events group by cube (event_type, user_id)")
-    r.add("sm_dedup", lambda s, d: drained(_stream(s, d).withWatermark("ts", "40 days").dropDuplicatesWithinWatermark(["user_id", "event_type"]).select("user_id", "event_type")), "select distinct user_id, event_type from events")
+    r.add(
+        "sm_chain_cascade",
+        lambda s, d: _starts(drained(chain_cascade(_stream(s, d), ["event_type", "user_id"], "m", "1 day", "1 hour"))),
+        f"select {win('1 day')} as start, event_type, count(*) as n, cast(sum({_M}) as bigint) as total from events group by 1, 2 having start + interval 1 day <= {_CLOSED}",
+    )
+    r.add(
+        "sm_incremental_merge",
+        lambda s, d: maintained_cube(_stream(s, d), CubeSpec(("event_type", "user_id"), [("sum", "m", "total"), ("count", "*", "n")])),
+        f"select event_type, user_id, cast(grouping_id(event_type, user_id) as bigint) as gid, cast(sum({_M}) as bigint) as total, count(*) as n from events group by cube (event_type, user_id)",
+    )
+    r.add(
+        "sm_dedup",
+        lambda s, d: drained(
+            _stream(s, d).withWatermark("ts", "40 days").dropDuplicatesWithinWatermark(["user_id", "event_type"]).select("user_id", "event_type")
+        ),
+        "select distinct user_id, event_type from events",
+    )
     r.add(
         "sm_static_join",
         _static_join,
@@ -67,7 +93,10 @@ def _late(s, d):
 
 
 def _session(s, d):
-    rows = _stream(s, d).withWatermark("ts", "1 hour").groupBy(F.session_window("ts", "2 hours").alias("window"), "user_id").agg(F.count("*").alias("n"))
+    rows = _stream(s, d).withWatermark("ts", "1 hour").groupBy(
+        F.session_window("ts", "2 hours").alias("window"),
+        "user_id",
+    ).agg(F.count("*").alias("n"))
     return _starts(drained(rows))
 
 

@@ -23,33 +23,70 @@ class Relation:
 
 
 def _sales(spark, d):
-    l = table(spark, d, "lineitem").where((F.col("l_shipdate") >= F.lit("1996-01-01").cast("timestamp_ntz")) & (F.col("l_shipdate") < F.lit("1997-01-01").cast("timestamp_ntz")))
-    return l.select(F.col("l_suppkey").alias("supp"), F.col("l_partkey").alias("part"), F.month("l_shipdate").alias("month"), cents("l_extendedprice").alias("m"))
+    l = table(spark, d, "lineitem").where(
+        (F.col("l_shipdate") >= F.lit("1996-01-01").cast("timestamp_ntz")) & (F.col("l_shipdate") < F.lit("1997-01-01").cast("timestamp_ntz"))
+    )
+    return l.select(
+        F.col("l_suppkey").alias("supp"),
+        F.col("l_partkey").alias("part"),
+        F.month("l_shipdate").alias("month"),
+        cents("l_extendedprice").alias("m"),
+    )
 
 
-SALES = Relation(("supp", "part", "month"), _sales, f"select l_suppkey as supp, l_partkey as part, month(l_shipdate)::int as month, {M_SQL} as m from lineitem where year(l_shipdate) = 1996")
+SALES = Relation(
+    ("supp", "part", "month"),
+    _sales,
+    f"select l_suppkey as supp, l_partkey as part, month(l_shipdate)::int as month, {M_SQL} as m from lineitem where year(l_shipdate) = 1996",
+)
 
 
 
 def _four(spark, d):
-    return table(spark, d, "lineitem").select(F.col("l_partkey").alias("part"), F.col("l_suppkey").alias("supp"), F.col("l_linenumber").alias("line"), F.col("l_returnflag").alias("flag"), cents("l_extendedprice").alias("m"), F.col("l_quantity").cast("long").alias("q"))
+    return table(spark, d, "lineitem").select(
+        F.col("l_partkey").alias("part"),
+        F.col("l_suppkey").alias("supp"),
+        F.col("l_linenumber").alias("line"),
+        F.col("l_returnflag").alias("flag"),
+        cents("l_extendedprice").alias("m"),
+        F.col("l_quantity").cast("long").alias("q"),
+    )
 
 
-FOUR = Relation(("part", "supp", "line", "flag"), _four, f"select l_partkey as part, l_suppkey as supp, l_linenumber as line, l_returnflag as flag, {M_SQL} as m, cast(l_quantity as bigint) as q from lineitem")
+FOUR = Relation(
+    ("part", "supp", "line", "flag"),
+    _four,
+    f"select l_partkey as part, l_suppkey as supp, l_linenumber as line, l_returnflag as flag, {M_SQL} as m, cast(l_quantity as bigint) as q from lineitem",
+)
 
 
 def _skewed(spark, d):
     return _four(spark, d).withColumn("part", F.when(F.col("part") % 5 < 3, F.lit(0)).otherwise(F.col("part")).cast("long"))
 
 
-SKEWED = Relation(FOUR.dims, _skewed, f"select case when l_partkey % 5 < 3 then 0 else l_partkey end as part, l_suppkey as supp, l_linenumber as line, l_returnflag as flag, {M_SQL} as m from lineitem")
+SKEWED = Relation(
+    FOUR.dims,
+    _skewed,
+    f"select case when l_partkey % 5 < 3 then 0 else l_partkey end as part, l_suppkey as supp, l_linenumber as line, l_returnflag as flag, {M_SQL} as m from lineitem",
+)
 
 
 def _five(spark, d):
-    return table(spark, d, "lineitem").select(F.col("l_partkey").alias("part"), F.col("l_suppkey").alias("supp"), F.to_date("l_shipdate").alias("ship"), F.col("l_linenumber").alias("line"), F.col("l_returnflag").alias("flag"), cents("l_extendedprice").alias("m"))
+    return table(spark, d, "lineitem").select(
+        F.col("l_partkey").alias("part"),
+        F.col("l_suppkey").alias("supp"),
+        F.to_date("l_shipdate").alias("ship"),
+        F.col("l_linenumber").alias("line"),
+        F.col("l_returnflag").alias("flag"),
+        cents("l_extendedprice").alias("m"),
+    )
 
 
-FIVE = Relation(("part", "supp", "ship", "line", "flag"), _five, f"select l_partkey as part, l_suppkey as supp, cast(l_shipdate as date) as ship, l_linenumber as line, l_returnflag as flag, {M_SQL} as m from lineitem")
+FIVE = Relation(
+    ("part", "supp", "ship", "line", "flag"),
+    _five,
+    f"select l_partkey as part, l_suppkey as supp, cast(l_shipdate as date) as ship, l_linenumber as line, l_returnflag as flag, {M_SQL} as m from lineitem",
+)
 
 NULLED = Relation(
     ("part", "line", "flag"),
@@ -62,7 +99,11 @@ def uniform(k: int, card: int) -> Relation:
     """Near-uniform independent dimensions d1..dk in 1..card."""
     h = f"(l_orderkey * 1000003 + l_partkey * 10007 + l_suppkey * 101 + l_linenumber) % {MODULUS}"
     dims = ", ".join(f"cast(((h * {q}) % {MODULUS}) // 1021 % {card} + 1 as int) as d{i + 1}" for i, q in enumerate(MULTIPLIERS[:k]))
-    return Relation(tuple(f"d{i + 1}" for i in range(k)), lambda spark, d: uniform_from_lineitem(table(spark, d, "lineitem"), k, card), f"select {dims}, m from (select {h} as h, {M_SQL} as m from lineitem)")
+    return Relation(
+        tuple(f"d{i + 1}" for i in range(k)),
+        lambda spark, d: uniform_from_lineitem(table(spark, d, "lineitem"), k, card),
+        f"select {dims}, m from (select {h} as h, {M_SQL} as m from lineitem)",
+    )
 
 
 def bench9(modulus: int = 1) -> Relation:
@@ -72,7 +113,18 @@ def bench9(modulus: int = 1) -> Relation:
         l = table(spark, d, "lineitem").where(F.col("l_orderkey") % modulus == 0)
         o = table(spark, d, "orders").select("o_orderkey", F.to_date("o_orderdate").alias("odate"))
         ship = F.to_date("l_shipdate")
-        return l.join(o, F.col("l_orderkey") == F.col("o_orderkey")).select(F.col("l_orderkey").alias("ord"), F.col("l_partkey").alias("part"), F.col("l_suppkey").alias("supp"), ship.alias("ship"), "odate", F.date_add(ship, ((7 * F.col("l_partkey") + F.col("l_linenumber")) % 31).cast("int")).alias("receipt"), F.col("l_linenumber").alias("line"), (F.col("l_returnflag") == "R").alias("is_r"), F.col("l_linestatus").alias("status"), cents("l_extendedprice").alias("m"))
+        return l.join(o, F.col("l_orderkey") == F.col("o_orderkey")).select(
+            F.col("l_orderkey").alias("ord"),
+            F.col("l_partkey").alias("part"),
+            F.col("l_suppkey").alias("supp"),
+            ship.alias("ship"),
+            "odate",
+            F.date_add(ship, ((7 * F.col("l_partkey") + F.col("l_linenumber")) % 31).cast("int")).alias("receipt"),
+            F.col("l_linenumber").alias("line"),
+            (F.col("l_returnflag") == "R").alias("is_r"),
+            F.col("l_linestatus").alias("status"),
+            cents("l_extendedprice").alias("m"),
+        )
 
     return Relation(
         ("ord", "part", "supp", "ship", "odate", "receipt", "line", "is_r", "status"),
@@ -90,12 +142,27 @@ BENCH5 = Relation(
 
 def observations(kind: str) -> Relation:
     """Nine dimensions of events laid out like station reports, "ocean" (5 stations) or "land" (a station is a user)."""
-    lat, lon, station = ("event_id * 7919 % 180", "event_id * 104729 % 360", "event_type") if kind == "ocean" else ("user_id * 37 % 180", "user_id * 101 % 360", "user_id")
+    lat, lon, station = (
+        "event_id * 7919 % 180",
+        "event_id * 104729 % 360",
+        "event_type",
+    ) if kind == "ocean" else ("user_id * 37 % 180", "user_id * 101 % 360", "user_id")
 
     def build(spark, d):
         e = table(spark, d, "events").withColumn("weather", F.get_json_object("props", "$.k").cast("int"))
         hour, minute = F.hour("ts"), F.minute("ts")
-        return e.select(F.dayofmonth("ts").alias("day"), hour.alias("hour"), hour.between(6, 17).alias("daylight"), F.expr(lat).cast("int").alias("lat"), F.expr(lon).cast("int").alias("lon"), F.expr(station).alias("station"), "weather", ((F.col("weather") + hour) % 9).alias("change"), F.floor((hour * 60 + minute) / 8).cast("int").alias("sun"), cents("value").alias("m"))
+        return e.select(
+            F.dayofmonth("ts").alias("day"),
+            hour.alias("hour"),
+            hour.between(6, 17).alias("daylight"),
+            F.expr(lat).cast("int").alias("lat"),
+            F.expr(lon).cast("int").alias("lon"),
+            F.expr(station).alias("station"),
+            "weather",
+            ((F.col("weather") + hour) % 9).alias("change"),
+            F.floor((hour * 60 + minute) / 8).cast("int").alias("sun"),
+            cents("value").alias("m"),
+        )
 
     return Relation(
         ("day", "hour", "daylight", "lat", "lon", "station", "weather", "change", "sun"),
@@ -106,8 +173,18 @@ def observations(kind: str) -> Relation:
 
 def _star(spark, d):
     l, o, c, n, r, p = (table(spark, d, t) for t in ("lineitem", "orders", "customer", "nation", "region", "part"))
-    f = l.join(o, F.col("l_orderkey") == F.col("o_orderkey")).join(c, F.col("o_custkey") == F.col("c_custkey")).join(n, F.col("c_nationkey") == F.col("n_nationkey")).join(r, F.col("n_regionkey") == F.col("r_regionkey")).join(p, F.col("l_partkey") == F.col("p_partkey"))
-    return f.select(F.col("r_name").alias("region"), F.col("c_mktsegment").alias("segment"), F.col("p_type").alias("ptype"), F.col("o_orderpriority").alias("priority"), F.year("o_orderdate").alias("year"), cents("l_extendedprice").alias("m"))
+    f = l.join(o, F.col("l_orderkey") == F.col("o_orderkey")).join(c, F.col("o_custkey") == F.col("c_custkey")).join(
+        n,
+        F.col("c_nationkey") == F.col("n_nationkey"),
+    ).join(r, F.col("n_regionkey") == F.col("r_regionkey")).join(p, F.col("l_partkey") == F.col("p_partkey"))
+    return f.select(
+        F.col("r_name").alias("region"),
+        F.col("c_mktsegment").alias("segment"),
+        F.col("p_type").alias("ptype"),
+        F.col("o_orderpriority").alias("priority"),
+        F.year("o_orderdate").alias("year"),
+        cents("l_extendedprice").alias("m"),
+    )
 
 
 STAR = Relation(
