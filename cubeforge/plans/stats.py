@@ -19,10 +19,14 @@ class Stats:
 
 
 def profile(df: DataFrame, dims, exact: bool = False) -> Stats:
-    """One job; a NULL is a value. exact: for small inputs and tests."""
-    count = (lambda c: F.countDistinct(c)) if exact else (lambda c: F.approx_count_distinct(c, 0.02))
-    aggs = [F.count(F.lit(1)).alias("n"), *[(count(F.col(d)) + F.max(F.col(d).isNull().cast("int"))).alias(f"c{i}") for i, d in enumerate(dims)]]
-    row = df.agg(*aggs).first()
+    """One job; a NULL is a value. exact: for small inputs and tests, otherwise sketches of 2^12 registers, off by some 1.6 %."""
+
+    def count(d: str):
+        if exact:
+            return F.countDistinct(d) + F.max(F.col(d).isNull().cast("int"))
+        return F.hll_sketch_estimate(F.hll_sketch_agg(F.xxhash64(d), 12))
+
+    row = df.agg(F.count(F.lit(1)).alias("n"), *[count(d).alias(f"c{i}") for i, d in enumerate(dims)]).first()
     return Stats(row["n"], {d: max(1, min(row[f"c{i}"] or 1, max(1, row["n"]))) for i, d in enumerate(dims)})
 
 
