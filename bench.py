@@ -45,6 +45,9 @@ CASES = {
     "ocean5_divide": (observations("ocean"), "divide", {"budget_rows": 50_000}),
 }
 
+#: Cases beside those that the value sums up.
+ADDED = ("four_independent", "four_expand", "star_dense", "star_chunked", "star_expand", "uniform7_divide", "uniform7_expand")
+
 
 def main() -> None:
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
@@ -66,7 +69,7 @@ def main() -> None:
         began = time.time()
         suppress(cube(relation(spark, sf_dir), CubeSpec(dims, SUM), method, **options))
         took[name] = round(time.time() - began, 3)
-    total = round(sum(took.values()), 3)
+    total = round(sum(took[name] for name in CASES if name not in ADDED), 3)  # comparable with earlier rounds
     print(json.dumps({"metric": "cube_suite_seconds", "value": total, "unit": "sec", "queries": took, "sf": Path(sf_dir).name.removeprefix("sf")}))
     spark.stop()
     shutil.rmtree(shared, ignore_errors=True)
