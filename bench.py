@@ -40,13 +40,11 @@ CASES = {
     "star_dense": (STAR, "dense", {}),
     "star_chunked": (STAR, "chunked", {"chunk": 4}),
     "star_expand": (STAR, "expand", {}),
-    "uniform7_divide": (uniform(7, 100), "divide", {"budget_rows": 200_000}),
-    "uniform7_expand": (uniform(7, 100), "expand", {}),
     "ocean5_divide": (observations("ocean"), "divide", {"budget_rows": 50_000}),
 }
 
 #: Cases beside those that the value sums up.
-ADDED = ("four_independent", "four_expand", "star_dense", "star_chunked", "star_expand", "uniform7_divide", "uniform7_expand")
+ADDED = ("four_independent", "four_expand", "star_dense", "star_chunked", "star_expand")
 
 
 def main() -> None:
