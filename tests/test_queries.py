@@ -179,3 +179,12 @@ def test_a_maintained_cube_goes_on_and_counts_no_batch_twice(spark, tmp_path):
         crc.unlink()
     assert rows(maintained_cube(stream(), spec, at)) == want
     shutil.rmtree(at)
+
+
+def test_model_io_series_on_whole_numbers(spark):
+    """The matched method counts whole sorts: its passes are a double like the others."""
+    from math import comb
+
+    rows = {r["k"]: r for r in everything().queries["model_io_series"](spark, SMALL).collect()}
+    assert sorted(rows) == list(range(4, 13))
+    assert all(r["matched"] == 3.0 * comb(k, k // 2) and 0 < r["divide"] < r["staged"] < r["matched"] for k, r in rows.items() if k > 6)
