@@ -299,3 +299,21 @@ def test_cost_is_measured_in_tasks(spark):
             assert found[t, 4, card, True]["cube_rows"] > 3 * found[t, 2, card, True]["cube_rows"] and found[t, 4, card, True]["io_s"] > found[t, 2, card, True]["io_s"]
     assert {r["points"] for r in exponents(series.where("share")).collect()} == {2}
     assert all(r["sorted_ratio"] <= 1 for r in sharing_ratio(series).collect())
+
+
+@pytest.mark.parametrize("options", [{}, {"order": "best"}, {"share": False}, {"pinned": ("b",)}, {"pinned": ("c", "a")}])
+def test_chains_over_pieces_of_what_no_task_holds(spark, options):
+    """One task held all rows, whatever their number."""
+    from cubeforge.operators.chain import chain_cube
+
+    spec, pinned = CubeSpec(DIMS, AGGS), options.get("pinned", ())
+    few = chain_cube(frame(spark, "plain"), spec, **options)
+    dealt = chain_cube(frame(spark, "plain"), spec, task_bytes=8 * 8 * 4 * 5, **options)
+    assert bag(few.collect()) == bag(dealt.collect()) == bag([r for r in brute(rows_of("plain"), 3) if all(not r[3] >> (2 - DIMS.index(d)) & 1 for d in pinned)])
+    assert "Scan ExistingRDD[a" in plan_of(dealt) and len(plan_of(dealt)) != len(plan_of(few))
+
+
+def test_a_named_budget_stays_within_what_a_task_holds(spark):
+    spec = CubeSpec(DIMS, AGGS)
+    got = divide_cube(frame(spark, "plain"), spec, budget_rows=10**9, task_bytes=8 * 8 * 4 * 5)
+    assert got.trace.phases[0].scheme != "none" and bag(got.all().collect()) == bag(brute(rows_of("plain"), 3))
