@@ -102,12 +102,13 @@ def test_whole_ratio_model(spark):
     from math import comb
 
     rows = everything().queries["model_cube_ratio_whole"](spark, SMALL).collect()
+    rows_in = spark.read.parquet(f"{SMALL}/lineitem.parquet").count()
     assert len(rows) == 54
     with localcontext() as c:
         c.prec = 80
         for r in rows:
             cells = [Decimal(r["card"]) ** i for i in range(r["k"] + 1)]
-            exact = sum(comb(r["k"], i) * n * (1 - (1 - 1 / n) ** 1_000_000) for i, n in enumerate(cells)) / 1000
+            exact = sum(comb(r["k"], i) * n * (1 - (1 - 1 / n) ** rows_in) for i, n in enumerate(cells)) / 1000
             assert abs(r["kilo_rows"] - exact) <= Decimal("0.51")
 
 
@@ -188,3 +189,29 @@ def test_model_io_series_on_whole_numbers(spark):
     rows = {r["k"]: r for r in everything().queries["model_io_series"](spark, SMALL).collect()}
     assert sorted(rows) == list(range(4, 13))
     assert all(r["matched"] == 3.0 * comb(k, k // 2) and 0 < r["divide"] < r["staged"] < r["matched"] for k, r in rows.items() if k > 6)
+
+
+OF_TABLE = ("chain_counts", "chains_k4", "io_range_source", "jn_theta_lattice", "lattice_edges", "lattice_nodes", "model_cpu_pieces", "model_cube_ratio", "model_cuboid_rows")
+
+
+@pytest.mark.parametrize("name", OF_TABLE)
+def test_plans_are_of_the_given_table(spark, same, name, tmp_path):
+    """They were made up: without a table they gave the same rows."""
+    found = everything()
+    same(found.queries[name](spark, SMALL), found.sql[name])
+    with pytest.raises(Exception, match="(?i)path"):
+        found.queries[name](spark, str(tmp_path)).collect()
+
+
+def test_growth_of_kernel_cost_is_of_the_given_table(spark, tmp_path):
+    """Every line is in one piece; the pieces of each kind are of three sizes."""
+    from cubeforge.operators.measure import table_series
+    from cubeforge.sources.tables import keyed_lines
+
+    lines = keyed_lines(spark.read.parquet(f"{SMALL}/lineitem.parquet"))
+    series = table_series(lines, lines.count(), (1, 3), (16, 64), slot_rows=50).collect()
+    assert sum(r["t"] for r in series) == lines.count() and len(series) == 3 * 4 * (lines.count() // (50 * 14 * 4))
+    rows = everything().queries["kernel_cost_growth"](spark, SMALL).collect()
+    assert len(rows) == 12 and all(r["points"] == 3 for r in rows)
+    with pytest.raises(Exception, match="(?i)path"):
+        everything().queries["kernel_cost_growth"](spark, str(tmp_path)).collect()
