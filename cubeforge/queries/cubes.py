@@ -7,7 +7,7 @@ from itertools import product
 from pyspark.sql import functions as F
 
 from cubeforge.operators.chain import chain_cube
-from cubeforge.operators.cube import coded_cube, cube, digest, measure_rows, sql_cube
+from cubeforge.operators.cube import coded_cube, cube, digest_cube, measure_rows, sql_cube
 from cubeforge.operators.divide import divide_cube
 from cubeforge.plans.spec import CubeSpec
 from cubeforge.plans.stats import profile
@@ -47,8 +47,8 @@ def _digested(relation: Relation, kinds: list[str], agg: str = "sum", **options)
     spec = CubeSpec(relation.dims, [(agg, "m", "v")])
 
     def query(spark, d):
-        rows = divide_cube(relation(spark, d), spec, **({"budget_rows": 20_000} | options)).all()
-        return digest(rows, spec, [_CODES[k][0](c) for c, k in zip(spec.dims, kinds, strict=True)], "v")
+        codes = [_CODES[k][0](c) for c, k in zip(spec.dims, kinds, strict=True)]
+        return digest_cube(relation(spark, d), spec, kinds, codes, **({"budget_rows": 20_000} | options))
 
     mix = " + ".join(f"{31 + 6 * i} * {_CODES[k][1](c)}" for i, (c, k) in enumerate(zip(spec.dims, kinds, strict=True)))
     inner = cube_sql(relation, f"cast({agg}(m) as bigint) as v")

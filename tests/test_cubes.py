@@ -317,3 +317,37 @@ def test_a_named_budget_stays_within_what_a_task_holds(spark):
     spec = CubeSpec(DIMS, AGGS)
     got = divide_cube(frame(spark, "plain"), spec, budget_rows=10**9, task_bytes=8 * 8 * 4 * 5)
     assert got.trace.phases[0].scheme != "none" and bag(got.all().collect()) == bag(brute(rows_of("plain"), 3))
+
+
+@pytest.mark.parametrize("options", [{"budget_rows": 30}, {"budget_rows": 30, "skew": False}, {"task_bytes": 8 * 6 * 4 * 20}, {"unfold": 2, "budget_rows": 30}, {"kernel": "native", "budget_rows": 30}, {}])
+def test_folded_digest(spark, options):
+    """Sums made in the pieces are those of the cube's rows; no grouping's rows leave a task, nothing stays stored."""
+    from cubeforge.operators.cube import digest_cube
+
+    rows = [(None if i % 11 == 0 else 0 if i < 250 else i * 99991, "xyz é"[i % 5] if i % 7 else None, dt.date(1960, 1, 1) + dt.timedelta(days=i * 37 % 90), i % 2 == 0, -i if i % 3 else i * 10**9) for i in range(400)]
+    df = spark.createDataFrame(rows, "a long, b string, c date, e boolean, m long")
+    spec = CubeSpec(("a", "b", "c", "e"), [("sum", "m", "v")])
+    codes = [F.col("a"), F.ascii("b"), F.unix_date("c"), F.col("e").cast("int")]
+    want = digest(cube(df, spec, "expand"), spec, codes, "v")
+    got = digest_cube(df, spec, ["int", "text", "date", "bool"], codes, **options)
+    assert bag(got.select(*want.columns).collect()) == bag(want.collect())
+
+
+def test_equal_values_of_a_short_dimension_do_not_divide_again(spark):
+    """All values of a dimension over the budget, none over the others: it divided again on every pair of dimensions."""
+    df = spark.range(3000).select((F.col("id") % 3).alias("a"), (F.col("id") * 7 % 1000).alias("b"), (F.col("id") * 31 % 900).alias("c"), F.col("id").alias("m"))
+    spec = CubeSpec(DIMS, [("sum", "m", "s")])
+    got = divide_cube(df, spec, budget_rows=500, order=DIMS)
+    assert not any(p.heavy for p in got.trace.phases) and bag(got.all().collect()) == bag(cube(df, spec, "expand").collect())
+
+
+def test_sorts_of_more_than_a_word():
+    import numpy as np
+
+    from cubeforge.operators.kernel import _sorted
+
+    draw = np.random.default_rng(5)
+    cols = [draw.integers(0, c, 3000) for c in (3, 1 << 40, 5, 1 << 30, 2)]
+    cols[1] //= 1 << 37
+    for cards in ([3, 1 << 40, 5, 1 << 30, 2], [1 << 62, 1 << 40, 5, 1 << 30, 2]):
+        assert _sorted(cols, cards, np.arange(3000)[::-1]).tolist() == np.arange(3000)[::-1][np.lexsort([c[::-1] for c in reversed(cols)])].tolist()
