@@ -333,6 +333,23 @@ def test_folded_digest(spark, options):
     assert bag(got.select(*want.columns).collect()) == bag(want.collect())
 
 
+@pytest.mark.parametrize("how", ["sum", "min", "max"])
+@pytest.mark.parametrize("options", [{"budget_rows": 50}, {"task_bytes": 160 * 90}])
+def test_sums_of_packed_rows(spark, how, options):
+    """Lone rows, heavy values, merged dimensions of few values, remainders and empty states; every phase used to deal out and sort whole rows."""
+    from cubeforge.operators.cube import digest_cube
+    from cubeforge.operators.folded import folded_sums
+
+    rows = [(i * 7919 % 400 if i % 3 else 5, i % 4, i * 104729 % 50_000, i % 2 == 0, None if i % 4 == 1 else i * 31 % 977 - 300) for i in range(600)]
+    df = spark.createDataFrame(rows, "a long, b int, c long, e boolean, m long")
+    spec = CubeSpec(("a", "b", "c", "e"), [(how, "m", "v")])
+    kinds, codes = ["int", "int", "int", "bool"], [F.col("a"), F.col("b"), F.col("c"), F.col("e").cast("int")]
+    weights = {d: 31 + 6 * i for i, d in enumerate(spec.dims)}
+    assert folded_sums(spec.as_states(spec.project(df)), spec, dict(zip(spec.dims, kinds, strict=True)), weights, **options) is not None
+    want = digest(cube(df, spec, "expand"), spec, codes, "v")
+    assert bag(digest_cube(df, spec, kinds, codes, **options).select(*want.columns).collect()) == bag(want.collect())
+
+
 def test_equal_values_of_a_short_dimension_do_not_divide_again(spark):
     """All values of a dimension over the budget, none over the others: it divided again on every pair of dimensions."""
     df = spark.range(3000).select((F.col("id") % 3).alias("a"), (F.col("id") * 7 % 1000).alias("b"), (F.col("id") * 31 % 900).alias("c"), F.col("id").alias("m"))
