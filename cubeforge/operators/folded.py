@@ -255,7 +255,7 @@ class Fall:
 
     def __init__(self, numbers: Numbers, words: list[np.ndarray]):
         self.k, self.how = len(numbers.fields), numbers.how
-        codes, self.cards = [f.read(words) for f in numbers.fields], [f.card for f in numbers.fields]
+        self.cards = [f.card for f in numbers.fields]
         state = numbers.state.read(words)
         ok = None if not numbers.state.null or state.all() else state > 0
         v = state + (numbers.state.base - numbers.state.null)
@@ -264,31 +264,31 @@ class Fall:
         shown = v if ok is None else v[ok]
         if len(shown) and float(max(-int(shown.min()), int(shown.max()))) * len(shown) >= 2.0**62:
             v = v.astype(object)  # sums that 64 bits do not hold are found when they are put out
-        values = []
-        for f, w, code in zip(numbers.fields, numbers.weights, codes, strict=True):
-            of = f.values()
-            values.append(w * (of[code] if of is not None else np.where(code > 0, code + (f.base - 1), 0) if f.null else code + f.base))
-        self.low, self.high = [int(min(0, x.min())) for x in values], [int(max(0, x.max())) for x in values]
+        reach = [self.reach(f, w) for f, w in zip(numbers.fields, numbers.weights, strict=True)]
+        self.low, self.high = [low for low, _ in reach], [high for _, high in reach]
         self.linear = -FINGER < sum(self.low) and sum(self.high) < FINGER
         self.wraps = not self.linear and not any(self.low)  # remainders of what is not negative add up
-        if self.wraps:
-            values = [(x % FINGER).astype(np.uint32) for x in values]
-        elif self.linear:
-            values = [x.astype(np.int32) for x in values]
-        self.sums = _Sums(self.k, v.dtype)
-        self.dense = [card > 4 * len(v) for card in self.cards]
-        for i, sparse in enumerate(self.dense):
-            if sparse:
-                found, codes[i] = np.unique(codes[i], return_inverse=True)
+        self.sums, codes, values = _Sums(self.k, v.dtype), [], []
+        for i, (f, w) in enumerate(zip(numbers.fields, numbers.weights, strict=True)):
+            code, of = f.read(words), f.values()
+            x = w * (of[code] if of is not None else np.where(code > 0, code + (f.base - 1), 0) if f.null else code + f.base)
+            values.append((x % FINGER).astype(np.uint32) if self.wraps else x.astype(np.int32) if self.linear else x)
+            if f.card > 4 * len(v):
+                found, code = np.unique(code, return_inverse=True)
                 self.cards[i] = len(found)
-        codes = [x.astype(np.int32) for x in codes]
+            codes.append(code.astype(np.int32))
+            del x, code
         place, begin = self.order(codes, self.cards, len(v))
         if len(begin) < len(v):
             v, ok = self.merged(v, ok, place, begin)
             place = place[begin]
         else:
             v, ok = v[place], None if ok is None else ok[place]
-        self.codes, self.values = [x[place] for x in codes], [x[place] for x in values]
+        del begin, state, shown
+        for i in range(self.k):
+            codes[i], values[i] = codes[i][place], values[i][place]
+        self.codes, self.values = codes, values
+        del place
         p = numbers.pinned
         mix = np.zeros(len(v), self.values[0].dtype)
         for x in self.values[:p]:
@@ -297,7 +297,16 @@ class Fall:
         new[:1] = True
         for x in self.codes[:p]:
             new[1:] |= x[1:] != x[:-1]
-        self.node((1 << p) - 1, p, np.flatnonzero(new), np.arange(len(v), dtype=np.int32), mix, v, ok)
+        job = [np.flatnonzero(new), np.arange(len(v), dtype=np.int32), mix, v, ok]
+        del new, mix, v, ok
+        self.node((1 << p) - 1, p, job)
+
+    @staticmethod
+    def reach(f: Field, weight: int) -> tuple[int, int]:
+        """The least and greatest that a dimension adds to a fingerprint, and 0."""
+        of = f.values()
+        ends = [0, *([int(of.min()), int(of.max())] if of is not None else [f.base, f.base + max(0, f.card - 1 - f.null)])]
+        return weight * min(ends), weight * max(ends)
 
     def plus(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         out = a + b
@@ -332,8 +341,13 @@ class Fall:
     def merged(self, v: np.ndarray, ok: np.ndarray | None, place: np.ndarray, begin: np.ndarray) -> tuple[np.ndarray, np.ndarray | None]:
         return _MERGE[self.how].reduceat(v[place], begin), None if ok is None else np.logical_or.reduceat(ok[place], begin)
 
-    def node(self, mask: int, at: int, begin: np.ndarray, rows: np.ndarray, mix, v, ok) -> None:
-        """The grouping ``mask``, whose groups begin at ``begin``, and all finer ones by dimensions from ``at`` on; ``rows`` lie by group."""
+    def node(self, mask: int, at: int, job: list) -> None:
+        """The grouping ``mask`` and all finer ones by dimensions from ``at`` on.
+
+        job: where groups begin, rows by group, their mixed values and states. It is emptied, so that no level holds what only the next one needs.
+        """
+        begin, rows, mix, v, ok = job
+        job.clear()
         n = len(v)
         if len(begin) == n:
             self.put(mask, n, mix, v, ok)
@@ -351,7 +365,8 @@ class Fall:
             sizes = sizes[~single]
             rows, mix, v, ok = rows[pick], mix[pick], v[pick], None if ok is None else ok[pick]
         groups = len(sizes)
-        run = np.repeat(np.arange(groups), sizes)
+        run = np.repeat(np.arange(groups, dtype=np.int32), sizes)
+        begin = sizes = single = lone = pick = None
         for j in range(at, self.k):
             n = len(v)
             if groups * math.prod(self.cards[j:]) <= n // 2:  # few cells are left over these dimensions
@@ -366,7 +381,9 @@ class Fall:
                 self.put(mask | 1 << j, len(begin), self.plus(mix[first], self.values[j][rows[first]]), *self.merged(v, ok, place, begin))
             else:
                 there = rows[place]
-                self.node(mask | 1 << j, j + 1, begin, there, self.plus(mix[place], self.values[j][there]), v[place], None if ok is None else ok[place])
+                job = [begin, there, self.plus(mix[place], self.values[j][there]), v[place], None if ok is None else ok[place]]
+                place = begin = there = None
+                self.node(mask | 1 << j, j + 1, job)
 
     def put(self, mask: int, n: int, mix: np.ndarray, v: np.ndarray, ok: np.ndarray | None) -> None:
         self.sums.add(mask, n, v, ok)
@@ -554,7 +571,7 @@ class Folding:
                 if deeper is None:
                     return None
                 out += deeper
-            n = min(self.parts(rows, PART), max(1, math.prod(cards[d] for d in keys)))
+            n = min(self.parts(rows, PART), 64 * math.prod(cards[d] for d in keys))  # few values seldom share a task
             out.append(self.tasks(self.dealt(blocks, fields, new, len(keys), n, hot), new[:-1], len(keys), new[-1]))
             gc.collect()
             spark._jvm.System.gc()  # so that the finished phase's shuffle goes
