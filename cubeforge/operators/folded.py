@@ -539,10 +539,10 @@ class Folding:
             left = min(rows, math.ceil(1.1 * math.prod(cards[f.name] for f in keep)))
             if keep and left <= rows // 2:
                 state = of[self.state]
-                if self.how == "sum":
+                if self.how == "sum" and state.kind == "int":  # once: sums of sums are of the same rows
                     lo, hi = state.base, state.base + state.card - 1 - state.null
                     lo, hi = min(lo, lo * rows), max(hi, hi * rows)
-                    state = replace(state, base=lo, card=hi - lo + 1 + state.null)
+                    state = replace(state, kind="sums", base=lo, card=hi - lo + 1 + state.null)
                 new = placed([*keep, state])
                 if new is None:
                     return None
