@@ -319,6 +319,39 @@ def test_a_named_budget_stays_within_what_a_task_holds(spark):
     assert got.trace.phases[0].scheme != "none" and bag(got.all().collect()) == bag(brute(rows_of("plain"), 3))
 
 
+def test_a_piece_is_held_in_few_copies():
+    """The input and its unsorted codes stayed beside every sort, and sums made copies of the states."""
+    import tracemalloc
+
+    import numpy as np
+    import pyarrow as pa
+
+    from cubeforge.operators.kernel import piece_mapper
+
+    n, dims = 200_000, ("a", "b", "c", "d")
+    spec = CubeSpec(dims, [("sum", "m", "s")])
+    (state, _), = spec.states()
+
+    def batches(n):
+        rng = np.random.default_rng(5)
+        for _ in range(0, n, 10_000):
+            yield pa.RecordBatch.from_pydict({**{d: pa.array(rng.integers(0, card, 10_000)) for d, card in zip(dims, (40_000, 2000, 7, 3), strict=True)}, state: pa.array(rng.integers(0, 10**7, 10_000))})
+
+    schema = pa.schema([(c, pa.int64()) for c in (*dims, "gid", state)])
+    gid_of = {tuple(sorted(spec.present(g))): g for g in range(16)}
+    plan = sort_plan(dims, (), "lex", [frozenset(spec.present(g)) for g in range(16)], follow=True)
+    piece = piece_mapper(schema, dims, spec.states(), plan, gid_of, dims)
+    assert sum(b.num_rows for b in piece(batches(10_000)))  # what is imported on the way does not count
+    tracemalloc.start()
+    try:
+        rows = sum(b.num_rows for b in piece(batches(n)))
+        most = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert rows > 3 * n
+    assert most < 3 * 8 * (len(dims) + 1) * n, most / n  # with the rows that came in, which numpy owns here
+
+
 @pytest.mark.parametrize("options", [{"budget_rows": 30}, {"budget_rows": 30, "skew": False}, {"task_bytes": 8 * 6 * 4 * 20}, {"unfold": 2, "budget_rows": 30}, {"kernel": "native", "budget_rows": 30}, {}])
 def test_folded_digest(spark, options):
     """Sums made in the pieces are those of the cube's rows; no grouping's rows leave a task, nothing stays stored."""
