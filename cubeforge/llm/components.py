@@ -18,13 +18,15 @@ def _sum_of(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
 
 
-def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, rounds: int = 60, parts: int | None = None) -> DataFrame:
     """edges (a, b bigint) -> (node, component): each node of an edge with the least node that it reaches.
 
     Loops and repeated edges do no harm; an empty table gives an empty table; edges with a null end are ignored.
+    A round's edges are stored in ``parts`` partitions at most, if given.
     """
+    kept = lambda df: stored(df.coalesce(parts) if parts else df, "edges")
     now = edges.where("a is not null and b is not null and a <> b")
-    now = stored(now.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
+    now = kept(now.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
     before = _sum_of(now)
     for _ in range(rounds):
         if not before[0]:
@@ -34,7 +36,7 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("a"), F.col("m").alias("b")).distinct()
         small = large.groupBy("a").agg(F.min("b").alias("m"))
         moved = large.join(small, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        then = stored(moved.union(small.select("a", F.col("m").alias("b"))).distinct(), "edges")
+        then = kept(moved.union(small.select("a", F.col("m").alias("b"))).distinct())
         after = _sum_of(then)
         discard(now)
         now, same, before = then, after == before, after

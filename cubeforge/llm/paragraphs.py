@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 
 from cubeforge.llm.components import components
 from cubeforge.llm.lines import Pair, _places
-from cubeforge.llm.shared import as_bytes, free_name, pieces, released, slices, stored
+from cubeforge.llm.shared import as_bytes, bounded_batches, free_name, pieces, released, slices, stored
 from cubeforge.llm.words import LOWER, mixed, word_hashes, words
 
 SHINGLE = 5
@@ -257,21 +257,34 @@ def _extended(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([b.column(0), pa.array(a - left), pa.array(z + right), b.column(1)], ["doc_id", "a", "z", "kept_doc_id"])
 
 
+def _parts(docs: DataFrame) -> int:
+    """In how many partitions tables made of ``docs`` are stored at most: one for each MB, as the optimizer reckons it, or four a core.
+
+    A small input in many shuffle partitions would else be stored, dozens of times, as hundreds of files of some rows each.
+    """
+    size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return max(4 * docs.sparkSession.sparkContext.defaultParallelism, min(size >> 20, 1 << 20))
+
+
+def _kept(df: DataFrame, parts: int, name: str) -> DataFrame:
+    return stored(df.coalesce(parts), name)
+
+
 def equal_passages(docs: DataFrame, least: int) -> DataFrame:
     """(doc_id, a, z, kept_doc_id): words a..z - 1 agree with a passage of kept_doc_id, which is smaller."""
-    window = window_of(least)
+    window, parts = window_of(least), _parts(docs)
     found = _rows_of(docs, lambda t: seeds(t, least), ["key", "span", "lead"], window)
     lead = F.col("lead")
     first = found.groupBy("key").agg(F.min("doc_id").alias("kept_doc_id"), F.max("doc_id").alias("last"), F.min_by(F.when(lead, F.col("span")), F.when(lead, F.col("doc_id"))).alias("kept_span"))
-    first = stored(first.where("kept_doc_id < last").select("key", "kept_doc_id", "kept_span"), "first")  # so that a common seed's rows can be split when they meet it
+    first = _kept(first.where("kept_doc_id < last").select("key", "kept_doc_id", "kept_span"), parts, "first")  # so that a common seed's rows can be split when they meet it
     both = found.join(first, "key").where("doc_id > kept_doc_id")
     a, ka, z, kz = (F.shiftright("span", 32), F.shiftright("kept_span", 32), F.col("span").bitwiseAND(0xFFFFFFFF), F.col("kept_span").bitwiseAND(0xFFFFFFFF))
     both = both.select("doc_id", "kept_doc_id", (a - ka).alias("shift"), a.alias("a"), z.alias("z"), ka.alias("ka"), kz.alias("kz"))
     dealt = both.repartition("doc_id").sortWithinPartitions("doc_id", "kept_doc_id", "shift", "a", "z")
-    aligned = stored(dealt.mapInArrow(_aligned, "doc_id long, a long, z long, kept_doc_id long, ka long, kz long"), "aligned")
+    aligned = _kept(dealt.mapInArrow(_aligned, "doc_id long, a long, z long, kept_doc_id long, ka long, kz long"), parts, "aligned")
     released(first)
     places = aligned.select("doc_id", "a", "z").union(aligned.select("kept_doc_id", "ka", "kz")).distinct()
-    around = stored(_fetched(docs, places, _contexts, "doc_id long, a long, z long, before binary, after binary"), "contexts")
+    around = _kept(_fetched(docs, places, _contexts, "doc_id long, a long, z long, before binary, after binary"), parts, "contexts")
     released()
     kept = around.select(F.col("doc_id").alias("kept_doc_id"), F.col("a").alias("ka"), F.col("z").alias("kz"), F.col("before").alias("kept_before"), F.col("after").alias("kept_after"))
     pairs = aligned.join(around, ["doc_id", "a", "z"]).join(kept, ["kept_doc_id", "ka", "kz"])
@@ -279,10 +292,14 @@ def equal_passages(docs: DataFrame, least: int) -> DataFrame:
 
 
 def _fetched(docs: DataFrame, places: DataFrame, run, schema: str) -> DataFrame:
-    """``run`` over (doc_id, text, spans) of the documents that ``places`` (doc_id, a, z, ...) names; spans have its other columns."""
+    """``run`` over (doc_id, text, spans) of the documents that ``places`` (doc_id, a, z, ...) names; spans have its other columns.
+
+    Never a broadcast, however few the places: with it the filter and ``run`` would be one task, which holds two Python workers at once, and
+    executors keep as many workers as they ever had.
+    """
     rest = [c for c in places.columns if c != "doc_id"]
     by_doc = places.groupBy(F.col("doc_id").alias("__doc")).agg(F.collect_list(F.struct(*rest)).alias("spans"))
-    near = docs.where(_held(docs, places.select("doc_id")))
+    near = docs.where(_held(docs, places.select("doc_id"))).hint("merge")
     return near.join(by_doc, F.col("doc_id") == F.col("__doc")).select("doc_id", "text", "spans").mapInArrow(run, schema)
 
 
@@ -356,46 +373,47 @@ def _alike(similarity: float):
 
 def paragraph_clusters(rows: DataFrame, docs: DataFrame, bands: int, similarity: float = SIMILARITY, tile: int = TILE) -> DataFrame:
     """rows (doc_id, key, span, b0..) -> (content, cluster) of paragraphs that resemble a different one."""
+    parts = _parts(docs)
     distinct = rows.groupBy("key").agg(F.min_by("span", "doc_id").alias("span"), F.min("doc_id").alias("doc_id"), *[F.min(f"b{i}").alias(f"b{i}") for i in range(bands)])
-    distinct = stored(distinct.withColumnRenamed("key", "content"), "distinct")
+    distinct = _kept(distinct.withColumnRenamed("key", "content"), parts, "distinct")
     keyed = distinct.select(F.explode(F.array(*[F.col(f"b{i}") for i in range(bands)])).alias("band"), "content")
-    shared = stored(keyed.groupBy("band").agg(F.min("content").alias("head"), F.max("content").alias("last")).where("head < last").select("band", "head"), "bands")
-    members = stored(keyed.join(shared, "band"), "members")
+    shared = _kept(keyed.groupBy("band").agg(F.min("content").alias("head"), F.max("content").alias("last")).where("head < last").select("band", "head"), parts, "bands")
+    members = _kept(keyed.join(shared, "band"), parts, "members")
     wanted = members.select("content").distinct().join(distinct, "content")
-    places = stored(wanted.select("doc_id", F.shiftright("span", 32).alias("a"), F.col("span").bitwiseAND(0xFFFFFFFF).alias("z"), "content"), "places")
+    places = _kept(wanted.select("doc_id", F.shiftright("span", 32).alias("a"), F.col("span").bitwiseAND(0xFFFFFFFF).alias("z"), "content"), parts, "places")
     released(distinct, shared)
-    sets = stored(_fetched(docs, places, _shingle_sets, "content long, shingles array<bigint>"), "shingles")
-    sets = stored(sets.dropDuplicates(["content"]), "sets") if _repeated_rows(sets) else sets
-    pairs = stored(members.where("content <> head").select("content", "head").distinct(), "pairs")
+    sets = _kept(_fetched(docs, places, _shingle_sets, "content long, shingles array<bigint>"), parts, "shingles")
+    sets = _kept(sets.dropDuplicates(["content"]), parts, "sets") if _repeated_rows(sets) else sets
+    pairs = _kept(members.where("content <> head").select("content", "head").distinct(), parts, "pairs")
     heads = sets.select(F.col("content").alias("head"), F.col("shingles").alias("others"))
     common, total = F.size(F.array_intersect("shingles", "others")), F.size("shingles") + F.size("others")
     links = pairs.join(sets, "content").join(heads, "head").where(common >= similarity * (total - common)).select(F.col("content").alias("a"), F.col("head").alias("b"))
-    clusters = stored(components(links), "clusters")
+    clusters = _kept(components(links, parts=parts), parts, "clusters")
     released(pairs, places)
     # paragraphs of buckets in which several clusters are left
     now = members.join(clusters, members["content"] == clusters["node"], "left").select("band", "content", F.coalesce("component", "content").alias("cluster"))
-    now = stored(now, "clustered")
+    now = _kept(now, parts, "clustered")
     open_ = now.groupBy("band").agg(F.min("cluster").alias("least"), F.max("cluster").alias("most")).where("least < most").select("band")
-    rest = now.join(stored(open_, "open"), "band").select("content", "cluster").distinct().join(sets, "content")
-    more = _compared(stored(rest, "rest"), similarity, tile)
+    rest = now.join(_kept(open_, parts, "open"), "band").select("content", "cluster").distinct().join(sets, "content")
+    more = _compared(_kept(rest, parts, "rest"), similarity, tile, parts)
     if more.take(1):
-        clusters = components(clusters.select(F.col("node").alias("a"), F.col("component").alias("b")).union(more))
+        clusters = components(clusters.select(F.col("node").alias("a"), F.col("component").alias("b")).union(more), parts=parts)
     return clusters.select(F.col("node").alias("content"), F.col("component").alias("cluster"))
 
 
-def _compared(rows: DataFrame, similarity: float, tile: int) -> DataFrame:
+def _compared(rows: DataFrame, similarity: float, tile: int, parts: int) -> DataFrame:
     """rows (content, cluster, shingles) -> links (a, b) that join all clusters with similar paragraphs.
 
     Equal sets count once. With the shingles of all sets in one order, rarest first, two sets of this similarity share one among the
     first n - ceil(similarity n) + 1 of each, so only those that do are compared. A shingle of more than ``tile`` sets is split.
     """
     one = rows.groupBy(F.xxhash64("shingles").alias("own"), F.size("shingles").alias("n")).agg(F.min("content").alias("head"))
-    one = stored(one, "sets-once")
+    one = _kept(one, parts, "sets-once")
     named = rows.join(one, (F.xxhash64("shingles") == F.col("own")) & (F.size("shingles") == F.col("n")))
     equal = named.where("content <> head").select(F.col("content").alias("a"), F.col("head").alias("b"))
-    heads = stored(named.where("content = head").select("content", "cluster", "shingles"), "heads-once")
+    heads = _kept(named.where("content = head").select("content", "cluster", "shingles"), parts, "heads-once")
     each = heads.select("content", "cluster", F.explode("shingles").alias("shingle"))
-    often = stored(each.groupBy("shingle").agg(F.count("*").alias("n"), (F.min("cluster") < F.max("cluster")).alias("apart")), "often")
+    often = _kept(each.groupBy("shingle").agg(F.count("*").alias("n"), (F.min("cluster") < F.max("cluster")).alias("apart")), parts, "often")
     ranked = each.join(often, "shingle").groupBy("content").agg(F.sort_array(F.collect_list(F.struct("n", "shingle", "apart"))).alias("ranked"))
     size = F.size("ranked")
     first = F.slice("ranked", F.lit(1), (size - F.ceil(size * similarity - 1e-9) + 1).cast("int"))
@@ -404,7 +422,7 @@ def _compared(rows: DataFrame, similarity: float, tile: int) -> DataFrame:
     others = F.transform(F.sequence(F.lit(0), F.col("tiles") - 1), lambda t: F.least(t, own) * F.col("tiles") + F.greatest(t, own))
     spread = keys.select("content", "shingle", F.explode(others).alias("tile"))
     groups = spread.join(heads, "content").select("shingle", F.col("tile").cast("long"), "content", "cluster", "shingles").repartition("shingle", "tile").sortWithinPartitions("shingle", "tile", "content")
-    found = stored(groups.mapInArrow(_alike(similarity), "a long, b long").distinct().union(equal), "more")
+    found = _kept(groups.mapInArrow(_alike(similarity), "a long, b long").distinct().union(equal), parts, "more")
     released(one, heads, often)
     return found
 
@@ -416,14 +434,14 @@ def _repeated_rows(sets: DataFrame) -> bool:
 
 def similar_passages(docs: DataFrame, similarity: float = SIMILARITY, tile: int = TILE) -> DataFrame:
     """(doc_id, a, z, kept_doc_id): a paragraph outside the first document of its cluster."""
-    bands, rows = tuned(similarity)
+    (bands, rows), parts = tuned(similarity), _parts(docs)
     fields = ["key", "span", *[f"b{i}" for i in range(bands)]]
-    found = stored(_rows_of(docs, lambda t: paragraphs(t, bands, rows), fields, WINDOW), "paragraphs")
+    found = _kept(_rows_of(docs, lambda t: paragraphs(t, bands, rows), fields, WINDOW), parts, "paragraphs")
     clusters = paragraph_clusters(found, docs, bands, similarity, tile)
     members = found.select("doc_id", "key", "span").join(clusters, F.col("key") == F.col("content")).select("cluster", "doc_id", "span")
-    members = stored(members, "near")
+    members = _kept(members, parts, "near")
     released(found)
-    heads = stored(members.groupBy("cluster").agg(F.min("doc_id").alias("kept_doc_id")), "heads")
+    heads = _kept(members.groupBy("cluster").agg(F.min("doc_id").alias("kept_doc_id")), parts, "heads")
     near = members.join(heads, "cluster").where("doc_id > kept_doc_id")
     return near.select("doc_id", F.shiftright("span", 32).alias("a"), F.col("span").bitwiseAND(0xFFFFFFFF).alias("z"), "kept_doc_id")
 
@@ -453,7 +471,7 @@ def _held(docs: DataFrame, ids: DataFrame):
 
     filled = ids.distinct().mapInArrow(fill, "block long, bits binary").repartition("block").mapInArrow(merge, "block long, bits binary")
     bitmap = np.zeros(DOC_BITS // 8, np.uint8)
-    for r in filled.toLocalIterator():  # DOC_BITS / 8 bytes at most
+    for r in filled.collect():  # DOC_BITS / 8 bytes at most; one job, where an iterator would take one for each partition
         bitmap[r.block << 13 : r.block + 1 << 13] = np.frombuffer(r.bits, np.uint8)
     sent = docs.sparkSession.sparkContext.broadcast(bitmap.tobytes())
 
@@ -516,9 +534,10 @@ def _in_bytes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def repeated_passages(docs: DataFrame, similarity: float = SIMILARITY, least: int = LEAST, tile: int = TILE) -> DataFrame:
     """docs (doc_id, text) -> removals (doc_id, start, end, n_words, kept_doc_id): the passage stands in kept_doc_id too, and stays there."""
     docs = docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long"), "text")
+    parts = _parts(docs)
     both = equal_passages(docs, least).unionByName(similar_passages(docs, similarity, tile))
     dealt = both.select("doc_id", "kept_doc_id", "a", "z").repartition("doc_id").sortWithinPartitions("doc_id", "kept_doc_id", "a", "z")
-    removals = stored(dealt.mapInArrow(_merged(least), "doc_id long, a long, z long, kept_doc_id long"), "removals")
+    removals = _kept(dealt.mapInArrow(_merged(least), "doc_id long, a long, z long, kept_doc_id long"), parts, "removals")
     released()
     out = _fetched(docs, removals, _in_bytes, "doc_id long, start long, end long, n_words long, kept_doc_id long")
     return out.distinct()  # repeated rows of one doc_id
@@ -546,4 +565,5 @@ def without_repeats(docs: DataFrame, least: int = LEAST) -> DataFrame:
 
 
 def op9_paragraph_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    bounded_batches(spark)
     return repeated_passages(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
